@@ -7,11 +7,18 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op4_decontamination
+from .neardup import op8_near_duplicates
+from .packing import op2_packing
 from .quality import op6_quality_rules
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op4_decontamination": op4_decontamination, "op6_quality_rules": op6_quality_rules}
+    return {
+        "op2_packing": op2_packing,
+        "op4_decontamination": op4_decontamination,
+        "op6_quality_rules": op6_quality_rules,
+        "op8_near_duplicates": op8_near_duplicates,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
