@@ -7,19 +7,25 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op4_decontamination
+from .licenses import op10_license_scan
 from .neardup import op8_near_duplicates
 from .packing import op2_packing
 from .quality import op6_quality_rules
+from .substring import op9_substring_dedup
+from .urlfilter import OP1_SQL, op1_url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_url_filter": op1_url_filter,
         "op2_packing": op2_packing,
         "op4_decontamination": op4_decontamination,
         "op6_quality_rules": op6_quality_rules,
         "op8_near_duplicates": op8_near_duplicates,
+        "op9_substring_dedup": op9_substring_dedup,
+        "op10_license_scan": op10_license_scan,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_url_filter": OP1_SQL}
