@@ -2,22 +2,27 @@
 
 1. One scan gives each document the size of its shingle set, a digest of the set and the ``k`` smallest hash values
    of its shingles (the sketch). Equal sets are one class, represented by their smallest id.
-2. Inverted lists: classes by retained value. A value that occurs once generates nothing and goes.
-3. Stars: in each list every class meets only the list's smallest id. The number of lists in which two classes meet is
-   the overlap of their sketches; too small an overlap, or too small an estimate from the sketch of the union, rules
-   a pair out. What is left is verified by the exact Jaccard similarity of the full sets. Verified links give
+2. Inverted lists: classes by retained value. A value that occurs once generates nothing and goes; a class with too
+   few values left to be linked with any other goes. Linked classes share at least ``least_overlap`` sketch values, so a
+   class is listed only under its rarest values, all but the ``least_overlap`` - 1 most frequent ones: two linked
+   classes still meet, and values of passages that very many documents hold generate no pairs.
+3. Stars: in each list every class meets only the list's head. A pair stays if the sketch of the union estimates
+   enough similarity, and is verified by the exact Jaccard similarity of the full sets. Verified links give
    components. So a group of copies costs a multiple of its size, not its square.
-4. Remainder: for links that no star has, lists whose members are not all in one component are joined with themselves,
-   members of different components only. Two linked classes share at least ``least_overlap`` values of their
-   sketches; hence each class needs to be listed only under its rarest values, all but the ``least_overlap`` - 1 most
-   frequent ones, and values of passages that very many documents hold generate no pairs. Estimate and exact check follow as before.
+4. Remainder, for links that no star has: lists whose members are not all in one component are joined with themselves,
+   members of different components only. In long lists (``long_list`` members) every class has its number of shingles
+   that no other class in long lists has. They bound the similarity to any class of a given size; classes look up only bands of
+   sizes within their bound. A near-copy that is too far from a group's head for a link is mostly too far from every
+   member, and looks up nothing. As heads are the classes with the smallest share of such shingles, most others are
+   linked to them. Estimate and exact check follow as before.
 
 The estimate keeps pairs far below the threshold: with k = 64 and similarity 0.8 a union sketch has 51 common values
 on average with deviation 3.2, and the limits lie seven deviations lower, so no link is lost in practice, and links are
 exact. Sets of at most ``k`` shingles are held whole.
 
 Empty texts, nulls and texts without words have empty sets and are linked with nothing. A document of fewer words
-than a shingle has its whole sequence as its only element. Null ids form no links.
+than a shingle has its whole sequence as its only element. Null ids form no links. Rows of equal id and text are in
+one class.
 """
 
 from __future__ import annotations
@@ -89,7 +94,8 @@ def _full_sets(id_col: str, text_col: str, words: int):
 class _Join:
     """The steps of one run, which share their parameters."""
 
-    def __init__(self, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int, k: int):
+    def __init__(self, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int, k: int, long_list: int):
+        self.long_list = long_list
         self.docs, self.id_col, self.text_col, self.words, self.percent, self.k = docs.select(id_col, text_col), id_col, text_col, words, percent, k
         self.id_type = docs.schema[id_col].dataType.simpleString()
         t = percent / 100
@@ -104,44 +110,75 @@ class _Join:
         """Fewest values that the sketches of two linked classes share, for one of n elements."""
         return F.least(F.lit(self.least_overlap), F.ceil(F.col("n") * self.percent / 100))
 
-    def verified(self, pairs: DataFrame, sketches: DataFrame) -> DataFrame:
-        """Those of the pairs (a, b) that are links: by size, by the union's sketch, then by the full sets."""
-        one = sketches.select(F.col("id").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("sa"))
-        two = sketches.select(F.col("id").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("sb"))
+    def bound(self, n_a, n_b, own_a, own_b):
+        """Can sets of these sizes, with so many elements that the other lacks, be similar enough?"""
+        common = F.least(n_a - own_a, n_b - own_b)
+        return common * (100 + self.percent) >= (n_a + n_b) * self.percent
+
+    def verified(self, pairs: DataFrame, sketches: DataFrame, sets: DataFrame) -> DataFrame:
+        """Those of the pairs (a, b) that are links: by the union's sketch, then by the full sets."""
+        side = lambda df, x, what: df.select(F.col("id").alias(x), F.col(what).alias(f"s{x}"))
+        both = pairs.join(side(sketches, "a", "sketch"), "a").join(side(sketches, "b", "sketch"), "b")
         union = F.slice(F.array_sort(F.array_union("sa", "sb")), 1, self.k)
         same = F.size(F.array_intersect(union, F.array_intersect("sa", "sb")))
-        sized = pairs.join(one, "a").join(two, "b").where(F.least("na", "nb") * 100 >= F.greatest("na", "nb") * self.percent)
-        likely = sized.where(same >= F.least(F.lit(self.least_overlap), F.ceil(F.size(union) * self.percent / 100)))
-        likely = durable(likely.select("a", "b"), "likely")
-        ids = likely.select(F.explode(F.array("a", "b")).alias(self.id_col)).distinct()
-        texts = self.docs.join(ids, self.id_col, "left_semi")
-        sets = durable(texts.mapInArrow(_full_sets(self.id_col, self.text_col, self.words), f"id {self.id_type}, shingles array<long>"), "sets")
-        pair = likely.join(sets.select(F.col("id").alias("a"), F.col("shingles").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("shingles").alias("sb")), "b")
-        common = F.size(F.array_intersect("sa", "sb"))
-        return durable(pair.select("a", "b", F.size("sa").alias("na"), F.size("sb").alias("nb"), common.alias("common")).where(F.col("common") * 100 >= (F.col("na") + F.col("nb") - F.col("common")) * self.percent).select("a", "b"), "verified")
+        likely = durable(both.where(same >= F.least(F.lit(self.least_overlap), F.ceil(F.size(union) * self.percent / 100))).select("a", "b"), "likely")
+        pair = likely.join(side(sets, "a", "shingles"), "a").join(side(sets, "b", "shingles"), "b")
+        common, total = F.size(F.array_intersect("sa", "sb")).alias("common"), (F.size("sa") + F.size("sb")).alias("total")
+        return durable(pair.select("a", "b", common, total).where(F.col("common") * (100 + self.percent) >= F.col("total") * self.percent).select("a", "b"), "links")
+
+    def listed(self, sketches: DataFrame) -> DataFrame:
+        """(v, id, n, members): each class under its rarest recurring values."""
+        postings = sketches.select("id", "n", F.size("sketch").alias("kept"), F.explode("sketch").alias("v"))
+        lists = postings.groupBy("v").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+        place = F.row_number().over(Window.partitionBy("id").orderBy("members", "v"))
+        recurring = F.count(F.lit(1)).over(Window.partitionBy("id"))
+        ranked = postings.join(lists, "v").withColumn("__place", place).withColumn("__recurring", recurring)
+        enough = F.col("__recurring") >= self.needed()
+        rare = F.col("__place") + F.col("kept") - F.col("__recurring") <= F.col("kept") - self.needed() + 1
+        return durable(ranked.where(enough & rare).select("v", "id", "n", "members"), "listed")
+
+    def unshared(self, listed: DataFrame, sets: DataFrame) -> DataFrame:
+        """(id, own): classes in long lists, and how many of their shingles no other such class has."""
+        ids = listed.where(F.col("members") >= self.long_list).select("id").distinct()
+        elements = sets.join(ids, "id", "left_semi").select("id", F.explode("shingles").alias("e"))
+        lone = elements.groupBy("e").agg(F.count(F.lit(1)).alias("c"), F.min("id").alias("id")).where("c = 1")
+        return ids.join(lone.groupBy("id").agg(F.count(F.lit(1)).alias("own")), "id", "left").select("id", F.coalesce("own", F.lit(0)).alias("own"))
+
+    def band(self, n):
+        return F.floor(F.log(n.cast("double")) * 32)
+
+    def remainder(self, listed: DataFrame, parts: DataFrame) -> DataFrame:
+        """Pairs (a, b) of different components that a list holds and that sizes and unshared shingles allow."""
+        known = listed.join(parts, "id", "left").withColumn("part", F.coalesce("component", "id"))
+        mixed = known.groupBy("v").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("v")
+        known = known.join(mixed, "v")
+        n, own = F.col("n"), F.col("own")
+        least = F.ceil(n * self.percent / 100)
+        most = F.least(n, F.floor((n - own) * (100 + self.percent) / self.percent) - n)  # sizes of partners that are not larger
+        large = known.where(most >= least).select("v", F.col("id").alias("a"), n.alias("x"), own.alias("u"), F.col("part").alias("p"), F.explode(F.sequence(self.band(least), self.band(most))).alias("band"))
+        small = known.select("v", F.col("id").alias("b"), n.alias("y"), own.alias("w"), F.col("part").alias("q"), self.band(n).alias("band"))
+        pairs = large.join(small, ["v", "band"]).where((F.col("x") > F.col("y")) | ((F.col("x") == F.col("y")) & (F.col("a") < F.col("b"))))
+        pairs = pairs.where(F.col("p") != F.col("q")).where(self.bound(F.col("x"), F.col("y"), F.col("u"), F.col("w")))
+        return pairs.select("a", "b").distinct()
 
     def run(self) -> DataFrame:
         docs = self.sketches()
         full = docs.where("n > 0 and id is not null")
         classes = durable(full.groupBy("d1", "d2", "n").agg(F.min("id").alias("class")), "classes")
-        sketches = durable(full.join(classes.select(F.col("class").alias("id")), "id", "left_semi").dropDuplicates(["id"]).select("id", "n", "sketch"), "class-sketches")
-        postings = sketches.select("id", "n", F.size("sketch").alias("kept"), F.explode("sketch").alias("v"))
-        lists = postings.groupBy("v").agg(F.count(F.lit(1)).alias("members"), F.min("id").alias("head")).where("members > 1")
-        index = durable(postings.join(lists, "v"), "index")
-        stars = index.where("id <> head").groupBy(F.col("head").alias("a"), F.col("id").alias("b"), "n").agg(F.count(F.lit(1)).alias("overlap"))
-        links = self.verified(stars.where(F.col("overlap") >= self.needed()).select("a", "b"), sketches)
-        parts = connected_components(links)
-        by_rarity = Window.partitionBy("id").orderBy("members", "v")
-        recurring = F.count(F.lit(1)).over(Window.partitionBy("id"))
-        place = index.withColumn("__place", F.row_number().over(by_rarity) + F.col("kept") - recurring)
-        rare = place.where(F.col("__place") <= F.col("kept") - self.needed() + 1)
-        rare = rare.join(parts, "id", "left").select("v", "id", "n", F.coalesce("component", "id").alias("part"))
-        rare = durable(rare, "rare")
-        mixed = rare.groupBy("v").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("v")
-        open_lists = rare.join(mixed, "v")
-        left, right = open_lists.select("v", F.col("id").alias("a"), F.col("n").alias("x"), F.col("part").alias("p")), open_lists.select("v", F.col("id").alias("b"), F.col("n").alias("y"), F.col("part").alias("q"))
-        rest = left.join(right, "v").where(F.col("p") < F.col("q")).where(F.least("x", "y") * 100 >= F.greatest("x", "y") * self.percent).select("a", "b").distinct()
-        more = self.verified(rest, sketches)
+        sketches = full.join(classes.select(F.col("class").alias("id")), "id", "left_semi").dropDuplicates(["id"]).select("id", "n", "sketch")
+        listed = self.listed(durable(sketches, "class-sketches"))
+        ids = durable(listed.select("id").distinct(), "listed-ids")
+        sketches = docs.join(ids, "id", "left_semi").select("id", "sketch")
+        texts = self.docs.join(ids.withColumnRenamed("id", self.id_col), self.id_col, "left_semi")
+        sets = durable(texts.mapInArrow(_full_sets(self.id_col, self.text_col, self.words), f"id {self.id_type}, shingles array<long>"), "sets")
+        own = durable(self.unshared(listed, sets), "unshared")
+        listed = listed.join(own, "id", "left").withColumn("own", F.when(F.col("members") >= self.long_list, F.coalesce("own", F.lit(0))).otherwise(0))
+        listed = durable(listed, "listed")
+        heads = listed.groupBy("v").agg(F.min(F.struct((F.col("own") / F.col("n")).alias("share"), "id", "n", "own")).alias("head"))
+        stars = listed.join(heads, "v").where(F.col("id") != F.col("head.id")).where(self.bound(F.col("n"), F.col("head.n"), F.col("own"), F.col("head.own")))
+        links = self.verified(stars.select(F.col("head.id").alias("a"), F.col("id").alias("b")).distinct(), sketches, sets)
+        parts = connected_components(links).select("id", "component")
+        more = self.verified(durable(self.remainder(listed, parts), "remainder"), sketches, sets)
         found = connected_components(links.unionByName(more))
         member = full.select("id", "d1", "d2", "n").join(classes, ["d1", "d2", "n"]).select("id", "n", "class")
         linked = member.join(found.select(F.col("id").alias("class"), "component"), "class", "left").select("id", "n", F.coalesce("component", "class").alias("component"))
@@ -149,9 +186,9 @@ class _Join:
         return linked.unionByName(alone)
 
 
-def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, percent: int = 80, k: int = 64) -> DataFrame:
+def near_duplicates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", shingle_words: int = 5, percent: int = 80, k: int = 64, long_list: int = 16) -> DataFrame:
     """(id, n_shingles, component_id, kept): documents linked at ``percent`` of Jaccard similarity, directly or over others."""
-    out = _Join(docs, id_col, text_col, shingle_words, percent, k).run()
+    out = _Join(docs, id_col, text_col, shingle_words, percent, k, long_list).run()
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.col("component").alias("component_id"), F.coalesce(F.col("id") == F.col("component"), F.lit(True)).alias("kept"))
 
 
