@@ -12,6 +12,7 @@ from .neardup import op8_near_duplicates
 from .packing import op2_packing
 from .quality import op6_quality_rules
 from .substring import op9_substring_dedup
+from .toxicity import op3_toxicity
 from .urlfilter import OP1_SQL, op1_url_filter
 
 
@@ -19,6 +20,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_url_filter": op1_url_filter,
         "op2_packing": op2_packing,
+        "op3_toxicity": op3_toxicity,
         "op4_decontamination": op4_decontamination,
         "op6_quality_rules": op6_quality_rules,
         "op8_near_duplicates": op8_near_duplicates,
