@@ -7,11 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .decontaminate import op4_decontamination
+from .html import op7_html_extraction
 from .licenses import op10_license_scan
 from .neardup import op8_near_duplicates
 from .packing import op2_packing
 from .quality import op6_quality_rules
 from .substring import op9_substring_dedup
+from .toolcalls import OP5_SQL, op5_tool_call_linking
 from .toxicity import op3_toxicity
 from .urlfilter import OP1_SQL, op1_url_filter
 
@@ -22,7 +24,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_packing": op2_packing,
         "op3_toxicity": op3_toxicity,
         "op4_decontamination": op4_decontamination,
+        "op5_tool_call_linking": op5_tool_call_linking,
         "op6_quality_rules": op6_quality_rules,
+        "op7_html_extraction": op7_html_extraction,
         "op8_near_duplicates": op8_near_duplicates,
         "op9_substring_dedup": op9_substring_dedup,
         "op10_license_scan": op10_license_scan,
@@ -30,4 +34,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_url_filter": OP1_SQL}
+    return {"op1_url_filter": OP1_SQL, "op5_tool_call_linking": OP5_SQL}
