@@ -14,7 +14,9 @@
    that no other class in long lists has. They bound the similarity to any class of a given size; classes look up only bands of
    sizes within their bound. A near-copy that is too far from a group's head for a link is mostly too far from every
    member, and looks up nothing. As heads are the classes with the smallest share of such shingles, most others are
-   linked to them. Estimate and exact check follow as before.
+   linked to them. Every class also has the parities of its shingles in ``PARITIES`` buckets: two sets differ in at
+   least as many elements as parities, which rules out most pairs inside the join. Both bounds are exact. Estimate and
+   exact check follow as before.
 
 The estimate keeps pairs far below the threshold: with k = 64 and similarity 0.8 a union sketch has 51 common values
 on average with deviation 3.2, and the limits lie seven deviations lower, so no link is lost in practice, and links are
@@ -40,6 +42,8 @@ from .components import connected_components
 from .shared import durable
 
 _TOP = np.uint64(1 << 63)
+#: Buckets of the parity vector, in words of 64.
+PARITIES = 512
 
 
 def _shingle_sets(c: textscan.Chunk, words: int) -> Iterator[np.ndarray]:
@@ -85,8 +89,9 @@ def _full_sets(id_col: str, text_col: str, words: int):
         for batch in batches:
             names = batch.column(batch.schema.get_field_index(id_col))
             for c in textscan.chunks(textscan.strings(batch, text_col), lower=True):
-                sets = [_signed(s) for s in _shingle_sets(c, words)]
-                yield pa.RecordBatch.from_arrays([names.slice(c.lo, c.n), _lists(sets)], names=["id", "shingles"])
+                sets = list(_shingle_sets(c, words))
+                odd = [np.packbits(np.bincount((s >> np.uint64(20)).astype(np.int64) % PARITIES, minlength=PARITIES).astype(np.uint8) & 1).view(np.int64) for s in sets]
+                yield pa.RecordBatch.from_arrays([names.slice(c.lo, c.n), _lists([_signed(s) for s in sets]), _lists(odd)], names=["id", "shingles", "parity"])
 
     return run
 
@@ -110,10 +115,12 @@ class _Join:
         """Fewest values that the sketches of two linked classes share, for one of n elements."""
         return F.least(F.lit(self.least_overlap), F.ceil(F.col("n") * self.percent / 100))
 
-    def bound(self, n_a, n_b, own_a, own_b):
-        """Can sets of these sizes, with so many elements that the other lacks, be similar enough?"""
+    def near(self, n_a, n_b, own_a, own_b, parity_a, parity_b):
+        """Can these sets be similar enough, by elements that the other lacks and by parities?"""
+        total = n_a + n_b
         common = F.least(n_a - own_a, n_b - own_b)
-        return common * (100 + self.percent) >= (n_a + n_b) * self.percent
+        odd = [F.bit_count(F.get(parity_a, F.lit(i)).bitwiseXOR(F.get(parity_b, F.lit(i)))) for i in range(PARITIES // 64)]
+        return (common * (100 + self.percent) >= total * self.percent) & (sum(odd[1:], odd[0]) * (100 + self.percent) <= total * (100 - self.percent))
 
     def verified(self, pairs: DataFrame, sketches: DataFrame, sets: DataFrame) -> DataFrame:
         """Those of the pairs (a, b) that are links: by the union's sketch, then by the full sets."""
@@ -138,11 +145,11 @@ class _Join:
         return durable(ranked.where(enough & rare).select("v", "id", "n", "members"), "listed")
 
     def unshared(self, listed: DataFrame, sets: DataFrame) -> DataFrame:
-        """(id, own): classes in long lists, and how many of their shingles no other such class has."""
+        """(id, parity, own): for classes in long lists, how many of their shingles no other such class has."""
         ids = listed.where(F.col("members") >= self.long_list).select("id").distinct()
         elements = sets.join(ids, "id", "left_semi").select("id", F.explode("shingles").alias("e"))
         lone = elements.groupBy("e").agg(F.count(F.lit(1)).alias("c"), F.min("id").alias("id")).where("c = 1")
-        return ids.join(lone.groupBy("id").agg(F.count(F.lit(1)).alias("own")), "id", "left").select("id", F.coalesce("own", F.lit(0)).alias("own"))
+        return sets.select("id", "parity").join(lone.groupBy("id").agg(F.count(F.lit(1)).alias("own")), "id", "left").select("id", "parity", F.coalesce("own", F.lit(0)).alias("own"))
 
     def band(self, n):
         return F.floor(F.log(n.cast("double")) * 32)
@@ -155,10 +162,10 @@ class _Join:
         n, own = F.col("n"), F.col("own")
         least = F.ceil(n * self.percent / 100)
         most = F.least(n, F.floor((n - own) * (100 + self.percent) / self.percent) - n)  # sizes of partners that are not larger
-        large = known.where(most >= least).select("v", F.col("id").alias("a"), n.alias("x"), own.alias("u"), F.col("part").alias("p"), F.explode(F.sequence(self.band(least), self.band(most))).alias("band"))
-        small = known.select("v", F.col("id").alias("b"), n.alias("y"), own.alias("w"), F.col("part").alias("q"), self.band(n).alias("band"))
+        large = known.where(most >= least).select("v", F.col("id").alias("a"), n.alias("x"), own.alias("u"), F.col("part").alias("p"), F.col("parity").alias("pa"), F.explode(F.sequence(self.band(least), self.band(most))).alias("band"))
+        small = known.select("v", F.col("id").alias("b"), n.alias("y"), own.alias("w"), F.col("part").alias("q"), F.col("parity").alias("pb"), self.band(n).alias("band"))
         pairs = large.join(small, ["v", "band"]).where((F.col("x") > F.col("y")) | ((F.col("x") == F.col("y")) & (F.col("a") < F.col("b"))))
-        pairs = pairs.where(F.col("p") != F.col("q")).where(self.bound(F.col("x"), F.col("y"), F.col("u"), F.col("w")))
+        pairs = pairs.where(F.col("p") != F.col("q")).where(self.near(*(F.col(c) for c in ("x", "y", "u", "w", "pa", "pb"))))
         return pairs.select("a", "b").distinct()
 
     def run(self) -> DataFrame:
@@ -170,12 +177,12 @@ class _Join:
         ids = durable(listed.select("id").distinct(), "listed-ids")
         sketches = docs.join(ids, "id", "left_semi").select("id", "sketch")
         texts = self.docs.join(ids.withColumnRenamed("id", self.id_col), self.id_col, "left_semi")
-        sets = durable(texts.mapInArrow(_full_sets(self.id_col, self.text_col, self.words), f"id {self.id_type}, shingles array<long>"), "sets")
+        sets = durable(texts.mapInArrow(_full_sets(self.id_col, self.text_col, self.words), f"id {self.id_type}, shingles array<long>, parity array<long>"), "sets")
         own = durable(self.unshared(listed, sets), "unshared")
-        listed = listed.join(own, "id", "left").withColumn("own", F.when(F.col("members") >= self.long_list, F.coalesce("own", F.lit(0))).otherwise(0))
+        listed = listed.join(own, "id").withColumn("own", F.when(F.col("members") >= self.long_list, F.col("own")).otherwise(0))
         listed = durable(listed, "listed")
-        heads = listed.groupBy("v").agg(F.min(F.struct((F.col("own") / F.col("n")).alias("share"), "id", "n", "own")).alias("head"))
-        stars = listed.join(heads, "v").where(F.col("id") != F.col("head.id")).where(self.bound(F.col("n"), F.col("head.n"), F.col("own"), F.col("head.own")))
+        heads = listed.groupBy("v").agg(F.min(F.struct((F.col("own") / F.col("n")).alias("share"), "id", "n", "own", "parity")).alias("head"))
+        stars = listed.join(heads, "v").where(F.col("id") != F.col("head.id")).where(self.near(*(F.col(c) for c in ("n", "head.n", "own", "head.own", "parity", "head.parity"))))
         links = self.verified(stars.select(F.col("head.id").alias("a"), F.col("id").alias("b")).distinct(), sketches, sets)
         parts = connected_components(links).select("id", "component")
         more = self.verified(durable(self.remainder(listed, parts), "remainder"), sketches, sets)
