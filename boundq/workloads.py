@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from .queries import comparisons, errors, relational, samples
+
+_MODULES = (relational, samples, errors, comparisons)
+
 
 def queries() -> dict:
-    return {}
+    return {k: f for m in _MODULES for k, f in m.QUERIES.items()}
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {k: q for m in _MODULES for k, q in m.ORACLE.items()}
