@@ -58,7 +58,7 @@ def base_exact(spark, d) -> DataFrame:
 _EU = uniform32_sql(EID, "uniform")
 
 
-@query(f"WITH t AS (SELECT count(*) AS n FROM events), s AS (SELECT * FROM events WHERE {_EU} < {TWO32 // 2}) SELECT event_type, round(count(*) * 2.0, 4) AS est FROM s GROUP BY 1")
+@query(f"WITH t AS (SELECT count(*) AS n FROM events), s AS (SELECT * FROM events WHERE {_EU} < {TWO32 // 2}) SELECT event_type, round(count(*) * 2.0::DOUBLE, 4) AS est FROM s GROUP BY 1")
 def base_uniform50(spark, d) -> DataFrame:
     half = strata.uniform_sample(base(spark, d), row_id("events"), fraction=0.5)
     return rounded(estimators.point_estimates(half, ["event_type"], {"est": ("count", F.col("value"))}), est=4)
