@@ -1,12 +1,13 @@
 """Toxicity (operator 3): a weighted lexicon matched by an Aho-Corasick automaton.
 
-Texts are folded first: lower case, accents and look-alike letters of other scripts to Latin ones, invisible characters
-dropped, digits and signs inside words to the letters they stand for (l, 1 and i become one letter). The lexicon's
-entries are whole words and beginnings of words. All of it is learnt from labelled rows:
+Texts are folded first: lower case, look-alike letters of other scripts to Latin ones, invisible characters dropped,
+digits and signs inside words to the letters they stand for (l, 1 and i become one letter). Accents tell words of some
+languages apart, so they stay; strong entries without accents are also looked for in the text without accents. The
+lexicon's entries are whole words and beginnings of words. All of it is learnt from labelled rows:
 
 1. entries that enough toxic documents hold; 2. how many of the other documents hold them, hence weights (log odds);
 3. exception phrases: an entry with the word before or after it, seen in clean documents and in no toxic one, counts
-nothing; 4. a logistic curve over the weight found and the weight for the length of the text, so that scores are
+nothing, and weights are counted again without them; 4. a logistic curve over the weight found and the weight for the length of the text, so that scores are
 probabilities.
 
 At most about ``max_labelled`` labelled rows, chosen by a hash of their id, take part in learning; their ids are all
@@ -41,6 +42,10 @@ LOOK_ALIKES = {"а": "a", "е": "e", "о": "o", "р": "p", "с": "c", "у": "y",
 STAND_INS = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "i"}
 
 
+def _bare(char: str) -> str:
+    return "".join(x for x in unicodedata.normalize("NFKD", char) if unicodedata.category(x) != "Mn")
+
+
 class _Folding(dict):
     """Code point -> folded text, filled as code points turn up."""
 
@@ -49,13 +54,24 @@ class _Folding(dict):
         if unicodedata.category(char) in ("Cf", "Mn"):
             out = ""
         else:
-            base = "".join(x for x in unicodedata.normalize("NFKD", char.lower()) if unicodedata.category(x) != "Mn")
-            out = "".join(LOOK_ALIKES.get(x, x) for x in base).replace("l", "i")
+            whole = unicodedata.normalize("NFKC", char.lower())
+            accented = len(whole) == 1 and whole.isalpha() and _bare(whole).isascii() and not whole.isascii()
+            out = whole if accented else "".join(LOOK_ALIKES.get(x, x) for x in _bare(whole)).replace("l", "i")
         self[point] = out
         return out
 
 
-_FOLD = _Folding()
+class _Bare(dict):
+    """Code point -> the letter without accents."""
+
+    def __missing__(self, point: int) -> str:
+        out = self[point] = _bare(chr(point))
+        return out
+
+
+_FOLD, _ACCENTS = _Folding(), _Bare()
+#: Weight from which an entry is also looked for in texts without accents.
+STRONG = 5.0
 _MIXED = re.compile(r"(?<![a-z0-9@$!|])(?=[0-9@$!|]*[a-z])[a-z]*(?:[0-9@$|]|!(?=[a-z0-9]))[a-z0-9@$|!]*")
 _GAPS = re.compile(r"[\W_]+")
 _IN = str.maketrans(STAND_INS)
@@ -73,6 +89,14 @@ def entries_of(word: str) -> list[str]:
     return [f" {word} ", *(f" {word[:n]}" for n in range(4, min(len(word), 7) + 1))]
 
 
+def phrases_at(folded: str, at: int) -> list[str]:
+    """The word after the space at ``at`` with the word before it, and with the word after it."""
+    stop = folded.index(" ", at + 1)
+    after = folded.find(" ", stop + 1)
+    out = [folded[folded.rfind(" ", 0, at) + 1 : stop]] if at else []
+    return out + ([folded[at + 1 : after]] if after > 0 else [])
+
+
 @dataclass
 class Lexicon:
     weights: dict[str, float] = field(default_factory=dict)
@@ -86,23 +110,24 @@ class Lexicon:
         out.make_automaton()
         return out
 
-    def hits(self, automaton: ahocorasick.Automaton, folded: str) -> Iterator[tuple[str, float, str, str]]:
-        """(entry, weight, phrase with the word before, phrase with the word after); of entries that begin at one place the heaviest."""
+    def matches(self, automaton: ahocorasick.Automaton, folded: str) -> Iterator[tuple[int, str, float]]:
+        """(place, entry, weight) of every entry found outside exception phrases."""
         if not len(automaton):
             return
-        best: dict[int, tuple[float, str]] = {}
         for end, (entry, weight) in automaton.iter(folded):
             at = end - len(entry) + 1
-            best[at] = max(best.get(at, (0.0, "")), (weight, entry))
-        for at, (weight, entry) in best.items():
-            stop = folded.index(" ", at + 1)
-            before = folded[folded.rfind(" ", 0, at) + 1 : stop] if at else ""
-            after_end = folded.find(" ", stop + 1)
-            after = folded[at + 1 : after_end] if after_end > 0 else ""
-            yield entry, weight, before, after
+            if not self.exceptions or not any(p in self.exceptions for p in phrases_at(folded, at)):
+                yield at, entry, weight
 
     def features(self, automaton, folded: str) -> tuple[float, float]:
-        raw = sum(w for _, w, b, a in self.hits(automaton, folded) if b not in self.exceptions and a not in self.exceptions)
+        best: dict[int, float] = {}  # of entries that begin at one place the heaviest counts
+        for at, _, weight in self.matches(automaton, folded):
+            best[at] = max(best.get(at, 0.0), weight)
+        if not folded.isascii() and len(bare := folded.translate(_ACCENTS)) == len(folded):
+            for at, entry, weight in self.matches(automaton, bare):
+                if weight >= STRONG and entry.isascii():
+                    best[at] = max(best.get(at, 0.0), weight)
+        raw = sum(best.values())
         return math.log1p(raw), math.log1p(100 * raw / (folded.count(" ") + 20))
 
     def score(self, x: tuple[float, float]) -> float:
@@ -145,13 +170,31 @@ def _contexts(model):
         for batch in batches:
             toxic = batch.column(batch.schema.get_field_index("toxic")).to_pylist()
             for text, label in zip(_texts(batch, "text"), toxic, strict=True):
-                counts[0 if label else 1].update({p for _, _, b, a in lexicon.hits(automaton, fold(text)) for p in (b, a) if p})
+                folded = fold(text)
+                places = {at for at, _, _ in lexicon.matches(automaton, folded)}
+                counts[0 if label else 1].update({p for at in places for p in phrases_at(folded, at)})
         names = list(counts[1])  # a phrase of toxic documents alone is no exception
         yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), *(pa.array([c[n] for n in names], pa.int64()) for c in counts)], names=["phrase", "toxic", "other"])
 
     return run
 
 
+def _recount(model):
+    """(entry, toxic, other): documents that hold each entry outside exception phrases."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lexicon: Lexicon = model.value
+        automaton, counts = lexicon.automaton(), (Counter(), Counter())
+        for batch in batches:
+            toxic = batch.column(batch.schema.get_field_index("toxic")).to_pylist()
+            for text, label in zip(_texts(batch, "text"), toxic, strict=True):
+                counts[0 if label else 1].update({entry for _, entry, _ in lexicon.matches(automaton, fold(text))})
+        names = list(set(counts[0]) | set(counts[1]))
+        yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), *(pa.array([c[n] for n in names], pa.int64()) for c in counts)], names=["entry", "toxic", "other"])
+
+    return run
+
+
 def _cells(model):
     """(x, y, toxic, n): documents by rounded features."""
 
@@ -216,16 +259,25 @@ def learn(rows: DataFrame, *, min_share: float = 0.002, min_toxic: int = 3, min_
     wanted = context.broadcast(frozenset(r[0] for r in common))
     counts = summed(rows.mapInArrow(_count(wanted, False), ddl), "entry").collect()
     odds = lambda t, o: math.log((t + 0.5) / (n_toxic + 1)) - math.log((o + 0.5) / (n_other + 1))
-    weights: dict[str, float] = {}
-    for entry, t, o in sorted((tuple(r) for r in counts), key=lambda r: (len(r[0].strip()), r[0])):
-        weight = odds(t, o)
-        shorter = max((weights.get(entry[:n], 0.0) for n in range(5, len(entry))), default=0.0)
-        if t >= least and weight >= min_weight and weight > shorter + 0.5:
-            weights[entry] = round(weight, 6)
-    bare = Lexicon(weights)
-    phrases = summed(rows.mapInArrow(_contexts(context.broadcast(bare)), "phrase string, toxic long, other long"), "phrase")
-    exceptions = phrases.where((F.col("toxic") == 0) & (F.col("other") >= min_exception)).select("phrase").collect()
-    lexicon = Lexicon(weights, frozenset(r[0] for r in exceptions))
+
+    def weighed(rows: list[tuple[str, int, int]], floor: float) -> dict[str, float]:
+        weights: dict[str, float] = {}
+        for entry, t, o in sorted(rows, key=lambda r: (len(r[0].strip()), r[0])):
+            weight = odds(t, o)
+            shorter = max((weights.get(entry[:n], 0.0) for n in range(5, len(entry))), default=0.0)
+            if t >= least and weight >= floor and weight > shorter + 0.5:
+                weights[entry] = round(weight, 6)
+        return weights
+
+    bare = context.broadcast(Lexicon(weighed([tuple(r) for r in counts], min_weight / 2)))
+    phrases = summed(rows.mapInArrow(_contexts(bare), "phrase string, toxic long, other long"), "phrase")
+    exceptions = frozenset(r[0] for r in phrases.where((F.col("toxic") == 0) & (F.col("other") >= min_exception)).select("phrase").collect())
+    open_lexicon = context.broadcast(Lexicon(bare.value.weights, exceptions))
+    again = summed(rows.mapInArrow(_recount(open_lexicon), ddl), "entry").collect()
+    weights = weighed([tuple(r) for r in again], min_weight)
+    used = {p.split(" ")[0] for p in exceptions} | {p.split(" ")[-1] for p in exceptions}
+    held = {w for w in used if any(e in weights for e in entries_of(w))}
+    lexicon = Lexicon(weights, frozenset(p for p in exceptions if held & set(p.split(" "))))
     cells = rows.mapInArrow(_cells(context.broadcast(lexicon)), "x double, y double, toxic long, n long").groupBy("x", "y", "toxic").agg(F.sum("n").alias("n"))
     lexicon.curve = _curve(sorted(tuple(r) for r in cells.collect()))
     return lexicon
