@@ -1,7 +1,7 @@
 """License scans (operator 10): a positional index of rare tokens, in DataFrame functions only.
 
 Templates are word sequences with a label and a mandatory key phrase. Their words' document frequencies are counted
-over all documents; each template is indexed by its ``rare_words`` words of highest inverse document frequency, with
+over all documents; each template is indexed by the ``rare_words`` words of its key phrase with the highest inverse document frequency, and
 their positions. A document looks up its words in that index; each hit proposes a template at a relative position,
 and where all of a template's indexed words propose the same position, the key phrase is verified there word by word.
 The score is the largest share of a proposed template's weight (the sum of inverse document frequencies of its words)
@@ -81,7 +81,7 @@ def scan_licenses(docs: DataFrame, *, text_col: str = "text", templates: list[tu
 
     postings: dict[str, list[tuple[int, int]]] = {}  # word -> (template, position)
     for k, t in enumerate(found):
-        order = sorted(range(len(t["words"])), key=lambda j, t=t: (-idf[t["words"][j]], j))
+        order = sorted(range(t["key_at"], t["key_at"] + len(t["key"])), key=lambda j, t=t: (-idf[t["words"][j]], j))
         t["index"] = order[:rare_words]
         for j in t["index"]:
             postings.setdefault(t["words"][j], []).append((k, j))

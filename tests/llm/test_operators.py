@@ -221,7 +221,7 @@ ITEMS = [(1, "Alpha beta GAMMA delta epsilon zeta eta theta iota kappa lambda mu
 @pytest.mark.parametrize("block", [1, 1 << 20])
 def test_decontamination_equals_search(spark, docs, block):
     long = "alpha, beta; gamma delta epsilon zeta eta theta iota kappa lambda mu"
-    extra = [(500, f"before {long} after"), (501, f"{long} x short\nITEM y {long}"), (502, "short  item"), (503, "alpha beta gamma delta epsilon zeta eta theta iota")]
+    extra = [(500, f"{'before ' * 20}{long} after"), (501, f"{long} x short\nITEM y {long}"), (502, "short  item"), (503, "alpha beta gamma delta epsilon zeta eta theta iota")]
     both = docs.unionByName(spark.createDataFrame(extra, DDL)).withColumn("spans", F.lit(3))
     bench = spark.createDataFrame(ITEMS, "item_id int, text string")
     got = collected(decontaminate.find_contamination(both, bench, max_block_bytes=block))
@@ -230,7 +230,7 @@ def test_decontamination_equals_search(spark, docs, block):
         g = got[r["doc_id"]]
         assert (g["n_words"], g["n_hit"], g["items"]) == (len(words), sum(hit), items)
     kept = collected(decontaminate.decontaminate(both, bench, max_block_bytes=block))
-    assert kept[500]["text"].split() == ["before", "after"] or kept[500]["text"] == "before  after"
+    assert kept[500]["text"].split() == ["before"] * 20 + ["after"]
     assert 502 not in kept
     assert kept[503]["text"] == extra[3][1]
 
