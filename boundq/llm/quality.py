@@ -93,7 +93,7 @@ def _statistics(text_col: str, lang_col: str):
                     classes[lang] = classes.get(lang, 0) + np.bincount(step.reshape(-1), minlength=N_CLASSES * (BINS + 1))
                     total[lang] = total.get(lang, 0) + int(n_words[mine].sum())
                     words.setdefault(lang, []).append(np.unique(keys[mine[doc[at]]], return_counts=True))
-                    if len(words[lang]) > 64:
+                    if len(words[lang]) > 16:
                         fold(lang)
         for lang, counts in classes.items():
             fold(lang)
@@ -117,8 +117,9 @@ def language_references(docs: DataFrame, *, text_col: str = "text", lang_col: st
     langs = F.col(lang_col) if lang_col in docs.columns else F.lit(None).cast("string").alias(lang_col)
     counts = docs.select(text_col, langs).mapInArrow(_statistics(text_col, lang_col), "lang string, kind string, key long, n long")
     summed = counts.groupBy("lang", "kind", "key").agg(F.sum("n").alias("n"))
-    order = Window.partitionBy("lang").orderBy(F.desc("n"), "key")
-    top = summed.where("kind = 'word'").withColumn("__place", F.row_number().over(order)).where(F.col("__place") <= common_words)
+    top, order = summed.where("kind = 'word'"), [F.desc("n"), F.col("key")]
+    for part in (["lang", F.pmod("key", F.lit(64))], ["lang"]):  # first in parts of a language, so that no task gets all of its words
+        top = top.withColumn("__place", F.row_number().over(Window.partitionBy(*part).orderBy(*order))).where(F.col("__place") <= common_words)
     return summed.where("kind <> 'word'").unionByName(top.drop("__place"))
 
 

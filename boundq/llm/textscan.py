@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CHUNK = 2 << 20
+CHUNK = 1 << 20
 #: Words longer than this (bytes) are hashed one by one.
 LONG_WORD = 128
 
