@@ -82,10 +82,22 @@ def uniform_sample(df: DataFrame, rid: Column, *, fraction: float | None = None,
         return kept.withColumns({"__rate": rate, "__n_stratum": n, "__k_stratum": k}).drop("__u")
     base = df.count() if base_rows is None else base_rows
     some = marked.where(F.col("__u") < min(TWO32, int(TWO32 * (rows + 6 * math.sqrt(rows) + 10) / max(base, 1)))) if base > 4 * rows else marked
-    order = Window.orderBy("__u", "__rid")
     size = min(rows, base)
-    kept = some.orderBy("__u", "__rid").limit(rows)
-    return kept.withColumn("__rank", F.row_number().over(order)).withColumns({"__rate": F.lit(size / max(base, 1)), "__n_stratum": F.lit(base).cast("long"), "__k_stratum": F.lit(size).cast("long")}).drop("__u")
+    kept = global_rank(some).where(F.col("__rank") <= rows)
+    return kept.withColumns({"__rate": F.lit(size / max(base, 1)), "__n_stratum": F.lit(base).cast("long"), "__k_stratum": F.lit(size).cast("long")}).drop("__u")
+
+
+def global_rank(df: DataFrame, parts: int = 256) -> DataFrame:
+    """Adds __rank: 1, 2, ... by (__u, __rid) over all rows, without bringing them together.
+
+    Hashes are uniform, so equal ranges of them are parts of about equal size: ranks inside a part plus the number of
+    rows in the parts before it. Only ``parts`` counts meet in one task and are broadcast.
+    """
+    dealt = df.withColumn("__part", F.floor(F.col("__u") * parts / TWO32).cast("int"))
+    counts = dealt.groupBy("__part").agg(F.count(F.lit(1)).alias("__c"))
+    before = counts.select("__part", (F.sum("__c").over(Window.orderBy("__part")) - F.col("__c")).alias("__before"))
+    place = F.row_number().over(Window.partitionBy("__part").orderBy("__u", "__rid"))
+    return dealt.join(F.broadcast(before), "__part").withColumn("__rank", (F.col("__before") + place).cast("long")).drop("__part", "__before")
 
 
 def with_replacement(df: DataFrame, rid: Column, n: int, base_rows: int, salt: str = "draw") -> DataFrame:

@@ -1,4 +1,4 @@
-"""Which samples exist: one small table, read by the planner."""
+"""Which samples exist: stored once as Parquet in the shared folder, listed in one small table that the planner reads."""
 
 from __future__ import annotations
 
@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from ..operators import strata
 from . import tables
+from .shared import stored
 
 CATALOG_DDL = "sample_id string, tbl string, path string, phi array<string>, cap long, n_rows long, n_base long, cached boolean"
 
@@ -44,14 +45,15 @@ class Catalog:
     def add_uniform(self, sf_dir: str, table: str, rows: int, mode: str = "md5", smallest: int = 100) -> StoredSample:
         base = tables.with_strata(tables.table(self.spark, sf_dir, table), table)
         n = base.count()
-        sample = strata.uniform_sample(base, tables.row_id(table), rows=rows, base_rows=n, mode=mode)
+        sample = stored(strata.uniform_sample(base, tables.row_id(table), rows=rows, base_rows=n, mode=mode), "uniform")
         return self._put(StoredSample(f"{table}-uniform-{rows}", table, (), rows, sample, min(rows, n), n, strata.ladder(min(rows, n), smallest)))
 
     def add_stratified(self, sf_dir: str, table: str, phi: list[str], k: int, mode: str = "md5") -> StoredSample:
         base = tables.with_strata(tables.table(self.spark, sf_dir, table), table)
-        sample = strata.stratified_sample(base, phi, k, tables.row_id(table), mode=mode)
-        sizes = strata.storage_rows(strata.group_counts(base, phi), k).first()
-        return self._put(StoredSample(f"{table}-{'-'.join(phi)}-{k}", table, tuple(sorted(phi)), k, sample, sizes["rows"], base.count(), strata.ladder(k, max(1, k // 8))))
+        counts = stored(strata.group_counts(base, phi), "counts")
+        sample = stored(strata.stratified_sample(base, phi, k, tables.row_id(table), mode=mode, counts=counts), "stratified")
+        size = counts.agg(F.sum("cnt").alias("n"), F.sum(F.least("cnt", F.lit(k))).alias("rows")).first()
+        return self._put(StoredSample(f"{table}-{'-'.join(phi)}-{k}", table, tuple(sorted(phi)), k, sample, size["rows"], size["n"], strata.ladder(k, max(1, k // 8))))
 
     def _put(self, s: StoredSample) -> StoredSample:
         self.samples[s.sample_id] = s
