@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from . import oracles
 from .decontaminate import op4_decontamination
 from .html import op7_html_extraction
 from .licenses import op10_license_scan
@@ -34,4 +35,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_url_filter": OP1_SQL, "op5_tool_call_linking": OP5_SQL}
+    return {"op1_url_filter": OP1_SQL, "op4_decontamination": oracles.OP4, "op5_tool_call_linking": OP5_SQL, "op8_near_duplicates": oracles.OP8, "op9_substring_dedup": oracles.OP9, "op10_license_scan": oracles.license_sql()}
