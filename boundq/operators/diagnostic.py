@@ -92,6 +92,27 @@ def part_estimates(sample: DataFrame, cell: list[str], kind: str, x: Column, siz
     return m.select(*keys, e.alias("e"), h.alias("h"))
 
 
+def part_closed_forms(sample: DataFrame, cell: list[str], aggs: dict[str, tuple[str, Column]], sizes: list[int], p: int, base_rows: int, *, alpha: float = 0.95, predicate: Column | None = None) -> DataFrame:
+    """(cell, name, __size, __part, e, h) of several closed-form aggregates from one scan; every part of every size is there."""
+    rows = parts_of(sample, sizes, p)
+    rows = rows if predicate is None else rows.where(predicate)
+    z, n = z_of(alpha), F.col("__size").cast("double")
+    up, sums, out = F.lit(float(base_rows)) / F.col("__size"), [], []
+    for name, (kind, x) in aggs.items():
+        xd = x.cast("double")
+        sums.append(F.struct(F.count(xd).cast("double").alias("m"), F.sum(xd).alias("s1"), F.sum(xd * xd).alias("s2"), F.var_pop(xd).alias("v"), F.kurtosis(xd).alias("k")).alias(f"__x_{name}"))
+        m, s1, s2, v, k = (F.col(f"__x_{name}.{c}") for c in ("m", "s1", "s2", "v", "k"))
+        e, h = {
+            "avg": (s1 / m, z * F.sqrt(v / m)),
+            "sum": (s1 * up, z * base_rows * F.sqrt((s2 / n - F.pow(s1 / n, F.lit(2))) / n)),
+            "count": (m * up, z * base_rows * F.sqrt(m / n * (1 - m / n) / n)),
+            "var": (v, z * F.sqrt((k + 2) / m) * v),
+            "std": (F.sqrt(v), z * F.sqrt((k + 2) / m) * F.sqrt(v) / 2),
+        }[kind]
+        out.append(F.struct(F.lit(name).alias("name"), e.alias("e"), h.alias("h")))
+    return rows.groupBy(*cell, "__size", "__part").agg(*sums).select(*cell, "__size", "__part", F.inline(F.array(*out)))
+
+
 def verdicts(parts: DataFrame, centres: DataFrame, cell: list[str], p: int, *, alpha: float = 0.95, c1: float = 0.2, c2: float = 0.2, c3: float = 0.5, rho: float = 0.95) -> tuple[DataFrame, DataFrame]:
     """(per size: cell, size, x, dev, spread, close) and (per cell: cell, ok, reason).
 

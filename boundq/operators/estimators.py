@@ -54,49 +54,61 @@ def point_estimates(sample: DataFrame, group: list[str], aggs: dict[str, tuple[s
     return rows.groupBy(*group).agg(*[weighted(kind, x.cast("double"), 1 / F.col("__rate")).alias(name) for name, (kind, x) in aggs.items()])
 
 
-def moments(sample: DataFrame, cell: list[str], strata: list[str], x: Column, predicate: Column | None = None) -> DataFrame:
-    """(cell, stratum, m, s1..s4, n, t): power sums of the qualifying rows; n rows of t in the sample's stratum."""
+def moments(sample: DataFrame, cell: list[str], strata: list[str], xs: dict[str, Column], predicate: Column | None = None) -> DataFrame:
+    """(cell, stratum, n, t, and for each x a struct of m and s1..s4): power sums of the qualifying rows, one scan for all.
+
+    n of the stratum's t rows are in the sample.
+    """
     rows = sample if predicate is None else sample.where(predicate)
-    xd = x.cast("double")
-    powers = [F.sum(F.pow(xd, k)).alias(f"s{k}") for k in range(1, 5)]
     keys = [F.col(c).alias(f"__s_{c}") for c in strata]
-    return rows.groupBy(*cell, *keys).agg(F.count(xd).alias("m"), *powers, F.max("__k_stratum").cast("double").alias("n"), F.max("__n_stratum").cast("double").alias("t"))
+    sums = []
+    for name, x in xs.items():
+        xd = x.cast("double")
+        sums.append(F.struct(F.count(xd).alias("m"), *[F.coalesce(F.sum(F.pow(xd, F.lit(k))), F.lit(0.0)).alias(f"s{k}") for k in range(1, 5)]).alias(name))
+    return rows.groupBy(*cell, *keys).agg(F.max("__k_stratum").cast("double").alias("__n"), F.max("__n_stratum").cast("double").alias("__t"), *sums)
 
 
-def closed_form(sample: DataFrame, kind: str, cell: list[str], strata: list[str], x: Column, predicate: Column | None = None, alpha: float = 0.95) -> DataFrame:
-    """(cell, est, half, m): estimate and half-width for COUNT, SUM, AVG, VARIANCE or STDEV.
+def closed_forms(sample: DataFrame, aggs: dict[str, tuple[str, Column]], cell: list[str], strata: list[str], predicate: Column | None = None, alpha: float = 0.95) -> DataFrame:
+    """(cell, name, est, half, m): estimates and half-widths of several COUNT, SUM, AVG, VARIANCE or STDEV from one scan.
 
     Strata kept whole have no sampling error; others have the finite-population factor. Every moment is taken over all
     rows of a stratum, those outside the cell as zeros. AVG, VARIANCE and STDEV are linearised.
     """
-    part = moments(sample, cell, strata, x, predicate)
-    up = F.col("t") / F.col("n")
-    totals = part.groupBy(*cell).agg(*[F.sum(up * F.col(f"s{k}")).alias(f"u{k}") for k in range(1, 5)], F.sum(up * F.col("m")).alias("u0"))
-    if cell:
-        joined = part.join(totals, cell)
-    else:
-        joined = part.crossJoin(F.broadcast(totals))
-    mean, var = F.col("u1") / F.col("u0"), F.col("u2") / F.col("u0") - F.pow(F.col("u1") / F.col("u0"), 2)
-    m, s1, s2, s3, s4 = (F.col(c).cast("double") for c in ("m", "s1", "s2", "s3", "s4"))
-    if kind == "count":
-        z1, z2, est, scale = m, m, F.col("u0"), F.lit(1.0)
-    elif kind == "sum":
-        z1, z2, est, scale = s1, s2, F.col("u1"), F.lit(1.0)
-    elif kind == "avg":
-        z1, z2 = s1 - mean * m, s2 - 2 * mean * s1 + mean * mean * m
-        est, scale = mean, F.col("u0")
-    elif kind in ("var", "std"):  # z = (x - mean)**2 - var
-        c = mean * mean - var
-        z1 = s2 - 2 * mean * s1 + c * m
-        z2 = s4 - 4 * mean * s3 + (4 * mean * mean + 2 * c) * s2 - 4 * mean * c * s1 + c * c * m
-        est, scale = (var, F.col("u0")) if kind == "var" else (F.sqrt(var), F.col("u0") * 2 * F.sqrt(var))
-    else:
-        raise ValueError(closed_form_applies(kind)[1] or kind)
-    n, t = F.col("n"), F.col("t")
-    spread = F.greatest((z2 - z1 * z1 / n) / F.greatest(n - 1, F.lit(1.0)), F.lit(0.0))
-    piece = F.pow(t, 2) * (1 - n / t) * spread / n
-    rows = joined.select(*cell, est.alias("est"), scale.alias("scale"), piece.alias("piece"), "m")
-    return rows.groupBy(*cell).agg(F.max("est").alias("est"), (z_of(alpha) * F.sqrt(F.sum("piece")) / F.max("scale")).alias("half"), F.sum("m").alias("m"))
+    for kind, _ in aggs.values():
+        if kind not in ("count", "sum", "avg", "var", "std"):
+            raise ValueError(closed_form_applies(kind)[1] or kind)
+    part = moments(sample, cell, strata, {f"__x_{name}": x for name, (_, x) in aggs.items()}, predicate)
+    up = F.col("__t") / F.col("__n")
+    sums = [F.struct(F.sum(up * F.col(f"__x_{a}.m")).alias("u0"), *[F.sum(up * F.col(f"__x_{a}.s{k}")).alias(f"u{k}") for k in (1, 2)]).alias(f"__u_{a}") for a in aggs]
+    totals = part.groupBy(*cell).agg(*sums)
+    joined = part.join(totals, cell) if cell else part.crossJoin(F.broadcast(totals))
+    n, t = F.col("__n"), F.col("__t")
+    pieces = []
+    for name, (kind, _) in aggs.items():
+        m, s1, s2, s3, s4 = (F.col(f"__x_{name}.{c}").cast("double") for c in ("m", "s1", "s2", "s3", "s4"))
+        u0, u1, u2 = (F.col(f"__u_{name}.{c}") for c in ("u0", "u1", "u2"))
+        mean = u1 / u0
+        var = u2 / u0 - mean * mean
+        if kind == "count":
+            z1, z2, est, scale = m, m, u0, F.lit(1.0)
+        elif kind == "sum":
+            z1, z2, est, scale = s1, s2, u1, F.lit(1.0)
+        elif kind == "avg":
+            z1, z2, est, scale = s1 - mean * m, s2 - 2 * mean * s1 + mean * mean * m, mean, u0
+        else:  # z = (x - mean)**2 - var
+            c = mean * mean - var
+            z1 = s2 - 2 * mean * s1 + c * m
+            z2 = s4 - 4 * mean * s3 + (4 * mean * mean + 2 * c) * s2 - 4 * mean * c * s1 + c * c * m
+            est, scale = (var, u0) if kind == "var" else (F.sqrt(var), u0 * 2 * F.sqrt(var))
+        spread = F.greatest((z2 - z1 * z1 / n) / F.greatest(n - 1, F.lit(1.0)), F.lit(0.0))
+        pieces.append(F.struct(F.lit(name).alias("name"), est.alias("est"), scale.alias("scale"), (t * t * (1 - n / t) * spread / n).alias("piece"), m.cast("long").alias("m")))
+    rows = joined.select(*cell, F.inline(F.array(*pieces)))
+    return rows.groupBy(*cell, "name").agg(F.max("est").alias("est"), (z_of(alpha) * F.sqrt(F.sum("piece")) / F.max("scale")).alias("half"), F.sum("m").alias("m"))
+
+
+def closed_form(sample: DataFrame, kind: str, cell: list[str], strata: list[str], x: Column, predicate: Column | None = None, alpha: float = 0.95) -> DataFrame:
+    """(cell, est, half, m) of one aggregate."""
+    return closed_forms(sample, {"x": (kind, x)}, cell, strata, predicate, alpha).drop("name")
 
 
 def quantile_interval(sample: DataFrame, cell: list[str], x: Column, p: float, alpha: float = 0.95, predicate: Column | None = None) -> DataFrame:

@@ -4,12 +4,13 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import estimators, resample
-from ..operators.diagnostic import diagnose
+from ..operators.diagnostic import diagnose, part_closed_forms, verdicts
 from ..sources import tables
 from ..sources.catalog import Catalog, StoredSample
 from .picker import LatencyModel, keep_selective, next_rows, pick_superset, probe
@@ -22,6 +23,7 @@ class Engine:
     def __init__(self, catalog: Catalog, sf_dir: str, clock: Callable[[], float] = time.perf_counter):
         self.catalog, self.sf_dir, self.clock, self.spark = catalog, sf_dir, clock, catalog.spark
         self.rates: dict[str, LatencyModel] = {}
+        self.ranges: dict[tuple[str, str], tuple[float, float]] = {}
 
     def base(self, table: str) -> DataFrame:
         return tables.with_strata(tables.table(self.spark, self.sf_dir, table), table)
@@ -53,37 +55,69 @@ class Engine:
         ids = {r["sample_id"] for r in kept}
         return min((s for s in mine if s.sample_id in ids), key=lambda s: (not s.cached, s.n_rows, s.sample_id))
 
-    def answer(self, query: Query, sample: StoredSample, level: int | None = None, *, alpha: float = 0.95, b: int = 100, method: str = "auto", mode: str = "md5") -> DataFrame:
+    def answer(self, query: Query, sample: StoredSample, level: int | None = None, *, alpha: float = 0.95, b: int = 100, method: str = "auto", mode: str = "md5", parallelism: int | None = None) -> DataFrame:
         """(groups, name, est, half, lo, hi, rel, method, trusted, n_rows, replicates_used), one row per cell and aggregate."""
         rows = self.joined(query, sample.level(level or sample.cap))
-        group, out = list(query.groups), None
-        strata_cols = list(sample.phi)
+        rows = rows.coalesce(parallelism) if parallelism else rows
+        group, parts = list(query.groups), []
+        closed, others = {}, []
         for a in query.aggs:
+            fits = estimators.closed_form_applies(a.kind, query.nested)[0] if method == "auto" else method == "closed"
+            if fits and a.kind != "quantile":
+                closed[a.name] = (a.kind, F.expr(a.expr))
+            else:
+                others.append((a, fits))
+        if closed:  # one scan for all of them
+            got = estimators.closed_forms(rows, closed, group, list(sample.phi), F.expr(query.condition), alpha)
+            parts.append(got.withColumns({"method": F.lit("closed form"), "replicates_used": F.lit(0)}))
+        for a, fits in others:
             x = F.expr(a.expr)
-            closed = estimators.closed_form_applies(a.kind, query.nested)[0] if method == "auto" else method == "closed"
-            if closed and a.kind != "quantile":
-                got = estimators.closed_form(rows, a.kind, group, strata_cols, x, F.expr(query.condition), alpha).withColumns({"method": F.lit("closed form"), "replicates_used": F.lit(0)})
-            elif closed:
+            if fits:
                 got = estimators.quantile_interval(rows, group, x, a.p, alpha, F.expr(query.condition)).withColumns({"method": F.lit("closed form"), "replicates_used": F.lit(0)})
+            elif method == "tail":
+                low, high = self.value_range(query.table, a.expr)
+                got = estimators.tail_bounds(rows.where(query.condition), group, x, low, high, alpha).withColumn("half", F.col("hoeffding")).withColumns({"method": F.lit("tail bound"), "replicates_used": F.lit(0)})
             else:
                 kept = rows.where(query.condition)
                 centre = kept.groupBy(*group).agg(estimators.weighted(a.kind, x.cast("double"), 1 / F.col("__rate"), a.p).alias("est"), F.count(F.lit(1)).alias("m"))
                 reps = resample.replicates(kept, group, a.kind, x, b, p=a.p, size="raw", mode=mode)
                 found = resample.centred_interval(reps, centre.select(*group, "est"), group, alpha)
                 got = (found.join(centre.select(*group, "m"), group) if group else found.crossJoin(centre.select("m"))).withColumn("method", F.lit("bootstrap"))
-            got = got.withColumn("name", F.lit(a.name)).select(*group, "name", "est", "half", F.col("m").alias("n_rows"), "method", F.col("replicates_used").cast("int").alias("replicates_used"))
-            out = got if out is None else out.unionByName(got)
-        return out.withColumns({"lo": F.col("est") - F.col("half"), "hi": F.col("est") + F.col("half"), "rel": F.col("half") / F.abs("est")})
-
-    def checked(self, query: Query, sample: StoredSample, sizes: list[int], p: int = 100, **options) -> DataFrame:
-        """The answer with a verdict per cell and aggregate: closed-form or bootstrap bars, diagnosed on the uniform sample."""
-        group = list(query.groups)
-        answers, out = self.answer(query, sample), None
+            parts.append(got.withColumn("name", F.lit(a.name)))
+        one = [p.select(*group, "name", "est", "half", F.col("m").alias("n_rows"), "method", F.col("replicates_used").cast("int").alias("replicates_used")) for p in parts]
+        return reduce(DataFrame.unionByName, one).withColumns({"lo": F.col("est") - F.col("half"), "hi": F.col("est") + F.col("half"), "rel": F.col("half") / F.abs("est")})
+
+    def value_range(self, table: str, expr: str) -> tuple[float, float]:
+        """Least and largest value of an expression in the base; a scan of one column, kept for later."""
+        if (table, expr) not in self.ranges:
+            r = self.base(table).agg(F.min(F.expr(expr)).alias("lo"), F.max(F.expr(expr)).alias("hi")).first()
+            self.ranges[table, expr] = (float(r["lo"]), float(r["hi"]))
+        return self.ranges[table, expr]
+
+    def checked(self, query: Query, sample: StoredSample, sizes: list[int], p: int = 100, *, alpha: float = 0.95, b: int = 100, **limits) -> DataFrame:
+        """The answer with a verdict per cell and aggregate: bars of closed forms (one scan for all) or of the bootstrap, diagnosed on the uniform sample."""
+        group, keys = list(query.groups), [*query.groups, "name"]
+        answers = self.answer(query, sample, alpha=alpha, b=b)
+        closed = {a.name: (a.kind, F.expr(a.expr)) for a in query.aggs if a.kind in ("avg", "sum", "count", "var", "std")}
+        done = []
+        if closed:
+            parts = part_closed_forms(self.joined(query, sample.rows), group, closed, sizes, p, sample.n_base, alpha=alpha, predicate=F.expr(query.condition))
+            done.append(verdicts(parts, answers.select(*keys, "est"), keys, p, alpha=alpha, **limits)[1])
         for a in query.aggs:
-            xi = "closed" if a.kind in ("avg", "sum", "count", "var") else "bootstrap"
-            done = diagnose(sample.rows, group, a.kind, F.expr(a.expr), sample.n_base, sizes, p, predicate=F.expr(query.condition), xi=xi, **options).withColumn("name", F.lit(a.name))
-            out = done if out is None else out.unionByName(done)
-        return answers.join(out, [*group, "name"], "left").withColumnRenamed("ok", "trusted")
+            if a.name not in closed:
+                got = diagnose(self.joined(query, sample.rows), group, a.kind, F.expr(a.expr), sample.n_base, sizes, p, predicate=F.expr(query.condition), alpha=alpha, xi="bootstrap", b=b, **limits)
+                done.append(got.withColumn("name", F.lit(a.name)))
+        verdict = reduce(DataFrame.unionByName, [x.select(*keys, "ok", "reason") for x in done])
+        return answers.join(verdict, keys, "left").withColumnRenamed("ok", "trusted")
+
+    def trusted_or_exact(self, query: Query, sample: StoredSample, sizes: list[int], p: int = 100, **options) -> DataFrame:
+        """The checked answer; cells whose bars can't be trusted are answered from all rows."""
+        keys = [*query.groups, "name"]
+        checked = self.checked(query, sample, sizes, p, **options)
+        exact = self.exact(query).unpivot([F.col(g) for g in query.groups] or [F.lit(1).alias("__one")], [F.col(a.name).cast("double").alias(a.name) for a in query.aggs], "name", "__true").drop("__one")
+        both = checked.join(exact, keys, "full")
+        sure = F.coalesce("trusted", F.lit(False))
+        return both.select(*keys, F.when(sure, F.col("est")).otherwise(F.col("__true")).alias("est"), F.when(sure, F.col("half")).otherwise(0.0).alias("half"), F.when(sure, F.col("method")).otherwise("exact").alias("method"), "trusted")
 
     def run_bounded(self, query: Query, max_steps: int = 8, fallback: str = "exact") -> tuple[DataFrame, dict]:
         """The answer within the query's bound, and how it was found."""
