@@ -467,3 +467,56 @@ def w24_intro_query(spark, d) -> DataFrame:
     return by_error.unionByName(engine.run_bounded(q.within_time(2.0))[0].select("name", "est", "half", F.lit("time").alias("bound")))
 
 
+@query("SELECT l_returnflag, 'mean' AS name FROM lineitem GROUP BY 1 UNION ALL SELECT l_returnflag, 'top' FROM lineitem GROUP BY 1")
+def trusted_or_exact_cells(spark, d) -> DataFrame:
+    """Cells of a checked answer: bars of MAX are not trusted, so its cells are exact."""
+    n = table(spark, d, "lineitem").count()
+    catalog = Catalog(spark)
+    found = catalog.add_uniform(d, "lineitem", n // 4, mode="xxhash64")
+    q = Query("lineitem").group_by("l_returnflag").agg(Agg("avg", "l_extendedprice", "mean"), Agg("max", "l_extendedprice", "top"))
+    out = Engine(catalog, d).trusted_or_exact(q, found, errors.part_sizes(n // 4, 40), 40, b=30)
+    return out.select("l_returnflag", "name")
+
+
+@query()
+def overheads(spark, d) -> DataFrame:
+    """Seconds of the plain query on the sample, of error bars besides, and of diagnostics besides; one pass and naive."""
+    n = table(spark, d, "lineitem").count()
+    catalog = Catalog(spark)
+    found = catalog.add_uniform(d, "lineitem", n // 2, mode="xxhash64")
+    q = Query("lineitem").where("l_quantity < 40", "l_quantity").group_by("l_returnflag").agg(Agg("avg", "l_extendedprice", "mean"))
+    engine, x = Engine(catalog, d), F.col("l_extendedprice")
+    kept = found.rows.where(q.condition)
+
+    def took(df: DataFrame) -> float:
+        began = time.perf_counter()
+        df.write.format("noop").mode("overwrite").save()
+        return time.perf_counter() - began
+
+    plain = lambda: kept.groupBy("l_returnflag").agg(F.avg(x).alias("est"))
+    took(plain())
+    query_s = took(plain())
+    bars_s = took(engine.answer(q, found))
+    checked_s = took(engine.checked(q, found, errors.part_sizes(n // 2, 50), 50))
+    naive_s = took(resample.naive_replicates(kept, ["l_returnflag"], "avg", x, 20, mode="xxhash64"))
+    boot_s = took(resample.replicates(kept, ["l_returnflag"], "avg", x, 20, mode="xxhash64", shrink=False))
+    rows = [("one pass, closed form", query_s, max(0.0, bars_s - query_s), max(0.0, checked_s - bars_s)), ("one pass, bootstrap of 20", query_s, max(0.0, boot_s - query_s), 0.0), ("naive, bootstrap of 20", query_s, max(0.0, naive_s - query_s), 0.0)]
+    return spark.createDataFrame(rows, "plan string, query_s double, error_s double, diagnostics_s double")
+
+
+@query()
+def redundant_tasks(spark, d) -> DataFrame:
+    """Eleven chunk jobs, of which the first ten to end give the answer."""
+    from ..operators import parallel
+
+    chunked = strata.chunked(base(spark, d), 11, row_id("events"))
+    done, late = parallel.first_chunks(spark, lambda i: parallel.average_state(chunked.where(F.col("__chunk") == i), F.col("value")), 10)
+    mean, sd, n = parallel.merged_average(done)
+    return spark.createDataFrame([(len(done), len(late), mean, Z * sd / n**0.5, n)], "chunks int, cancelled int, est double, half double, n long")
+
+
+@query("SELECT 'hoeffding' AS bound, round(400 * sqrt(ln(2 / 0.05) / 4000), 6) AS half UNION ALL SELECT 'bernstein', round(sqrt(2 * 2500 * ln(3 / 0.05) / 2000) + 3 * 400 * ln(3 / 0.05) / 2000, 6) UNION ALL SELECT 'chernoff', round(sqrt(3 * 0.2 * ln(2 / 0.05) / 2000), 6) UNION ALL SELECT 'mcdiarmid', round(sqrt(ln(2 / 0.05) / 2 * 2000 * (400 / 2000)**2), 6)")
+def tail_bound_formulas(spark, d) -> DataFrame:
+    e = estimators
+    rows = [("hoeffding", e.hoeffding(2000, 400)), ("bernstein", e.bernstein(2000, 2500, 400)), ("chernoff", e.chernoff(2000, 0.2)), ("mcdiarmid", e.mcdiarmid([0.2] * 2000))]
+    return spark.createDataFrame([(n, round(h, 6)) for n, h in rows], "bound string, half double")

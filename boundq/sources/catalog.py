@@ -72,3 +72,20 @@ class Catalog:
 
     def as_table(self) -> DataFrame:
         return self.spark.createDataFrame([(s.sample_id, s.table, s.path, list(s.phi), s.cap, s.n_rows, s.n_base, s.cached) for s in self.samples.values()], CATALOG_DDL)
+
+    def save(self, path: str) -> None:
+        """Writes every sample and the list of them below ``path``."""
+        for s in self.samples.values():
+            s.path = f"{path}/{s.sample_id}"
+            s.rows.write.mode("overwrite").parquet(s.path)
+        self.as_table().coalesce(1).write.mode("overwrite").parquet(f"{path}/_list")
+
+    @classmethod
+    def load(cls, spark: SparkSession, path: str) -> Catalog:
+        """A catalogue that ``save`` has written."""
+        out = cls(spark)
+        for r in spark.read.parquet(f"{path}/_list").collect():
+            phi = tuple(r["phi"])
+            caps = strata.ladder(r["n_rows"]) if not phi else strata.ladder(r["cap"], max(1, r["cap"] // 8))
+            out._put(StoredSample(r["sample_id"], r["tbl"], phi, r["cap"], spark.read.parquet(r["path"]), r["n_rows"], r["n_base"], caps, False, r["path"]))
+        return out

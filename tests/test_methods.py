@@ -190,3 +190,37 @@ def test_covering_sample_with_fewest_columns(spark):
     assert engine.pick(Query("events").group_by("event_type")) is narrow
     assert engine.pick(Query("events").group_by("event_type", "user_id")) is wide
     assert catalog.as_table().count() == 2
+
+
+def test_catalogue_is_saved_and_loaded(spark, tmp_path):
+    catalog = Catalog(spark)
+    catalog.add_uniform(DATA, "events", 400)
+    catalog.add_stratified(DATA, "events", ["event_type"], 40)
+    catalog.save(str(tmp_path))
+    again = Catalog.load(spark, str(tmp_path))
+    q = Query("events").group_by("event_type").agg(Agg("avg", "value", "m"))
+    got = [sorted(tuple(r) for r in Engine(c, DATA).answer(q, c.samples["events-event_type-40"]).collect()) for c in (catalog, again)]
+    assert [r[:2] for r in got[0]] == [r[:2] for r in got[1]]
+    assert [r[2] for r in got[0]] == pytest.approx([r[2] for r in got[1]])
+
+
+def test_redundant_chunks(spark):
+    from boundq.operators import parallel
+
+    assert parallel.chunks_needed(10) == 11
+    r = comparisons.redundant_tasks(spark, DATA).first()
+    assert r["chunks"] == 10
+    truth = table(spark, DATA, "events").agg(F.avg("value")).first()[0]
+    assert abs(r["est"] - truth) < 2 * r["half"]
+
+
+def test_untrusted_cells_are_exact(spark):
+    n = table(spark, DATA, "lineitem").count()
+    catalog = Catalog(spark)
+    found = catalog.add_uniform(DATA, "lineitem", n // 4, mode="xxhash64")
+    q = Query("lineitem").group_by("l_returnflag").agg(Agg("max", "l_extendedprice", "top"))
+    engine = Engine(catalog, DATA)
+    got = {r["l_returnflag"]: r for r in engine.trusted_or_exact(q, found, errors.part_sizes(n // 4, 40), 40, b=20).collect()}
+    for r in engine.exact(q).collect():
+        assert got[r["l_returnflag"]]["method"] == "exact"
+        assert got[r["l_returnflag"]]["est"] == r["top"]
