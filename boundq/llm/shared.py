@@ -1,34 +1,6 @@
-"""Tables in the folder that driver and executors share, and small helpers for DataFrames."""
+"""Tables in the folder that driver and executors share."""
 
-from __future__ import annotations
+from ..sources.shared import release, shared_folder
+from ..sources.shared import stored as durable
 
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir; only where that is unset (a local run) a temporary one."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        if not spark.sparkContext.master.startswith("local["):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
-        folder = "file://" + tempfile.mkdtemp(prefix="boundq-")
-        spark.conf.set("spark.checkpoint.dir", folder)
-    return folder.rstrip("/")
-
-
-def durable(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written as Parquet to the shared folder and read again: it outlives executors and is computed once."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/boundq/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def checked_bytes(df: DataFrame, column: str) -> tuple[int, int]:
-    """Rows and text bytes of a table: one small aggregate, to decide if it may be held in one place."""
-    row = df.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.octet_length(column)), F.lit(0))).first()
-    return int(row[0]), int(row[1])
+__all__ = ["durable", "release", "shared_folder"]
