@@ -116,15 +116,18 @@ def stratified_sample(df: DataFrame, phi: list[str], k: int, rid: Column, *, sal
     counts = (group_counts(df, phi) if counts is None else counts).withColumnRenamed("cnt", "__n_stratum")
     marked = df.withColumn("__rid", rid).withColumn("__u", uniform32(F.col("__rid"), salt, mode))
     order = Window.partitionBy(*phi).orderBy("__u", "__rid")
-    same = [F.col(f"s.{c}").eqNullSafe(F.col(f"c.{c}")) for c in phi]
-    joined = marked.alias("s").join(counts.alias("c"), same).select("s.*", "c.__n_stratum")
     size = F.least(F.col("__n_stratum"), F.lit(k))
 
+    def sized(rows: DataFrame) -> DataFrame:
+        same = [F.col(f"s.{c}").eqNullSafe(F.col(f"c.{c}")) for c in phi]
+        return rows.alias("s").join(counts.alias("c"), same).select("s.*", "c.__n_stratum")
+
     def best(rows: DataFrame) -> DataFrame:
         return rows.withColumn("__rank", F.row_number().over(order)).where(F.col("__rank") <= k)
 
     if prune:
         margin = k * (1 + 6 / math.sqrt(max(k, 1))) + 6
+        joined = sized(marked)
         kept = best(joined.where(F.col("__u") < F.least(F.lit(float(TWO32)), TWO32 * margin / F.col("__n_stratum"))))
         short = kept.groupBy(*phi).agg(F.max("__rank").alias("__got"), F.max("__n_stratum").alias("__n")).where(F.col("__got") < F.least("__n", F.lit(k)))
         same = [F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}")) for c in phi]
@@ -132,7 +135,7 @@ def stratified_sample(df: DataFrame, phi: list[str], k: int, rid: Column, *, sal
         redone = best(joined.alias("a").join(short.alias("b"), same, "left_semi"))
         kept = full.unionByName(redone)
     else:
-        kept = best(joined)
+        kept = sized(best(marked))  # sizes are joined to the few rows that are left
     return kept.withColumns({"__k_stratum": size, "__rate": size / F.col("__n_stratum")}).drop("__u")
 
 

@@ -224,3 +224,16 @@ def test_untrusted_cells_are_exact(spark):
     for r in engine.exact(q).collect():
         assert got[r["l_returnflag"]]["method"] == "exact"
         assert got[r["l_returnflag"]]["est"] == r["top"]
+
+
+def test_strata_are_cut_before_the_shuffle(spark):
+    rows = strata.stratified_sample(table(spark, DATA, "lineitem"), ["l_suppkey"], 5, row_id("lineitem"))
+    plan = rows._jdf.queryExecution().executedPlan().toString()
+    first = plan.index("Final")  # read from the top: final rank, exchange, partial cut
+    assert first < plan.index("Exchange", first) < plan.index("Partial", first)
+
+
+def test_global_rank_is_one_sequence(spark):
+    rows = strata.uniform_sample(table(spark, DATA, "events"), row_id("events"), rows=10_000)
+    ranks = [r[0] for r in rows.select("__rank").collect()]
+    assert sorted(ranks) == list(range(1, 10_001))
