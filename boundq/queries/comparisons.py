@@ -16,7 +16,7 @@ from ..plans import sqlfront, workload
 from ..plans.engine import Engine
 from ..plans.spec import Agg, Query
 from ..sources.catalog import Catalog
-from ..sources.tables import row_id, table, with_strata_sql
+from ..sources.tables import row_id, row_id_sql, table, with_strata_sql
 from ..streaming import progressive as streams
 from . import errors, samples
 from .errors import Z, base, rounded, sample, sample_sql
@@ -178,19 +178,33 @@ def stream_progressive(spark, d) -> DataFrame:
     return out.select("event_type", F.round("est", 6).alias("est"), "n")
 
 
-@query()
+def _windows(spark, d, kind: str) -> DataFrame:
+    out = streams.run_to_table(streams.windowed(streams.as_stream(spark, table(spark, d, "events"), files=1), kind))
+    key = "user_id" if kind == "session" else "event_type"
+    return out.select(F.unix_micros("w.start").alias("from_us"), F.unix_micros("w.end").alias("to_us"), key, "n", F.round("total", 4).alias("total"))
+
+
+#: Windows that end by the last event less the allowed lateness are closed; later ones are still open when the rows end.
+_CLOSED = "(SELECT epoch_us(max(ts)) - 600000000 FROM events)"
+_DAY = 86_400_000_000
+
+
+@query(f"SELECT * FROM (SELECT epoch_us(ts) // {_DAY} * {_DAY} AS from_us, (epoch_us(ts) // {_DAY} + 1) * {_DAY} AS to_us, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL) WHERE to_us <= {_CLOSED}")
 def stream_tumbling(spark, d) -> DataFrame:
-    return streams.run_to_table(streams.windowed(streams.as_stream(spark, table(spark, d, "events"), files=1), "tumbling"))
+    return _windows(spark, d, "tumbling")
 
 
-@query()
+@query(f"SELECT * FROM (SELECT (epoch_us(ts) // {_DAY} - k) * {_DAY} AS from_us, (epoch_us(ts) // {_DAY} - k + 2) * {_DAY} AS to_us, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events, range(0, 2) r(k) GROUP BY ALL) WHERE to_us <= {_CLOSED}")
 def stream_sliding(spark, d) -> DataFrame:
-    return streams.run_to_table(streams.windowed(streams.as_stream(spark, table(spark, d, "events"), files=1), "sliding"))
+    return _windows(spark, d, "sliding")
 
 
-@query()
+_GAP = 21_600_000_000
+
+
+@query(f"WITH g AS (SELECT user_id, epoch_us(ts) AS t, value, epoch_us(ts) - coalesce(lag(epoch_us(ts)) OVER w, -9e18) >= {_GAP} AS opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT *, sum(opens::INT) OVER (PARTITION BY user_id ORDER BY t) AS k FROM g) SELECT * FROM (SELECT min(t) AS from_us, max(t) + {_GAP} AS to_us, user_id, count(*) AS n, round(sum(value), 4) AS total FROM s GROUP BY user_id, k) WHERE to_us <= {_CLOSED}")
 def stream_session(spark, d) -> DataFrame:
-    return streams.run_to_table(streams.windowed(streams.as_stream(spark, table(spark, d, "events"), files=1), "session"))
+    return _windows(spark, d, "session")
 
 
 @query("SELECT count(*) AS n FROM events")
@@ -211,16 +225,20 @@ def stream_sample_maintenance(spark, d) -> DataFrame:
 # -- experiment workloads
 
 
-@query()
+_LU = uniform32_sql(row_id_sql("lineitem"), "strata")
+_ERRORS = "SELECT round(avg(abs(g.est - x.est) / abs(x.est)), 8) AS mean_error, round(max(abs(g.est - x.est) / abs(x.est)), 8) AS max_error, count(*) FILTER (WHERE g.est IS NULL) AS missing"
+
+
+@query(f"WITH k AS (SELECT *, row_number() OVER (PARTITION BY l_suppkey, shipyear ORDER BY {_LU}, {row_id_sql('lineitem')}) AS rank, count(*) OVER (PARTITION BY l_suppkey, shipyear) AS n FROM {L_SQL} QUALIFY rank <= 40), g AS (SELECT l_suppkey, sum(l_extendedprice * n / least(n, 40)) / sum(n / least(n, 40)) AS est FROM k WHERE shipyear BETWEEN 1994 AND 1996 GROUP BY 1), x AS (SELECT l_suppkey, avg(l_extendedprice) AS est FROM {L_SQL} WHERE shipyear BETWEEN 1994 AND 1996 GROUP BY 1) {_ERRORS}, (SELECT count(*) FROM k) AS rows_read, (SELECT count(*) FROM lineitem) AS rows_base FROM x LEFT JOIN g USING (l_suppkey)")
 def w01_full_versus_sample(spark, d) -> DataFrame:
     """AVG in a date range by supplier: rows read and error, full scan against a stratified sample."""
-    where = F.col("l_shipdate").between("1994-01-01", "1996-12-31")
+    where = F.col("shipyear").between(1994, 1996)
     lines = base(spark, d, "lineitem")
-    kept = strata.stratified_sample(lines, ["l_suppkey", "shipyear"], 40, row_id("lineitem"), mode="xxhash64")
+    kept = strata.stratified_sample(lines, ["l_suppkey", "shipyear"], 40, row_id("lineitem"))
     exact = lines.where(where).groupBy("l_suppkey").agg(F.avg("l_extendedprice").alias("est"))
     got = estimators.point_estimates(kept, ["l_suppkey"], {"est": ("avg", F.col("l_extendedprice"))}, where)
     size = kept.agg(F.count(F.lit(1)).alias("rows_read")).crossJoin(lines.agg(F.count(F.lit(1)).alias("rows_base")))
-    return error_of(got, exact, ["l_suppkey"]).crossJoin(size)
+    return rounded(error_of(got, exact, ["l_suppkey"]), mean_error=8, max_error=8).crossJoin(size)
 
 
 _TPCH = [(("l_returnflag", "l_linestatus", "l_shipdate"), 5), (("l_discount", "l_quantity", "l_shipdate"), 4), (("l_partkey", "l_quantity"), 3), (("l_shipdate", "l_suppkey"), 4), (("l_orderkey",), 3), (("l_partkey", "l_shipdate", "l_suppkey"), 3)]
@@ -252,18 +270,28 @@ def w05_budgets(spark, d) -> DataFrame:
     return samples.budget_sweep(spark, d)
 
 
-@query()
+_MU = uniform32_sql(EID, "strata")
+
+
+def _w06_part(name: str, rows: str) -> str:
+    return f"SELECT '{name}' AS sample, * FROM (WITH g AS (SELECT event_type, vband, sum(value * up) / sum(up) AS est FROM ({rows}) GROUP BY 1, 2) {_ERRORS}, (SELECT n FROM size) AS rows FROM x LEFT JOIN g USING (event_type, vband))"
+
+
+_W06 = f"WITH x AS (SELECT event_type, vband, avg(value) AS est FROM {E_SQL} GROUP BY 1, 2), m AS MATERIALIZED (SELECT *, count(*) OVER (PARTITION BY event_type, vband) AS n, row_number() OVER (PARTITION BY event_type, vband ORDER BY {_MU}, {EID}) AS rank FROM {E_SQL} QUALIFY rank <= 20), size AS (SELECT count(*) AS n FROM m), cap AS (SELECT max(k) AS k FROM range(0, 5000) r(k) WHERE (SELECT sum(least(c, k)) FROM (SELECT count(*) AS c FROM events GROUP BY event_type)) <= (SELECT n FROM size)), o AS (SELECT *, count(*) OVER (PARTITION BY event_type) AS n, row_number() OVER (PARTITION BY event_type ORDER BY {_MU}, {EID}) AS rank FROM {E_SQL}), u AS (SELECT *, row_number() OVER (ORDER BY {_EU}, {EID}) AS rank FROM {E_SQL}) " + " UNION ALL ".join([_w06_part("uniform", "SELECT event_type, vband, value, 1.0::DOUBLE AS up FROM u WHERE rank <= (SELECT n FROM size)"), _w06_part("one column", "SELECT event_type, vband, value, n / (SELECT k FROM cap) AS up FROM o WHERE rank <= (SELECT k FROM cap)"), _w06_part("multi-column", "SELECT event_type, vband, value, n / least(n, 20) AS up FROM m")])
+
+
+@query(_W06)
 def w06_error_by_sample_type(spark, d) -> DataFrame:
     """Error at equal rows of uniform, one-column and multi-column samples, for queries on rare pairs of columns: multi-column wins."""
     events = base(spark, d)
     exact = events.groupBy("event_type", "vband").agg(F.avg("value").alias("est"))
-    multi = strata.stratified_sample(events, ["event_type", "vband"], 20, row_id("events"), mode="xxhash64")
+    multi = strata.stratified_sample(events, ["event_type", "vband"], 20, row_id("events"))
     n = multi.count()
     single_cap = strata.cap_for_rows(strata.group_counts(events, ["event_type"]), n).first()["cap"]
-    single = strata.stratified_sample(events, ["event_type"], single_cap, row_id("events"), mode="xxhash64")
-    uniform = strata.uniform_sample(events, row_id("events"), rows=n, mode="xxhash64")
+    single = strata.stratified_sample(events, ["event_type"], single_cap, row_id("events"))
+    uniform = strata.uniform_sample(events, row_id("events"), rows=n)
     out = [error_of(estimators.point_estimates(s, ["event_type", "vband"], {"est": ("avg", F.col("value"))}), exact, ["event_type", "vband"]).withColumn("sample", F.lit(name)) for name, s in (("uniform", uniform), ("one column", single), ("multi-column", multi))]
-    return reduce(DataFrame.unionByName, out).withColumn("rows", F.lit(n))
+    return rounded(reduce(DataFrame.unionByName, out), mean_error=8, max_error=8).withColumn("rows", F.lit(n).cast("long"))
 
 
 @query()
@@ -302,7 +330,7 @@ def w09_tiny_sessions(spark, d) -> DataFrame:
     return errors.bias_correction_tiny(spark, d)
 
 
-@query()
+@query("SELECT * FROM (VALUES (0.5::DOUBLE, 500), (1.0, 500), (2.0, 1000), (4.0, 2000)) t(seconds, level)")
 def w10_time_bounds(spark, d) -> DataFrame:
     """Seconds asked and level chosen, by a made-up clock of 0.2 s and 1 ms a row."""
     out = []

@@ -276,7 +276,11 @@ def boot_sum_normalised(spark, d) -> DataFrame:
     return _boot(spark, d, "sum", digits=2, cell=[], size="normalised", sample_rows=N)
 
 
-@query()
+_NORMAL = f"sqrt(-2 * ln(({uniform32_sql('b::VARCHAR', 'removed.a')} + 0.5) / {TWO32})) * cos(2 * pi() * ({uniform32_sql('b::VARCHAR', 'removed.b')} + 0.5) / {TWO32})"
+_SCALED = f"WITH {S}, {_weights_sql('value > 10')}, k AS (SELECT b, sum(w) AS kept, {N} - count(*) AS gone FROM q GROUP BY b), z AS (SELECT b, {N} / (kept + greatest(0, round(gone + sqrt(gone) * {_NORMAL}))) AS f FROM k), e AS (SELECT event_type, q.b, any_value(f) * sum(w) * any_value({UP}) AS e FROM q JOIN z USING (b), t GROUP BY event_type, q.b), c AS (SELECT event_type, count(*) * any_value({UP}) AS est FROM s, t WHERE value > 10 GROUP BY 1)"
+
+
+@query(f"{_SCALED} SELECT event_type, round(est, 4) AS est, round({_half_sql()}, 4) AS half FROM e JOIN c USING (event_type) GROUP BY event_type, est")
 def boot_count(spark, d) -> DataFrame:
     """Normalised; the total weight of rows that the filter removed is one draw for each replicate."""
     return _boot(spark, d, "count", "value > 10", size="normalised", sample_rows=N)
@@ -287,7 +291,7 @@ def boot_min_max(spark, d) -> DataFrame:
     return _boot(spark, d, "min")
 
 
-@query()
+@query(f"WITH {S}, {_weights_sql()}, e AS (SELECT event_type, b, quantile_cont(value, 0.5) AS e FROM (SELECT event_type, b, value, unnest(range(0, w0::BIGINT)) FROM r) GROUP BY 1, 2), c AS (SELECT event_type, quantile_cont(value, 0.5) AS est FROM (SELECT event_type, value, unnest(range(0, round(tn / {N})::BIGINT)) FROM s, t) GROUP BY 1) SELECT event_type, round(est, 4) AS est, round({_half_sql()}, 4) AS half FROM e JOIN c USING (event_type) GROUP BY event_type, est")
 def boot_quantile(spark, d) -> DataFrame:
     return _boot(spark, d, "quantile", shrink=False)
 
@@ -545,10 +549,10 @@ def step_up(spark, d) -> DataFrame:
     return spark.createDataFrame([(int(a), float(b)) for a, b in how["steps"]], "level int, rel double")
 
 
-@query()
+@query("SELECT * FROM (VALUES ('event_type', 'events-event_type-400'), ('user_id,value', 'events-event_type-400')) t(column_set, sample_id)")
 def pick_superset(spark, d) -> DataFrame:
     engine = _engine(spark, d)
-    rows = [(str(q.column_set()), engine.pick(q).sample_id) for q in (Query("events").group_by("event_type"), Query("events").where("value > 3", "value").group_by("user_id"))]
+    rows = [(",".join(q.column_set()), engine.pick(q).sample_id) for q in (Query("events").group_by("event_type"), Query("events").where("value > 3", "value").group_by("user_id"))]
     return spark.createDataFrame(rows, "column_set string, sample_id string")
 
 

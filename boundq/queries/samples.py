@@ -329,7 +329,17 @@ def set_statistics(spark, d) -> DataFrame:
     return spark.createDataFrame([(",".join(c), s.rows, s.groups, s.sparse) for c, s in stats.items()], "phi string, rows long, groups long, sparse long")
 
 
-@query()
+def _coverage_sql() -> str:
+    count = lambda s: f"(SELECT groups FROM s WHERE phi = '{','.join(s)}')"
+    rows = []
+    for c in [(), *CANDIDATES]:
+        for q in FREQUENCY:
+            value = "1.0" if set(q) <= set(c) else f"least(1.0, {count(c) if c else 1} / {count(q)})" if set(c) <= set(q) else "0.0"
+            rows.append(f"SELECT '{','.join(c)}' AS phi, '{','.join(q)}' AS q, round(({value})::DOUBLE, 8) AS coverage")
+    return f"WITH s AS MATERIALIZED ({_stat_sql(CANDIDATES)}) " + " UNION ALL ".join(rows)
+
+
+@query(_coverage_sql())
 def coverage_matrix(spark, d) -> DataFrame:
     stats = chooser.stats_many(base(spark, d, "lineitem"), CANDIDATES, 100, 100)
     groups = {c: s.groups for c, s in stats.items()}
