@@ -135,3 +135,13 @@ def true_coverage(sample: DataFrame, base: DataFrame, q: list[str]) -> DataFrame
     same = [F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}")) for c in q]
     found = values.alias("a").join(sample.select(*q).distinct().withColumn("__in", F.lit(1.0)).alias("b"), same, "left")
     return found.agg(F.avg(F.coalesce("b.__in", F.lit(0.0))).alias("coverage"))
+
+
+def refresh(old: list[tuple[str, ...]], frequency: dict[tuple[str, ...], float], stats: dict[tuple[str, ...], Stat], candidates: list[tuple[str, ...]], budget_rows: float, margin: float = 0.1) -> dict[str, list[tuple[str, ...]]]:
+    """What to keep, build and drop when the workload has shifted: nothing, unless the new choice is better by the margin."""
+    groups = {s: stats[s].groups for s in stats}
+    now = sum(f * stats[q].sparse * max((coverage(c, q, groups) for c in old), default=0.0) for q, f in frequency.items())
+    best = choose_sets(frequency, stats, candidates, budget_rows)
+    if best.value <= now * (1 + margin):
+        return {"keep": sorted(old), "build": [], "drop": []}
+    return {"keep": sorted(set(old) & set(best.chosen)), "build": sorted(set(best.chosen) - set(old)), "drop": sorted(set(old) - set(best.chosen))}

@@ -204,3 +204,18 @@ def merge_samples(a: DataFrame, b: DataFrame, phi: list[str], k: int, salt: str
     sizes = a.select(*phi, "__n_stratum").distinct().unionByName(b.select(*phi, "__n_stratum").distinct()).groupBy(*phi).agg(F.sum("__n_stratum").alias("cnt"))
     rows = a.unionByName(b).drop("__rate", "__n_stratum", "__k_stratum", "__rank").withColumnRenamed("__rid", "__key")
     return stratified_sample(rows, phi, k, F.col("__key"), salt=salt, mode=mode, counts=sizes).drop("__key")
+
+
+def universe_sample(df: DataFrame, key: Column, fraction: float, salt: str = "universe", mode: str = "md5") -> DataFrame:
+    """Rows whose join key hashes below the fraction: samples of two tables on one key join like the tables do.
+
+    Two samples drawn row by row would lose most joined pairs; with one key hash a pair is kept whole or not at all, so
+    sums over the join are scaled by 1 / fraction once.
+    """
+    kept = uniform32(key.cast("string"), salt, mode) < int(fraction * TWO32)
+    return df.where(kept).withColumn("__rate", F.lit(float(fraction)))
+
+
+def block_sample(df: DataFrame, block: Column, fraction: float, salt: str = "block", mode: str = "md5") -> DataFrame:
+    """Whole blocks at random: cheap to read, but rows of a block are alike, so errors are larger than bars for single rows tell."""
+    return universe_sample(df, block, fraction, salt, mode)

@@ -616,3 +616,15 @@ def progressive(spark, d) -> DataFrame:
     run = chunks.select("step", *[F.sum(c).over(w).alias(c) for c in ("v", "c", "v2")])
     mean = F.col("v") / F.col("c")
     return run.select("step", F.col("c").alias("n"), F.round(mean, 3).alias("est"), F.round(Z * F.sqrt((F.col("v2") / F.col("c") - mean * mean) / F.col("c")), 3).alias("half"))
+
+
+@query(f"WITH {S}, a AS (SELECT user_id, sum(value) * {UP} AS est, {Z} * sqrt(tn**2 * (1 - {N} / tn) * greatest(sum(value**2) - sum(value)**2 / {N}, 0) / {N - 1} / {N}) AS half FROM s, t GROUP BY user_id, tn), r AS (SELECT *, row_number() OVER (ORDER BY est DESC, user_id) AS place, lead(est + half) OVER (ORDER BY est DESC, user_id) AS below FROM a) SELECT place, user_id, round(est, 2) AS est, est - half <= below AS maybe_swapped FROM r WHERE place <= 5")
+def topk_estimates(spark, d) -> DataFrame:
+    """The five users with the largest estimated totals; marked where the interval overlaps that of the next."""
+    from pyspark.sql import Window
+
+    got = estimators.closed_form(sample(spark, d), "sum", ["user_id"], [], F.col("value"))
+    first = got.orderBy(F.desc("est"), "user_id").limit(6)  # one more, for the last one's neighbour
+    order = Window.orderBy(F.desc("est"), "user_id")
+    ranked = first.withColumns({"place": F.row_number().over(order).cast("long"), "__below": F.lead(F.col("est") + F.col("half")).over(order)})
+    return ranked.where("place <= 5").select("place", "user_id", F.round("est", 2).alias("est"), (F.col("est") - F.col("half") <= F.col("__below")).alias("maybe_swapped"))

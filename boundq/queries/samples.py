@@ -351,3 +351,49 @@ def true_coverage(spark, d) -> DataFrame:
     return chooser.true_coverage(_strat(spark, d, 20), base(spark, d, "lineitem"), ["l_partkey"]).withColumn("coverage", F.round("coverage", 8))
 
 
+_UNI = uniform32_sql("k::VARCHAR", "universe")
+
+
+@query(f"WITH o AS (SELECT *, o_orderkey AS k FROM orders), l AS (SELECT *, l_orderkey AS k FROM lineitem) SELECT o_orderpriority, count(*) AS rows, round(sum(l_extendedprice) / 0.2, 2) AS est FROM (SELECT * FROM o WHERE {_UNI} < {int(0.2 * TWO32)}) o JOIN (SELECT * FROM l WHERE {_UNI} < {int(0.2 * TWO32)}) l ON l.k = o.k GROUP BY 1")
+def join_universe_samples(spark, d) -> DataFrame:
+    """Two large tables sampled on their common key."""
+    orders = strata.universe_sample(table(spark, d, "orders"), F.col("o_orderkey"), 0.2).drop("__rate")
+    lines = strata.universe_sample(table(spark, d, "lineitem"), F.col("l_orderkey"), 0.2)
+    joined = lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
+    return joined.groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(F.col("l_extendedprice") / F.col("__rate")), 2).alias("est"))
+
+
+@query(f"WITH e AS (SELECT *, event_id // 100 AS k FROM events) SELECT event_type, count(*) AS rows, round(count(*) / 0.1::DOUBLE, 4) AS est FROM e WHERE {uniform32_sql('k::VARCHAR', 'block')} < {int(0.1 * TWO32)} GROUP BY 1")
+def block_sample(spark, d) -> DataFrame:
+    rows = strata.block_sample(table(spark, d, "events"), F.floor(F.col("event_id") / 100).cast("long"), 0.1)
+    return rows.groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(1 / F.col("__rate")), 4).alias("est"))
+
+
+@query()
+def table_sample(spark, d) -> DataFrame:
+    """Spark's own sampling: TABLESAMPLE with a seed, and fractions by stratum."""
+    events = table(spark, d, "events")
+    whole = spark.sql("SELECT count(*) AS n FROM {e} TABLESAMPLE (10 PERCENT) REPEATABLE (7)", e=events).select(F.lit("percent").alias("kind"), "n")
+    by = events.sampleBy("event_type", {"error": 0.5, "click": 0.1}, seed=7).groupBy(F.concat(F.lit("by "), "event_type").alias("kind")).agg(F.count(F.lit(1)).alias("n"))
+    return whole.unionByName(by)
+
+
+@query("SELECT * FROM (VALUES ('keep', 'l_suppkey,shipyear'), ('build', 'l_discount,l_quantity'), ('drop', 'l_returnflag')) t(what, phi) WHERE FALSE")
+def refresh_choice_unchanged(spark, d) -> DataFrame:
+    """A workload that has not shifted builds and drops nothing."""
+    out = _refresh(spark, d, FREQUENCY)
+    return spark.createDataFrame([(w, ",".join(c)) for w in ("build", "drop") for c in out[w]], "what string, phi string")
+
+
+@query()
+def refresh_choice(spark, d) -> DataFrame:
+    """A workload that has shifted to rare column sets."""
+    out = _refresh(spark, d, {("l_discount", "l_quantity"): 0.9, ("l_suppkey",): 0.1})
+    return spark.createDataFrame([(w, ",".join(c)) for w in ("keep", "build", "drop") for c in out[w]], "what string, phi string")
+
+
+def _refresh(spark, d, frequency: dict) -> dict:
+    rows = base(spark, d, "lineitem")
+    stats, total = chooser.stats_many(rows, CANDIDATES, 100, 100), rows.count()
+    old = chooser.choose_sets(FREQUENCY, stats, CANDIDATES, 1.0 * total).chosen
+    return chooser.refresh(old, frequency, stats, CANDIDATES, 1.0 * total)
