@@ -19,7 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -112,15 +112,17 @@ def _rows(lang: str, kind: str, keys: np.ndarray, n: np.ndarray) -> pa.RecordBat
     return pa.RecordBatch.from_arrays([pa.array([lang] * m, pa.string()), pa.array([kind] * m, pa.string()), pa.array(keys.astype(np.int64)), pa.array(n.astype(np.int64))], names=["lang", "kind", "key", "n"])
 
 
-def language_references(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", common_words: int = 64) -> DataFrame:
-    """(lang, kind, key, n): class shares, word totals and the most common words of each language, over all rows."""
+def language_references(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", common_share: float = 0.002) -> DataFrame:
+    """(lang, kind, key, n): class shares, word totals and the common words of each language, over all rows.
+
+    A word is common if it is at least ``common_share`` of its language's words; so there are at most 1 / common_share.
+    """
     langs = F.col(lang_col) if lang_col in docs.columns else F.lit(None).cast("string").alias(lang_col)
     counts = docs.select(text_col, langs).mapInArrow(_statistics(text_col, lang_col), "lang string, kind string, key long, n long")
     summed = counts.groupBy("lang", "kind", "key").agg(F.sum("n").alias("n"))
-    top, order = summed.where("kind = 'word'"), [F.desc("n"), F.col("key")]
-    for part in (["lang", F.pmod("key", F.lit(64))], ["lang"]):  # first in parts of a language, so that no task gets all of its words
-        top = top.withColumn("__place", F.row_number().over(Window.partitionBy(*part).orderBy(*order))).where(F.col("__place") <= common_words)
-    return summed.where("kind <> 'word'").unionByName(top.drop("__place"))
+    total = summed.where("kind = 'total'").select("lang", F.col("n").alias("__total"))
+    common = summed.where("kind = 'word'").join(F.broadcast(total), "lang").where(F.col("n") >= F.col("__total") * common_share)
+    return summed.where("kind <> 'word'").unionByName(common.drop("__total"))
 
 
 class References:
@@ -242,16 +244,16 @@ def _base(c: textscan.Chunk) -> list[np.ndarray]:
     return [np.diff(c.first), chars, symbols, lines, repeats]
 
 
-def judge_quality(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", references: DataFrame | None = None, common_words: int = 64, min_words: int = 20, min_reference_words: int = 2000, max_char_distance: float = 0.18, max_word_distance: float = 0.65, slack_words: float = 2.0) -> DataFrame:
+def judge_quality(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", references: DataFrame | None = None, common_share: float = 0.002, min_words: int = 20, min_reference_words: int = 2000, max_char_distance: float = 0.18, max_word_distance: float = 0.65, slack_words: float = 2.0) -> DataFrame:
     """Adds the base counts, both distances, base_failed and kept to every document.
 
     The references are the counts over all of ``docs`` unless given; what is collected and broadcast of them is at
-    most ``common_words`` words and 9 * 2001 shares for each language, whatever the number of documents.
+    most 1 / ``common_share`` words and 9 * 2001 shares for each language, whatever the number of documents.
     """
     from pyspark.sql.pandas.types import to_arrow_schema
 
     keep = [c for c in docs.columns if c not in ADDED]
-    found = language_references(docs, text_col=text_col, lang_col=lang_col, common_words=common_words) if references is None else references
+    found = language_references(docs, text_col=text_col, lang_col=lang_col, common_share=common_share) if references is None else references
     refs = docs.sparkSession.sparkContext.broadcast(References([tuple(r) for r in found.collect()], min_reference_words))
     kinds = [T.LongType()] * 5 + [T.DoubleType()] * 2 + [T.BooleanType()] * 2
     schema = T.StructType([*docs.select(*keep).schema.fields, *(T.StructField(n, t) for n, t in zip(ADDED, kinds, strict=True))])
