@@ -136,7 +136,7 @@ class _Join:
     def listed(self, sketches: DataFrame) -> DataFrame:
         """(v, id, n, members): each class under its rarest recurring values."""
         postings = sketches.select("id", "n", F.size("sketch").alias("kept"), F.explode("sketch").alias("v"))
-        lists = postings.groupBy("v").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+        lists = durable(postings.groupBy("v").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "lists")  # joins of stored tables are split at long lists
         place = F.row_number().over(Window.partitionBy("id").orderBy("members", "v"))
         recurring = F.count(F.lit(1)).over(Window.partitionBy("id"))
         ranked = postings.join(lists, "v").withColumn("__place", place).withColumn("__recurring", recurring)
@@ -157,7 +157,8 @@ class _Join:
     def remainder(self, listed: DataFrame, parts: DataFrame) -> DataFrame:
         """Pairs (a, b) of different components that a list holds and that sizes and unshared shingles allow."""
         known = listed.join(parts, "id", "left").withColumn("part", F.coalesce("component", "id"))
-        mixed = known.groupBy("v").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("v")
+        known = durable(known, "known")
+        mixed = durable(known.groupBy("v").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("v"), "mixed")
         known = known.join(mixed, "v")
         n, own = F.col("n"), F.col("own")
         least = F.ceil(n * self.percent / 100)
@@ -181,7 +182,7 @@ class _Join:
         own = durable(self.unshared(listed, sets), "unshared")
         listed = listed.join(own, "id").withColumn("own", F.when(F.col("members") >= self.long_list, F.col("own")).otherwise(0))
         listed = durable(listed, "listed")
-        heads = listed.groupBy("v").agg(F.min(F.struct((F.col("own") / F.col("n")).alias("share"), "id", "n", "own", "parity")).alias("head"))
+        heads = durable(listed.groupBy("v").agg(F.min(F.struct((F.col("own") / F.col("n")).alias("share"), "id", "n", "own", "parity")).alias("head")), "heads")
         stars = listed.join(heads, "v").where(F.col("id") != F.col("head.id")).where(self.near(*(F.col(c) for c in ("n", "head.n", "own", "head.own", "parity", "head.parity"))))
         links = self.verified(stars.select(F.col("head.id").alias("a"), F.col("id").alias("b")).distinct(), sketches, sets)
         parts = connected_components(links).select("id", "component")

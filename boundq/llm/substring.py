@@ -195,6 +195,7 @@ def repeated_words(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     open_windows = texts.join(mixed, "id").select("id", text_col, "listed").mapInArrow(_open_windows(window, phrase), f"w long, id {kind}")
     open_windows = durable(open_windows, "windows")
     shared = open_windows.groupBy("w").agg(F.min("id").alias("first"), F.max("id").alias("last")).where("first < last").select("w", "first")
+    shared = durable(shared, "shared")  # joins of stored tables are split where one window is in very many documents
     by_window = open_windows.join(shared, "w").where("id > first").groupBy("id").agg(F.collect_set("w").alias("windows"))
     repeated = spans.where("first < last").select("phrases", "spans", "first")
     by_span = met.join(repeated, ["phrases", "spans"]).where("id > first").groupBy("id").agg(F.collect_set("spans").alias("spans"))
