@@ -78,32 +78,33 @@ def closed_forms(sample: DataFrame, aggs: dict[str, tuple[str, Column]], cell: l
         if kind not in ("count", "sum", "avg", "var", "std"):
             raise ValueError(closed_form_applies(kind)[1] or kind)
     part = moments(sample, cell, strata, {f"__x_{name}": x for name, (_, x) in aggs.items()}, predicate)
-    up = F.col("__t") / F.col("__n")
-    sums = [F.struct(F.sum(up * F.col(f"__x_{a}.m")).alias("u0"), *[F.sum(up * F.col(f"__x_{a}.s{k}")).alias(f"u{k}") for k in (1, 2)]).alias(f"__u_{a}") for a in aggs]
-    totals = part.groupBy(*cell).agg(*sums)
-    joined = part.join(totals, cell) if cell else part.crossJoin(F.broadcast(totals))
     n, t = F.col("__n"), F.col("__t")
-    pieces = []
+    each = t * t * (1 - n / t) / (n * F.greatest(n - 1, F.lit(1.0)))
+    sums = []
+    for name in aggs:
+        power = [F.col(f"__x_{name}.{c}").cast("double") for c in ("m", "s1", "s2", "s3", "s4")]
+        scaled = [F.sum(t / n * power[k]).alias(f"u{k}") for k in range(3)]
+        inner = [F.sum(each * power[k]).alias(f"d{k}") for k in range(5)]
+        outer = [F.sum(each / n * power[i] * power[j]).alias(f"e{i}{j}") for i in range(3) for j in range(i, 3)]
+        sums.append(F.struct(*scaled, *inner, *outer, F.sum(F.col(f"__x_{name}.m")).alias("m")).alias(f"__u_{name}"))
+    cells, out = part.groupBy(*cell).agg(*sums), []
     for name, (kind, _) in aggs.items():
-        m, s1, s2, s3, s4 = (F.col(f"__x_{name}.{c}").cast("double") for c in ("m", "s1", "s2", "s3", "s4"))
-        u0, u1, u2 = (F.col(f"__u_{name}.{c}") for c in ("u0", "u1", "u2"))
-        mean = u1 / u0
-        var = u2 / u0 - mean * mean
-        if kind == "count":
-            z1, z2, est, scale = m, m, u0, F.lit(1.0)
-        elif kind == "sum":
-            z1, z2, est, scale = s1, s2, u1, F.lit(1.0)
-        elif kind == "avg":
-            z1, z2, est, scale = s1 - mean * m, s2 - 2 * mean * s1 + mean * mean * m, mean, u0
-        else:  # z = (x - mean)**2 - var
-            c = mean * mean - var
-            z1 = s2 - 2 * mean * s1 + c * m
-            z2 = s4 - 4 * mean * s3 + (4 * mean * mean + 2 * c) * s2 - 4 * mean * c * s1 + c * c * m
-            est, scale = (var, u0) if kind == "var" else (F.sqrt(var), u0 * 2 * F.sqrt(var))
-        spread = F.greatest((z2 - z1 * z1 / n) / F.greatest(n - 1, F.lit(1.0)), F.lit(0.0))
-        pieces.append(F.struct(F.lit(name).alias("name"), est.alias("est"), scale.alias("scale"), (t * t * (1 - n / t) * spread / n).alias("piece"), m.cast("long").alias("m")))
-    rows = joined.select(*cell, F.inline(F.array(*pieces)))
-    return rows.groupBy(*cell, "name").agg(F.max("est").alias("est"), (z_of(alpha) * F.sqrt(F.sum("piece")) / F.max("scale")).alias("half"), F.sum("m").alias("m"))
+        g = lambda c, name=name: F.col(f"__u_{name}.{c}")
+        mean = g("u1") / g("u0")
+        var = g("u2") / g("u0") - mean * mean
+        # the linearised value of a row is a polynomial a + b x + c x**2
+        one, none = F.lit(1.0), F.lit(0.0)
+        (a, b, c), est, scale = {
+            "count": ((one, none, none), g("u0"), one),
+            "sum": ((none, one, none), g("u1"), one),
+            "avg": ((-mean, one, none), mean, g("u0")),
+            "var": ((mean * mean - var, -2 * mean, one), var, g("u0")),
+            "std": ((mean * mean - var, -2 * mean, one), F.sqrt(var), g("u0") * 2 * F.sqrt(var)),
+        }[kind]
+        squares = a * a * g("d0") + 2 * a * b * g("d1") + (b * b + 2 * a * c) * g("d2") + 2 * b * c * g("d3") + c * c * g("d4")
+        means = a * a * g("e00") + b * b * g("e11") + c * c * g("e22") + 2 * (a * b * g("e01") + a * c * g("e02") + b * c * g("e12"))
+        out.append(F.struct(F.lit(name).alias("name"), est.alias("est"), (z_of(alpha) * F.sqrt(F.greatest(squares - means, none)) / scale).alias("half"), g("m").alias("m")))
+    return cells.select(*cell, F.inline(F.array(*out))).where("m > 0")
 
 
 def closed_form(sample: DataFrame, kind: str, cell: list[str], strata: list[str], x: Column, predicate: Column | None = None, alpha: float = 0.95) -> DataFrame:

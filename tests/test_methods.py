@@ -237,3 +237,12 @@ def test_global_rank_is_one_sequence(spark):
     rows = strata.uniform_sample(table(spark, DATA, "events"), row_id("events"), rows=10_000)
     ranks = [r[0] for r in rows.select("__rank").collect()]
     assert sorted(ranks) == list(range(1, 10_001))
+
+
+def test_several_aggregates_share_one_scan(spark):
+    catalog = Catalog(spark)
+    found = catalog.add_stratified(DATA, "events", ["event_type", "user_id"], 5)
+    q = Query("events").where("value > 3", "value").group_by("event_type").agg(*[Agg(k, "value", k) for k in ("count", "sum", "avg", "var", "std")])
+    plan = Engine(catalog, DATA).answer(q, found)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("FileScan") == 1
+    assert "Join" not in plan
