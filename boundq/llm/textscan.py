@@ -7,6 +7,7 @@ of whole documents of about ``CHUNK`` bytes, so that memory is bounded by the lo
 
 from __future__ import annotations
 
+import ctypes
 import hashlib
 from collections.abc import Iterator
 
@@ -14,7 +15,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-CHUNK = 1 << 20
+CHUNK = 1 << 19
 #: Words longer than this (bytes) are hashed one by one.
 LONG_WORD = 128
 
@@ -38,6 +39,19 @@ WORDS[128:] = True
 _MASKS = np.array([(1 << (8 * k)) - 1 for k in range(8)] + [(1 << 64) - 1], dtype=np.uint64)
 
 
+try:
+    _trim = ctypes.CDLL(None).malloc_trim
+except (OSError, AttributeError):  # not the GNU library
+    _trim = None
+
+
+def give_back() -> None:
+    """Returns freed memory to the system: a worker lives on between tasks, beside an executor that needs the room."""
+    pa.default_memory_pool().release_unused()
+    if _trim:
+        _trim(0)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A bijective scramble of 64-bit values."""
     x = (x ^ (x >> _U(30))) * _K1
@@ -160,6 +174,7 @@ def chunks(texts: pa.Array, lower: bool, limit: int = CHUNK) -> Iterator[Chunk]:
         hi = min(n, max(hi, lo + 1))
         yield Chunk(data, offs, lo, hi, lower)
         lo = hi
+    give_back()
 
 
 def strings(batch: pa.RecordBatch, name: str) -> pa.Array:
