@@ -173,8 +173,10 @@ def _contexts(model):
                 folded = fold(text)
                 places = {at for at, _, _ in lexicon.matches(automaton, folded)}
                 counts[0 if label else 1].update({p for at in places for p in phrases_at(folded, at)})
-        names = list(counts[1])  # a phrase of toxic documents alone is no exception
-        yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), *(pa.array([c[n] for n in names], pa.int64()) for c in counts)], names=["phrase", "toxic", "other"])
+        names = list(set(counts[0]) | set(counts[1]))  # other tasks may hold a phrase in documents of the other kind
+        for i in range(0, len(names), 50_000):
+            part = names[i : i + 50_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part, pa.string()), *(pa.array([c[n] for n in part], pa.int64()) for c in counts)], names=["phrase", "toxic", "other"])
 
     return run
 

@@ -184,6 +184,17 @@ def test_toxicity_learns_and_generalises(spark):
     assert 0 <= got[1000]["score"] == got[1001]["score"] < 0.3
 
 
+def test_toxicity_learns_the_same_from_any_partitions(spark):
+    rows = [(f"river stone {'captain blorg' if i % 3 else 'blorg window'} letter w{i}", True) for i in range(60)]
+    rows += [(f"garden captain blorg market w{i}", False) for i in range(4)] + [(f"old harbour blorg pier w{i}", False) for i in range(4)]
+    rows += [(f"signal method winter w{i}", False) for i in range(300)]
+    learnt = [toxicity.learn(spark.createDataFrame(spark.sparkContext.parallelize(rows, n), "text string, toxic boolean")) for n in (1, 7, 64)]
+    assert learnt[0].weights
+    assert "captain blorg" not in learnt[2].exceptions
+    assert "harbour biorg" in learnt[0].exceptions or "harbour blorg" in learnt[0].exceptions
+    assert learnt[0] == learnt[1] == learnt[2]
+
+
 def test_toxicity_without_labels(spark, docs):
     none = spark.createDataFrame([], "doc_id long, toxic int")
     lexicon = toxicity.learn(toxicity.labelled_rows(docs, none, id_col="doc_id", text_col="text", label_col="toxic", max_labelled=10))
