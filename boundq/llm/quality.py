@@ -5,8 +5,10 @@ Two histograms describe a text: its characters by class, and its words over the
 language's documents (junk among them hardly moves it), and the word counts over all of them; a language with fewer
 than ``min_reference_words`` words, or no language at all, uses what all languages give together. The verdict is
 the Jensen-Shannon distance (square root of the divergence, base 2) of each histogram against a limit; texts with
-fewer than ``min_words`` words are too short for it and pass on the base rules alone. Short texts scatter more, so
-both limits are widened by ``slack_words`` divided by the number of words.
+fewer than ``min_words`` words are too short for it and pass on the base rules alone. The limit of the words is the
+median of the language's own distances plus ``word_deviations`` times their median deviation from it, over all
+documents with ``min_words`` words. Short texts scatter more, so the limits are widened by ``slack_words`` and
+``word_slack_words`` divided by the number of words.
 
 Words counted as common have at most eight bytes, so that they are exact 64-bit keys. Nulls and empty texts have
 no words and fail the base rule. Rows stay as they are, repeated rows included; columns of the input that clash
@@ -168,41 +170,92 @@ def js_distance(p: np.ndarray, q: np.ndarray) -> np.ndarray:
     return np.sqrt(np.clip((kl(p) + kl(np.broadcast_to(q, p.shape))) / 2, 0, 1))
 
 
+def _distances(c: textscan.Chunk, langs: list, known: References, classes: bool) -> tuple[np.ndarray, ...]:
+    """Number of words, name of the reference ("" for that of all languages) and both distances of each document."""
+    per_doc = _class_counts(c, c.data) if classes else None
+    c.data = textscan.LOWER[c.data]
+    c.words(textscan.WORDS)
+    at, keys = _short_words(c)
+    doc, n_words = c.doc_of_word(), np.diff(c.first)
+    char_d, word_d = np.zeros(c.n), np.zeros(c.n)
+    names = np.array([x if (x := langs[c.lo + d]) in known.langs else "" for d in range(c.n)], object)
+    for name in set(names):
+        ref_class, ref_keys, ref_words = known.langs.get(name, known.every)
+        mine = np.flatnonzero((names == name) & (n_words > 0))
+        if not len(mine):
+            continue
+        k = len(ref_keys)
+        counts = np.zeros((c.n, k + 1))
+        if k:
+            place = np.minimum(np.searchsorted(ref_keys, keys), k - 1)
+            hit = ref_keys[place] == keys
+            counts[:, :k] = np.bincount(doc[at[hit]] * k + place[hit], minlength=c.n * k).reshape(c.n, k)
+        counts[:, k] = n_words - counts.sum(axis=1)
+        if classes:
+            char_d[mine] = js_distance(per_doc[mine] / np.maximum(per_doc[mine].sum(axis=1, keepdims=True), 1), ref_class)
+        word_d[mine] = js_distance(counts[mine] / n_words[mine, None], ref_words)
+    return n_words, names, char_d, word_d
+
+
+def _langs(batch: pa.RecordBatch, lang_col: str) -> list:
+    return textscan.strings(batch, lang_col).to_pylist() if lang_col in batch.schema.names else [None] * batch.num_rows
+
+
+def _spread(refs, text_col: str, lang_col: str, min_words: int):
+    """Per task: for each reference how many documents have a word distance, in steps."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        steps: dict[str, np.ndarray] = {}
+        for batch in batches:
+            langs = _langs(batch, lang_col)
+            for c in textscan.chunks(textscan.strings(batch, text_col), lower=False):
+                n_words, names, _, word_d = _distances(c, langs, refs.value, False)
+                for name in set(names):
+                    some = word_d[(names == name) & (n_words >= max(min_words, 1))]
+                    steps[name] = steps.get(name, 0) + np.bincount((some * BINS).astype(np.int64), minlength=BINS + 1)
+        for name, counts in steps.items():
+            at = np.flatnonzero(counts)
+            yield _rows(name, "distance", at, counts[at])
+
+    return run
+
+
+def word_limits(rows: list, deviations: float) -> dict[str, float]:
+    """By reference: median of the word distances plus so many median deviations, from (name, step, n)."""
+    by: dict[str, dict[int, int]] = {}
+    for name, step, n in rows:
+        by.setdefault(name, {})[step] = n
+
+    def middle(table: dict[int, int]) -> int:
+        keys = sorted(table)
+        seen = np.cumsum([table[k] for k in keys])
+        return keys[int(np.searchsorted(seen, seen[-1] / 2))]
+
+    out = {}
+    for name, table in by.items():
+        centre, off = middle(table), {}
+        for step, n in table.items():
+            off[abs(step - centre)] = off.get(abs(step - centre), 0) + n
+        out[name] = (centre + 0.5 + deviations * max(middle(off), 1)) / BINS
+    return out
+
+
 def _judge(refs, text_col: str, lang_col: str, keep: list[str], schema: pa.Schema, rule: dict):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: References = refs.value
         for batch in batches:
-            langs = textscan.strings(batch, lang_col).to_pylist() if lang_col in batch.schema.names else [None] * batch.num_rows
+            langs = _langs(batch, lang_col)
             texts = textscan.strings(batch, text_col)
             parts = []
             for c in textscan.chunks(texts, lower=False):
                 parts.append(_base(c))
-                per_doc = _class_counts(c, c.data)
-                c.data = textscan.LOWER[c.data]
-                c.words(textscan.WORDS)
-                at, keys = _short_words(c)
-                doc, n_words = c.doc_of_word(), np.diff(c.first)
-                char_d, word_d = np.zeros(c.n), np.zeros(c.n)
-                names = np.array([x if (x := langs[c.lo + d]) in known.langs else "" for d in range(c.n)], object)
-                for name in set(names):
-                    ref_class, ref_keys, ref_words = known.langs.get(name, known.every)
-                    mine = np.flatnonzero((names == name) & (n_words > 0))
-                    if not len(mine):
-                        continue
-                    k = len(ref_keys)
-                    counts = np.zeros((c.n, k + 1))
-                    if k:
-                        place = np.minimum(np.searchsorted(ref_keys, keys), k - 1)
-                        hit = ref_keys[place] == keys
-                        counts[:, :k] = np.bincount(doc[at[hit]] * k + place[hit], minlength=c.n * k).reshape(c.n, k)
-                    counts[:, k] = n_words - counts.sum(axis=1)
-                    char_d[mine] = js_distance(per_doc[mine] / np.maximum(per_doc[mine].sum(axis=1, keepdims=True), 1), ref_class)
-                    word_d[mine] = js_distance(counts[mine] / n_words[mine, None], ref_words)
-                parts[-1] += [char_d, word_d]
-            n_words, chars, symbols, lines, repeats, char_d, word_d = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else [np.zeros(0)] * 7
+                _, names, char_d, word_d = _distances(c, langs, known, True)
+                limit = np.array([rule["word_limits"].get(x, 1.0) for x in names])
+                parts[-1] += [char_d, word_d, limit]
+            n_words, chars, symbols, lines, repeats, char_d, word_d, limit = (np.concatenate(x) for x in zip(*parts, strict=True)) if parts else [np.zeros(0)] * 8
             failed = (n_words < 20) | (100 * repeats > 30 * n_words)
-            slack = rule["slack_words"] / np.maximum(n_words, 1)
-            far = (n_words >= rule["min_words"]) & ((char_d > rule["max_char_distance"] + slack) | (word_d > rule["max_word_distance"] + slack))
+            some = np.maximum(n_words, 1)
+            far = (n_words >= rule["min_words"]) & ((char_d > rule["max_char_distance"] + rule["slack_words"] / some) | (word_d > limit + rule["word_slack_words"] / some))
             added = [n_words, chars, symbols, lines, repeats, char_d, word_d, failed, ~(failed | far)]
             cols = [batch.column(batch.schema.get_field_index(n)) for n in keep] + [pa.array(x) for x in added]
             yield pa.RecordBatch.from_arrays([x.cast(f.type) for x, f in zip(cols, schema, strict=True)], schema=schema)
@@ -244,20 +297,23 @@ def _base(c: textscan.Chunk) -> list[np.ndarray]:
     return [np.diff(c.first), chars, symbols, lines, repeats]
 
 
-def judge_quality(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", references: DataFrame | None = None, common_share: float = 0.002, min_words: int = 20, min_reference_words: int = 2000, max_char_distance: float = 0.18, max_word_distance: float = 0.65, slack_words: float = 2.0) -> DataFrame:
+def judge_quality(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", references: DataFrame | None = None, common_share: float = 0.002, min_words: int = 20, min_reference_words: int = 2000, max_char_distance: float = 0.18, word_deviations: float = 2.5, slack_words: float = 2.0, word_slack_words: float = 4.0) -> DataFrame:
     """Adds the base counts, both distances, base_failed and kept to every document.
 
     The references are the counts over all of ``docs`` unless given; what is collected and broadcast of them is at
-    most 1 / ``common_share`` words and 9 * 2001 shares for each language, whatever the number of documents.
+    most 1 / ``common_share`` words, 9 * 2001 shares and 2001 distances for each language, whatever the number of documents.
     """
     from pyspark.sql.pandas.types import to_arrow_schema
 
     keep = [c for c in docs.columns if c not in ADDED]
     found = language_references(docs, text_col=text_col, lang_col=lang_col, common_share=common_share) if references is None else references
     refs = docs.sparkSession.sparkContext.broadcast(References([tuple(r) for r in found.collect()], min_reference_words))
+    langs = [lang_col] if lang_col in docs.columns else []
+    steps = docs.select(text_col, *langs).mapInArrow(_spread(refs, text_col, lang_col, min_words), "lang string, kind string, key long, n long")
+    limits = word_limits([tuple(r) for r in steps.groupBy("lang", "key").agg(F.sum("n")).collect()], word_deviations)
     kinds = [T.LongType()] * 5 + [T.DoubleType()] * 2 + [T.BooleanType()] * 2
     schema = T.StructType([*docs.select(*keep).schema.fields, *(T.StructField(n, t) for n, t in zip(ADDED, kinds, strict=True))])
-    rule = {"min_words": min_words, "max_char_distance": max_char_distance, "max_word_distance": max_word_distance, "slack_words": slack_words}
+    rule = {"min_words": min_words, "max_char_distance": max_char_distance, "word_limits": limits, "slack_words": slack_words, "word_slack_words": word_slack_words}
     return docs.select(*keep).mapInArrow(_judge(refs, text_col, lang_col, keep, to_arrow_schema(schema), rule), schema)
 
 

@@ -315,6 +315,20 @@ def test_quality_keeps_clean_documents_and_rejects_junk(spark):
     assert share[0] < 0.1
 
 
+def test_quality_word_limit_decides_cases(spark):
+    data = "/root/testdata/sf0.1"
+    got = quality.op6_quality_rules(spark, data).where("not base_failed").join(spark.read.parquet(f"{data}/labels.parquet"), "doc_id")
+    assert got.where("quality = 0").count() > 250
+    assert got.where("quality = 0 and kept").count() <= 5
+    assert got.where("quality = 1").agg(F.avg(F.col("kept").cast("double"))).first()[0] > 0.995
+
+
+def test_word_limits():
+    got = quality.word_limits([("a", 100, 4), ("a", 110, 3), ("a", 90, 3), ("b", 7, 1)], 3.0)
+    assert got["a"] == pytest.approx((100.5 + 3 * 10) / quality.BINS)
+    assert got["b"] == pytest.approx((7.5 + 3) / quality.BINS)
+
+
 def test_distance():
     import numpy as np
 
