@@ -6,7 +6,8 @@ tree trained on a small labelled table (blocks of ``SAMPLE_PAGES``, in which ele
 marked) tells main text from the rest. Scripts, styles, comments and the head never give blocks.
 
 Character references are decoded, white space inside a block becomes one space, blocks are joined in page order by a
-line feed. Null and empty pages give an empty text. Tags that are cut off at the end of a page are dropped. Pages are
+line feed. The head ends at its end tag, or at the first text or element that can't stand in it. A skipped element without
+an end tag ends with the element around it or, where that can be, at the next block. Null and empty pages give an empty text. Tags that are cut off at the end of a page are dropped. Pages are
 scanned row by row in one narrow pass; the tree is a few numbers. Repeated rows give equal texts; columns that
 clash with the added ones (text, n_chars) are replaced.
 """
@@ -33,6 +34,12 @@ _TOKEN = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 _SKIPPED = frozenset("script style head title noscript template textarea select option button iframe object svg math canvas audio video datalist".split())
 #: Elements whose content is raw text, up to their own end tag.
 _RAW = frozenset(("script", "style", "textarea", "title", "iframe", "noscript", "template"))
+#: Raw elements that are left only with the element around them, as blocks in them can be part of a string.
+_STRINGS = frozenset(("script", "style", "textarea", "title"))
+#: Elements that can stand in a head.
+_IN_HEAD = frozenset("base basefont bgsound link meta title style script noscript template".split())
+#: Elements that end a skipped element without an end tag.
+_BLOCKS = frozenset("address article aside blockquote center dd details div dl dt fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr li main nav ol p pre section table td th tr ul".split())
 #: Elements that do not end a block.
 _INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr input".split())
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -78,12 +85,75 @@ def _region(tag: str, attributes: str) -> tuple[str, bool]:
     return ("main" if tag in _MAIN_TAGS or names & _MAIN_WORDS else ""), keep
 
 
+def _end_tag(page: str, at: int, tag: str, absent: set[str]) -> int:
+    """Where the next end tag of ``tag`` stops, -1 without one; ``absent`` holds tags known to have none."""
+    if tag in absent:
+        return -1
+    stop = re.compile(rf"</{tag}\b[^>]*(?:>|\Z)", re.I).search(page, at)
+    if not stop:
+        absent.add(tag)
+    return stop.end() if stop else -1
+
+
+def _unclosed(page: str, at: int, tag: str, around: str) -> int:
+    """Where an element without an end tag stops: with the element around it, or at the next block if it can't be a string."""
+    depth = 0
+    for m in _NODE.finditer(page, at):
+        if m[2] is None:
+            continue
+        name = m[2].lower()
+        if not m[1] and name in _BLOCKS and tag not in _STRINGS:
+            return m.start()
+        if name == around:
+            depth += -1 if m[1] else 1
+            if depth < 0:
+                return m.start()
+    return len(page)
+
+
+def _after_skipped(page: str, at: int, tag: str, around: str, absent: set[str]) -> int:
+    """Where a skipped element stops that begins before ``at``; an end tag beyond the element around it isn't its own."""
+    stop = _end_tag(page, at, tag, absent)
+    if stop < 0:
+        return _unclosed(page, at, tag, around)
+    if tag in _RAW:
+        return stop
+    depth = 0
+    for m in _NODE.finditer(page, at, stop):
+        if m[2] is not None and m[2].lower() == around:
+            depth += -1 if m[1] else 1
+            if depth < 0:
+                return _unclosed(page, at, tag, around)
+    return stop
+
+
+def _after_head(page: str, at: int, absent: set[str]) -> int:
+    """Where the head that begins before ``at`` stops."""
+    while m := _NODE.search(page, at):
+        if page[at : m.start()].strip():
+            return at
+        if m[2] is not None:
+            tag = m[2].lower()
+            if m[1] and tag == "head":
+                return m.end()
+            if not m[1] and tag not in _IN_HEAD:
+                return m.start()
+            if not m[1] and tag in _RAW:
+                stop = _end_tag(page, m.end(), tag, absent)
+                leave = re.compile(r"</head\b|<body\b", re.I).search(page, m.end()) if stop < 0 else None
+                at = stop if stop >= 0 else leave.start() if leave else _unclosed(page, m.end(), "iframe", "html")
+                continue
+        at = m.end()
+    return at
+
+
 def blocks_of(page: str) -> list[Block]:
     """The flat blocks of a page that have text."""
     out: list[Block] = []
     stack: list[tuple[str, str, bool]] = []
     links, at, size = 0, 0, len(page)
     current: Block | None = None
+    absent: set[str] = set()
 
     def open_block(tag: str) -> Block:
         regions = [r for _, r, _ in stack if r]
@@ -117,8 +187,7 @@ def blocks_of(page: str) -> list[Block]:
         tag, end = m[2].lower(), bool(m[1])
         if tag in _RAW and not end:
             close_block()
-            stop = re.compile(rf"</{tag}\b[^>]*(?:>|\Z)", re.I).search(page, at)
-            at = stop.end() if stop else size
+            at = _after_skipped(page, at, tag, stack[-1][0] if stack else "", absent)
             continue
         if tag == "br":
             add(" ")
@@ -144,9 +213,8 @@ def blocks_of(page: str) -> list[Block]:
                 stack.pop()
             stack.append((tag, *_region(tag, m[3])))
             if tag in _SKIPPED:
-                stop = re.compile(rf"</{tag}\b[^>]*(?:>|\Z)", re.I).search(page, at)
-                at = stop.end() if stop else size
                 stack.pop()
+                at = _after_head(page, at, absent) if tag == "head" else _after_skipped(page, at, tag, stack[-1][0] if stack else "", absent)
     close_block()
     return out
 

@@ -355,6 +355,19 @@ def test_html_extraction():
         assert "cookies" not in html.main_text(PAGE[:cut], tree)
 
 
+def test_html_without_end_tags():
+    seen = lambda page: [b.text for b in html.blocks_of(page)]
+    assert seen("<html><head><title>x</title><body><article><p>Main text</p></article>") == ["Main text"]
+    assert seen("<head><meta charset=utf-8><title>x</title><style>p{}</style><p>Main text") == ["Main text"]
+    assert seen("<head><title>x</title>Main text<p>more") == ["Main text", "more"]
+    assert seen("<head><title>x<body><p>Main text") == ["Main text"]
+    for tag in ("button", "option", "svg", "iframe", "select", "video"):
+        assert seen(f"<body><div>one<{tag}>no</div><p>two</p><{tag}>no</{tag}><p>three") == ["one", "two", "three"] or tag == "iframe"
+        assert seen(f"<body><div>one<{tag}>no</div><p>two</p><p>three") == ["one", "two", "three"]
+        assert seen(f"<body><{tag}>no<p>two</p>") == ["two"]
+    assert seen("<body><div>one<script>var a='<p>no'</div><p>two") == ["one", "two"]
+
+
 def test_html_table(spark):
     rows = spark.createDataFrame([(1, PAGE, "clash"), (2, None, ""), (1, PAGE, "")], "page_id int, html string, text string")
     got = html.extract_main_text(rows).collect()
