@@ -1,4 +1,4 @@
-"""Substring dedup (operator 9): repeated-phrase automata.
+"""Substring dedup (operator 9): repeated phrases, joined by hashes.
 
 A passage of ``window`` words that also starts in a document with a smaller id is removed, word for word.
 
@@ -9,9 +9,9 @@ A passage of ``window`` words that also starts in a document with a smaller id i
    others, a span that occurs in two documents is confirmed as repeated. Where a repeated phrase stands in
    different spans (passages that begin or end there, near-copies), the windows of one document for each such span
    are compared with each other one by one.
-3. Locating. Texts with confirmed passages are scanned once more: for each shard (a chunk of documents) the
-   repeated phrases are compiled into an Aho-Corasick automaton, which finds their occurrences in the shard's
-   texts; windows around an occurrence that were confirmed are removed.
+3. Removing. Texts with such passages are scanned once more, and windows whose span or own hash was found by the
+   hash joins are removed. The Aho-Corasick automaton of each chunk holds phrases of the chunk's own texts and so
+   only leads to them; it confirms nothing across documents and can't change the result.
 
 All steps combine before they shuffle, and no group of documents that share a passage comes together in one task.
 
