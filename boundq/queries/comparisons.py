@@ -488,7 +488,7 @@ def w23_single_column_storage(spark, d) -> DataFrame:
 
 @query()
 def w24_intro_query(spark, d) -> DataFrame:
-    """COUNT of errors by user, within 50 % and then within a time."""
+    """COUNT of all errors (not by user), within 10 % and then within a time."""
     engine = errors._engine(spark, d)
     q = Query("events").where("event_type = 'error'", "event_type").agg(Agg("count", "value", "n"))
     by_error = engine.run_bounded(q.within_error(0.1))[0].select("name", "est", "half", F.lit("error").alias("bound"))
