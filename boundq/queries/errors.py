@@ -459,7 +459,7 @@ def diagnose_bootstrap(spark, d) -> DataFrame:
     """AVG and VARIANCE are accepted, MIN and MAX are not."""
     n = table(spark, d, "lineitem").count()
     rows = sample(spark, d, 2 * n // 3, "lineitem")
-    sizes = part_sizes(min(2 * n // 3, 40_000), 100)
+    sizes = part_sizes(2 * n // 3, 100)
     out = [diagnostic.diagnose(rows, [], kind, F.col("l_extendedprice"), n, sizes, 100, xi="bootstrap", b=40, mode="xxhash64").select(F.lit(kind).alias("kind"), "ok", "reason") for kind in ("avg", "var", "min", "max")]
     return reduce(DataFrame.unionByName, out)
 
