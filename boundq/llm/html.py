@@ -1,23 +1,32 @@
 """HTML extraction (operator 7): flat text blocks and a decision tree.
 
-A page is cut at block-level tags into flat blocks of text. Each block has its word count and link density, those of
-its neighbours, and what kind of region it stands in (by tag names and by words in class, id and role). A decision
-tree trained on a small labelled table (blocks of ``SAMPLE_PAGES``, in which elements that belong to the main text are
-marked) tells main text from the rest. Scripts, styles, comments and the head never give blocks.
+A page is cut at block-level tags into flat blocks of text. A decision tree tells main text from the rest by each block's
+word count and link density, those of its neighbours (the next block on either side, and the two on either side
+together), what kind of element it is, if it consists of words of notices, and one hint from the
+nearest region around it (+1 main, -1 side, 0 none). The tree is trained on the labelled blocks of
+``labelled_pages`` (module htmltable). Scripts, styles, comments and the head never give blocks.
+
+A region's hint comes from its tag and from words in its class, id and role. It holds for the blocks below it up to the
+next region, so nothing outside an article reaches into it. Elements that wrap a page's main part (one with a main
+element or a first-level heading in it, or most of the page's words) are no side regions, whatever their names say, and
+neither are names that say what a page has (``with-sidebar``), the body, or a header inside an article.
 
 Character references are decoded, white space inside a block becomes one space, blocks are joined in page order by a
-line feed. The head ends at its end tag, or at the first text or element that can't stand in it. A skipped element without
-an end tag ends with the element around it or, where that can be, at the next block. Null and empty pages give an empty text. Tags that are cut off at the end of a page are dropped. Pages are
-scanned row by row in one narrow pass; the tree is a few numbers. Repeated rows give equal texts; columns that
-clash with the added ones (text, n_chars) are replaced.
+line feed. A link counts for all blocks inside it, and ends at the latest with the element that it stands in. The head
+ends at its end tag, or at the first text or element that can't stand in it. A skipped element without an end tag ends
+with the element around it or, where that can be, at the next block. Null and empty pages give an empty text. Tags
+that are cut off at the end of a page are dropped. Pages are scanned row by row in one narrow pass; the tree is a few
+numbers. Repeated rows give equal texts; columns that clash with the added ones (text, n_chars) are replaced.
 """
 
 from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -45,22 +54,70 @@ _INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em f
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 #: Elements and name parts of regions that are not main text.
 _SIDE_TAGS = frozenset("nav footer aside form menu dialog fieldset".split())
-_SIDE_WORDS = frozenset("ad ads advert adverts advertisement advertising banner sponsor sponsored promo promoted promotion sidebar side menu nav navbar navigation breadcrumb breadcrumbs footer foot header masthead topbar cookie cookies consent gdpr notice notices alert popup modal overlay subscribe subscription newsletter signup login signin register comment comments commentlist disqus reply replies respond discussion related recommended recommendations trending share sharing social widget pager pagination toolbar search form copyright legal disclaimer skip hidden complementary contentinfo outbrain taboola reactions".split())
+_SIDE_WORDS = frozenset("ad ads advert adverts advertisement advertising banner sponsor sponsored promo promoted promotion sidebar side menu nav navbar navigation breadcrumb breadcrumbs footer foot cookie cookies consent gdpr notice notices alert popup modal overlay subscribe subscription newsletter signup login signin register related recommended recommendations trending share sharing social widget pager pagination toolbar search form copyright legal disclaimer skip hidden complementary contentinfo outbrain taboola".split())
+_TALK_WORDS = frozenset("comment comments commentlist disqus reply replies respond discussion reactions".split())
+_HEADER_WORDS = frozenset("header masthead topbar".split())
+#: Words of names that describe the page around a region.
+_ABOUT_WORDS = frozenset("with has no without layout page template theme enabled".split())
 _MAIN_TAGS = frozenset(("article", "main"))
 _MAIN_WORDS = frozenset("article content main post entry story body text".split())
 _HEADINGS = frozenset(("h1", "h2", "h3", "h4", "h5", "h6"))
-FEATURES = ["words", "link_density", "words_before", "links_before", "words_after", "links_after", "in_side", "nearest_side", "in_main", "nearest_main", "heading", "list_item", "place"]
+_PROSE_TAGS = frozenset(("p", "blockquote", "pre", "dd", "figcaption"))
+_CELL_TAGS = frozenset(("li", "td", "th", "dt", "dd"))
+#: Words that notices, forms and other boilerplate are made of.
+_NOTICE_WORDS = frozenset("copyright rights reserved privacy policy terms cookies cookie accept subscribe newsletter sign login share tweet follow advertisement sponsored comments reply close menu skip".split())
+FEATURES = ["words", "link_density", "words_before", "links_before", "words_after", "links_after", "words_near", "links_near", "hint", "prose", "heading", "cell", "notice"]
+#: Which features belong together.
+GROUPS = {"words": ["words", "words_before", "words_after", "words_near"], "links": ["link_density", "links_before", "links_after", "links_near"], "neighbours": ["words_before", "links_before", "words_after", "links_after", "words_near", "links_near"], "hint": ["hint"], "shape": ["prose", "heading", "cell", "notice"]}
+#: A region with this share of a page's words is no side region.
+MOST_WORDS = 0.6
+
+
+@dataclass
+class Element:
+    """An open element: what its tag and names say, and what it turns out to hold."""
+
+    tag: str
+    above: Element | None
+    names: frozenset[str] = frozenset()
+    keep: bool = False
+    heading: bool = False
+    main: bool = False
+    article: bool = False
+    words: int = 0
+    hint: int = 0
+
+    def hold(self, what: str) -> None:
+        at: Element | None = self
+        while at is not None and not getattr(at, what):
+            setattr(at, what, True)
+            at = at.above
+
+    def own(self, total: int) -> int:
+        """+1 main, -1 side, 0 neither, by itself."""
+        if self.tag in ("html", "body"):
+            return 0
+        about = bool(self.names & _ABOUT_WORDS)
+        main = bool(self.names & _MAIN_WORDS) or self.tag in _MAIN_TAGS
+        wraps = self.main or self.heading
+        if self.names & _TALK_WORDS and not about and not wraps:
+            return -1
+        most = self.words >= MOST_WORDS * total
+        if (self.tag in _SIDE_TAGS or self.names & _SIDE_WORDS and not about) and not (wraps or self.article or most and self.tag not in ("nav", "footer", "aside")):
+            return -1
+        if (self.tag == "header" or self.names & _HEADER_WORDS and not about) and not (self.main or self.article or main or self.above is not None and self.above.hint == 1):
+            return -1
+        return int(main)
 
 
 @dataclass
 class Block:
     tag: str
+    inside: Element | None = None
     parts: list[str] = field(default_factory=list)
     linked: int = 0
-    side: bool = False
-    nearest: str = ""
-    main: bool = False
     label: bool = False
+    hint: int = 0
     text: str = ""
     words: int = 0
 
@@ -71,8 +128,8 @@ class Block:
         return self
 
 
-def _region(tag: str, attributes: str) -> tuple[str, bool]:
-    """'side', 'main' or '' by tag and names, and the training mark."""
+def _names(attributes: str) -> tuple[frozenset[str], bool]:
+    """Lower-case words of class, id, role and label, and the training mark."""
     keep, names = False, set()
     if "=" in attributes:
         for m in _ATTRIBUTE.finditer(attributes):
@@ -80,9 +137,7 @@ def _region(tag: str, attributes: str) -> tuple[str, bool]:
                 keep = True
             else:
                 names.update(x.lower() for x in _TOKEN.findall(m[2] or m[3] or m[4] or ""))
-    if tag in _SIDE_TAGS or tag == "header" or names & _SIDE_WORDS:
-        return "side", keep
-    return ("main" if tag in _MAIN_TAGS or names & _MAIN_WORDS else ""), keep
+    return frozenset(names), keep
 
 
 def _end_tag(page: str, at: int, tag: str, absent: set[str]) -> int:
@@ -150,19 +205,20 @@ def _after_head(page: str, at: int, absent: set[str]) -> int:
 def blocks_of(page: str) -> list[Block]:
     """The flat blocks of a page that have text."""
     out: list[Block] = []
-    stack: list[tuple[str, str, bool]] = []
-    links, at, size = 0, 0, len(page)
+    stack: list[Element] = []
+    every: list[Element] = []  # those around come first
+    opened: Counter[str] = Counter()
+    links: list[int] = []  # open links, each with the number of elements around it
+    at, size = 0, len(page)
     current: Block | None = None
     absent: set[str] = set()
 
-    def open_block(tag: str) -> Block:
-        regions = [r for _, r, _ in stack if r]
-        return Block(tag, side="side" in regions, main="main" in regions, nearest=regions[-1] if regions else "", label=any(k for _, _, k in stack))
-
     def close_block() -> None:
         nonlocal current
         if current is not None and current.close().words:
             out.append(current)
+            if current.inside is not None:
+                current.inside.words += current.words
         current = None
 
     def add(text: str) -> None:
@@ -170,11 +226,17 @@ def blocks_of(page: str) -> list[Block]:
         if not text:
             return
         if current is None:
-            current = open_block(stack[-1][0] if stack else "")
+            current = Block(stack[-1].tag if stack else "", stack[-1] if stack else None, label=bool(stack) and stack[-1].keep)
         current.parts.append(text)
         if links:
             current.linked += len(text.split())
 
+    def leave(depth: int) -> None:
+        opened.subtract(e.tag for e in stack[depth:])
+        del stack[depth:]
+        while links and links[-1] > depth:
+            links.pop()
+
     while at < size:
         m = _NODE.search(page, at)
         if not m:
@@ -187,46 +249,76 @@ def blocks_of(page: str) -> list[Block]:
         tag, end = m[2].lower(), bool(m[1])
         if tag in _RAW and not end:
             close_block()
-            at = _after_skipped(page, at, tag, stack[-1][0] if stack else "", absent)
+            at = _after_skipped(page, at, tag, stack[-1].tag if stack else "", absent)
             continue
         if tag == "br":
             add(" ")
             continue
         if tag in _INLINE:
             if tag == "a":
-                links = max(0, links - 1) if end else links + 1
+                if links:  # a link ends where the next one begins
+                    links.pop()
+                if not end and "href" in m[3].lower():
+                    links.append(len(stack))
             if current is not None and tag in ("img", "input"):
                 current.parts.append(" ")
             continue
         close_block()
-        links = 0
         if end:
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == tag:
-                    del stack[k:]
-                    break
+            if opened[tag] > 0:
+                leave(next(k for k in range(len(stack) - 1, -1, -1) if stack[k].tag == tag))
         elif tag not in _VOID and not m[3].rstrip().endswith("/"):
             if tag in ("p", "li", "dt", "dd", "tr", "td", "th", *_HEADINGS):  # these end one another
-                while stack and stack[-1][0] in ("p", *_HEADINGS) or stack and stack[-1][0] == tag and tag != "tr":
-                    stack.pop()
-            elif stack and stack[-1][0] == "p":
-                stack.pop()
-            stack.append((tag, *_region(tag, m[3])))
-            if tag in _SKIPPED:
-                stack.pop()
-                at = _after_head(page, at, absent) if tag == "head" else _after_skipped(page, at, tag, stack[-1][0] if stack else "", absent)
+                while stack and (stack[-1].tag == "p" or stack[-1].tag in _HEADINGS or stack[-1].tag == tag and tag != "tr"):
+                    leave(len(stack) - 1)
+            elif stack and stack[-1].tag == "p":
+                leave(len(stack) - 1)
+            names, keep = _names(m[3])
+            new = Element(tag, stack[-1] if stack else None, names, keep or bool(stack) and stack[-1].keep)
+            if tag not in _SKIPPED:
+                stack.append(new)
+                opened[tag] += 1
+                every.append(new)
+                if tag == "h1":
+                    new.hold("heading")
+                elif tag == "main" or "main" in names and "role" in m[3].lower():
+                    new.hold("main")
+                elif tag == "article" and not names & (_TALK_WORDS | _SIDE_WORDS) and new.above is not None:
+                    new.above.hold("article")
+            else:
+                at = _after_head(page, at, absent) if tag == "head" else _after_skipped(page, at, tag, stack[-1].tag if stack else "", absent)
     close_block()
+    total = sum(b.words for b in out)
+    for e in reversed(every):
+        if e.above is not None:
+            e.above.words += e.words
+    for e in every:
+        e.hint = e.own(total) or (e.above.hint if e.above is not None else 0)
+    for b in out:
+        b.hint = b.inside.hint if b.inside is not None else 0
     return out
 
 
 def features(found: list[Block]) -> np.ndarray:
+    """One row per block, one column for each of FEATURES."""
+    n = len(found)
     words = np.array([b.words for b in found], float)
-    links = np.array([min(1.0, b.linked / max(w, 1)) for b, w in zip(found, words, strict=True)])
+    linked = np.minimum(np.array([b.linked for b in found], float), words)
+    links = linked / np.maximum(words, 1)
     before = lambda x: np.concatenate(([0.0], x[:-1]))
     after = lambda x: np.concatenate((x[1:], [0.0]))
-    flags = np.array([[b.side, b.nearest == "side", b.main, b.nearest == "main", b.tag in _HEADINGS, b.tag == "li"] for b in found], float).reshape(len(found), 6)
-    place = np.arange(len(found)) / max(1, len(found) - 1)
-    return np.column_stack((words, links, before(words), before(links), after(words), after(links), flags, place))
+    run = lambda x: np.convolve(x, [1, 1, 0, 1, 1])[2 : n + 2]  # noqa: E731  (two blocks on either side)
+    near = run(words)
+    flags = np.array([[b.hint, b.tag in _PROSE_TAGS, b.tag in _HEADINGS, b.tag in _CELL_TAGS, _notice(b.text)] for b in found], float).reshape(n, 5)
+    return np.column_stack((words, links, before(words), before(links), after(words), after(links), near, run(linked) / np.maximum(near, 1), flags))
+
+
+def _notice(text: str) -> float:
+    """Share of the words that notices are made of; a copyright sign counts as all of them."""
+    if "\u00a9" in text[:200]:
+        return 1.0
+    own = [w.strip(".,:;!?()").lower() for w in text.split()[:60]]
+    return sum(w in _NOTICE_WORDS for w in own) / max(1, len(own))
 
 
 @dataclass
@@ -240,7 +332,7 @@ class Tree:
     value: list[float] = field(default_factory=list)
 
     @classmethod
-    def train(cls, x: np.ndarray, y: np.ndarray, depth: int = 5, least: int = 2) -> Tree:
+    def train(cls, x: np.ndarray, y: np.ndarray, depth: int = 8, least: int = 4) -> Tree:
         tree = cls()
 
         def grow(rows: np.ndarray, left: int) -> int:
@@ -252,14 +344,14 @@ class Tree:
                 return at
             best = (2 * share * (1 - share) * len(rows) - 1e-9, -1, 0.0)
             for f in range(x.shape[1]):
-                values = np.unique(x[rows, f])
-                for cut in (values[1:] + values[:-1]) / 2:
-                    low = y[rows[x[rows, f] <= cut]]
-                    high = y[rows[x[rows, f] > cut]]
-                    if min(len(low), len(high)) >= least:
-                        worth = sum(2 * p.mean() * (1 - p.mean()) * len(p) for p in (low, high))
-                        if worth < best[0] - 1e-9:
-                            best = (worth, f, float(cut))
+                order = rows[np.argsort(x[rows, f], kind="stable")]
+                values, ones = x[order, f], np.cumsum(y[order])
+                n = np.arange(1, len(order))
+                low, high = ones[:-1] / n, (ones[-1] - ones[:-1]) / (len(order) - n)
+                worth = 2 * low * (1 - low) * n + 2 * high * (1 - high) * (len(order) - n)
+                worth[(values[1:] == values[:-1]) | (n < least) | (len(order) - n < least)] = np.inf
+                if len(worth) and (k := int(np.argmin(worth))) >= 0 and worth[k] < best[0] - 1e-9:
+                    best = (float(worth[k]), f, float(values[k] + values[k + 1]) / 2)
             if best[1] < 0:
                 return at
             mask = x[rows, best[1]] <= best[2]
@@ -284,35 +376,22 @@ class Tree:
             at[inner] = np.where(low, below[node], above[node])
 
 
-def _prose(n: int, salt: int) -> str:
-    stems = "river stone window letter garden winter market signal harbour method".split()
-    return " ".join(stems[(i * 7 + salt * 3 + i * i) % len(stems)] for i in range(n)).capitalize() + "."
-
-
-def _sample_pages() -> list[str]:
-    """Pages in common shapes; keep marks elements of the main text."""
-    p = lambda n, s: f"<p>{_prose(n, s)}</p>"
-    link = lambda s, n=1: f'<a href="/{s}">{_prose(n, s)}</a>'
-    items = lambda n: "<ul>" + "".join(f"<li>{link(i)}</li>" for i in range(n)) + "</ul>"
-    body = lambda s: f"<div keep=1><h1>{_prose(7, s)}</h1>{p(40, s)}{p(1, s + 1)}{p(65, s + 2)}{p(3, s)}<ul><li>{_prose(6, s)}</li><li>{_prose(9, s)} {link(s)}</li></ul>{p(25, s)}</div>"
-    return [
-        f"<body><nav>{items(5)}</nav><div class='ad'>{_prose(8, 1)}</div><article>{body(1)}</article><footer>{_prose(10, 2)} {_prose(6, 3)}</footer></body>",
-        f"<body><header><h1>{_prose(3, 2)}</h1>{items(4)}</header><main>{body(2)}<aside>{p(12, 4)}</aside><section class='comments'><h3>{_prose(2, 1)}</h3>{p(22, 6)}{p(9, 7)}</section></main><footer>{p(20, 5)}</footer></body>",
-        f"<body><div id='menu'>{items(6)}</div><div class='cookie-notice'>{_prose(18, 3)} {link(2)}</div><div class='post-content'>{body(3)}<div class='share-buttons'>{link(1)} {link(2)}</div><form>{_prose(7, 2)}</form></div><div class='sidebar'>{p(30, 2)}{items(3)}</div></body>",
-        f"<body><table><tr><td>{link(1)} {link(2)} {link(3)}</td></tr></table><div>{body(4)}</div><div>{link(5, 4)} {link(6, 3)}</div><div>{_prose(4, 2)} {link(7, 6)}</div></body>",
-        f"<body>{items(7)}<div>{body(5)}</div>{items(4)}<div class='footer'>{_prose(12, 3)}</div></body>",
-        f"<body><article keep=1><h1>{_prose(5, 6)}</h1>{p(1, 2)}{p(2, 3)}{p(90, 4)}</article><div class='newsletter'>{p(14, 1)}</div><div class='banner ad'>{p(25, 3)}</div></body>",
-        f"<body><article><div class='ad'>{p(12, 8)}</div>{body(7)}<div id='comments'>{p(33, 2)}{p(6, 1)}</div><nav>{link(3)} {link(4)}</nav></article></body>",
-    ]
-
+@lru_cache(maxsize=4)
+def train_classifier(depth: int = 8, without: str | None = None) -> Tree:
+    """The tree of the labelled table; ``without`` blanks one of GROUPS."""
+    from .htmltable import labelled_pages
 
-SAMPLE_PAGES = _sample_pages()
+    x, y = labelled_blocks(labelled_pages(), without)
+    return Tree.train(x, y, depth)
 
 
-def train_classifier(pages: list[str] | None = None, depth: int = 5) -> Tree:
-    """The tree of a small table of labelled blocks."""
-    found = [blocks_of(p) for p in pages or SAMPLE_PAGES]
-    return Tree.train(np.vstack([features(f) for f in found]), np.array([b.label for f in found for b in f], float), depth)
+def labelled_blocks(pages: list[str], without: str | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Features and labels of all blocks of pages in which ``keep`` marks the elements of the main text."""
+    found = [blocks_of(p) for p in pages]
+    x = np.vstack([features(f) for f in found if f])
+    if without:
+        x[:, [FEATURES.index(f) for f in GROUPS[without]]] = 0
+    return x, np.array([b.label for f in found for b in f], float)
 
 
 def main_text(page: str | None, tree: Tree) -> str:
