@@ -1,9 +1,11 @@
 """Packing (operator 2): first-fit decreasing with a tournament tree, in randomised groups.
 
 Each document becomes token ids plus one end id, cut into pieces of at most ``length`` ids. Pieces are dealt to
-groups of about ``group_pieces`` by a hash; each group is packed alone: its pieces, longest first, go to the first
-bin with room, which a tournament tree of bin capacities finds in logarithmic time. A group is bounded, so no task
-grows with the input, and a lost one is packed again with the same result.
+groups of about ``group_pieces`` by a hash of their id, content and row, so that null and repeated ids and equal rows
+spread as others do; each group is packed alone: its pieces, longest first, go to the first bin with room, which a
+tournament tree of bin capacities finds in logarithmic time. A group's size scatters around ``group_pieces`` and does not
+grow with the input. The pieces are stored first, with the number of their row in its task, so a lost group is packed
+again with the same result.
 
 A null or empty text is one piece that holds the end id alone. Ties are broken by (doc id, start). Repeated rows
 are packed as often as they occur. Extra columns are not carried: the pieces refer to documents by id.
@@ -95,12 +97,12 @@ def first_fit_decreasing(sizes: np.ndarray, length: int) -> tuple[np.ndarray, np
 
 def _pieces(path: str, id_col: str, text_col: str, length: int, with_ids: bool, schema: pa.Schema):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = byte_bpe(path)
+        encode, rows = byte_bpe(path), 0
         for batch in batches:
             names = batch.column(batch.schema.get_field_index(id_col))
             texts = textscan.strings(batch, text_col)
             for lo in range(0, batch.num_rows, 512):
-                row, start, size, crc, total, ids = [], [], [], [], [], []
+                row, start, size, crc, total, place, ids = [], [], [], [], [], [], []
                 for i in range(lo, min(lo + 512, batch.num_rows)):
                     got = np.append(encode(texts[i].as_py() or ""), np.uint32(END_ID)).astype("<u4")
                     for at in range(0, len(got), length):
@@ -110,9 +112,11 @@ def _pieces(path: str, id_col: str, text_col: str, length: int, with_ids: bool,
                         size.append(len(part) // 4)
                         crc.append(zlib.crc32(part))
                         total.append(len(got))
+                        place.append(rows)
                         if with_ids:
                             ids.append(part)
-                cols = [names.take(pa.array(row, pa.int64())), pa.array(start), pa.array(size), pa.array(crc), pa.array(total)]
+                    rows += 1
+                cols = [names.take(pa.array(row, pa.int64())), pa.array(start), pa.array(size), pa.array(crc), pa.array(total), pa.array(place)]
                 cols += [pa.array(ids, pa.binary())] if with_ids else []
                 yield pa.RecordBatch.from_arrays([x.cast(f.type) for x, f in zip(cols, schema, strict=True)], schema=schema)
 
@@ -121,7 +125,7 @@ def _pieces(path: str, id_col: str, text_col: str, length: int, with_ids: bool,
 
 def _pack(length: int, id_col: str, schema: pa.Schema):
     def run(key: tuple, table: pa.Table) -> pa.Table:
-        table = table.sort_by([(id_col, "ascending"), ("start", "ascending"), ("ids_crc32", "ascending")])
+        table = table.sort_by([(id_col, "ascending"), ("start", "ascending"), ("ids_crc32", "ascending"), ("__row", "ascending")])
         bins, offsets = first_fit_decreasing(table["length"].to_numpy(), length)
         added = {"sequence_id": pa.array((int(key[0].as_py()) << 32) + bins), "offset": pa.array(offsets)}
         return pa.table([added[f.name] if f.name in added else table[f.name] for f in schema], schema=schema)
@@ -137,13 +141,14 @@ def pack_documents(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     from pyspark.sql.pandas.types import to_arrow_schema
 
     kind = docs.schema[id_col].dataType.simpleString()
-    ddl = f"`{id_col}` {kind}, start long, length long, ids_crc32 long, doc_tokens long" + ", ids binary" * with_ids
-    empty = docs.sparkSession.createDataFrame([], ddl)
-    pieces = docs.select(id_col, text_col).mapInArrow(_pieces(vocabulary or default_vocabulary(), id_col, text_col, length, with_ids, to_arrow_schema(empty.schema)), ddl)
+    ddl = f"`{id_col}` {kind}, start long, length long, ids_crc32 long, doc_tokens long"
+    binary = ", ids binary" * with_ids
+    empty = docs.sparkSession.createDataFrame([], f"{ddl}, __row long{binary}")
+    pieces = docs.select(id_col, text_col).mapInArrow(_pieces(vocabulary or default_vocabulary(), id_col, text_col, length, with_ids, to_arrow_schema(empty.schema)), empty.schema)
     pieces = durable(pieces, "pieces")
     groups = max(1, -(-pieces.count() // group_pieces))
-    out = docs.sparkSession.createDataFrame([], ddl + ", sequence_id long, offset long").schema
-    dealt = pieces.withColumn("__group", F.pmod(F.xxhash64(id_col, "start"), F.lit(groups)))
+    out = docs.sparkSession.createDataFrame([], f"{ddl}{binary}, sequence_id long, offset long").schema
+    dealt = pieces.withColumn("__group", F.pmod(F.xxhash64(id_col, "start", "ids_crc32", "__row"), F.lit(groups)))
     return dealt.groupBy("__group").applyInArrow(_pack(length, id_col, to_arrow_schema(out)), out)
 
 

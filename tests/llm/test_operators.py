@@ -5,11 +5,12 @@ import json
 import random
 import re
 import zlib
+from html import unescape
 
 import pytest
 from pyspark.sql import functions as F
 
-from boundq.llm import components, decontaminate, html, licenses, neardup, packing, quality, registry, substring, textscan, toolcalls, toxicity, urlfilter
+from boundq.llm import components, decontaminate, html, htmltable, licenses, neardup, packing, quality, registry, substring, textscan, toolcalls, toxicity, urlfilter
 
 DATA = "/root/testdata/sf0.001"
 LOWER = str.maketrans({chr(i): chr(i + 32) for i in range(65, 91)})
@@ -128,6 +129,17 @@ def test_packing_holds_every_id_once(spark, docs):
     assert fill > 0.93
 
 
+def test_packing_spreads_null_and_repeated_ids(spark):
+    """Rows that can't be told apart are dealt out as others are, and none is lost."""
+    rows = spark.createDataFrame([(None, "x y")] * 3000 + [(7, "x y")] * 1000 + [(8, None)], DDL)
+    got = packing.pack_documents(rows, group_pieces=400)
+    groups = got.groupBy(F.shiftright("sequence_id", 32).alias("g")).agg(F.count(F.lit(1)).alias("n")).collect()
+    sizes = [r["n"] for r in groups]
+    assert sum(sizes) == 4001
+    assert max(sizes) < 600
+    assert packing.pack_documents(rows.limit(0)).collect() == []
+
+
 def test_first_fit_decreasing_equals_plain_search():
     import numpy as np
 
@@ -282,6 +294,44 @@ def test_tool_calls_on_odd_turns(spark):
     assert toolcalls.broken_calls(rows).count() == 1
 
 
+def brute_levels(needs):
+    """Level of each call from {call: calls it needs}."""
+    level = {}
+    while ready := [c for c, d in needs.items() if c not in level and all(x in level for x in d)]:
+        for c in ready:
+            level[c] = 1 + max((level[x] for x in needs[c]), default=-1)
+    return {c: level.get(c, -1) for c in needs}
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_levels_equal_a_plain_search(spark, seed):
+    """A deep chain, one against the order of turns, branches, cycles, and what depends on a cycle."""
+    rng = random.Random(seed)
+    graphs = {
+        1: {f"c{k}": [f"c{k - 1}"] if k else [] for k in range(300)},
+        2: {f"c{k}": [f"c{k + 1}"] for k in range(40)},
+        3: {f"c{k}": [f"c{x}" for x in {rng.randrange(k + 1) for _ in range(3)} if x < k] for k in range(40)},
+        4: {f"c{k}": [f"c{(k + 1) % 5}"] if k < 5 else [f"c{k - 1}"] if k != 8 else [] for k in range(12)},
+        5: {"a": ["b", "c"], "b": ["a"], "c": [], "d": ["c", "a"], "e": ["c"], "f": ["f"]},
+    }
+    rows = [(g, i, 0, c, d) for g, calls in graphs.items() for i, (c, d) in enumerate(calls.items())] + [(6, 0, 0, None, ["x"]), (6, 1, 0, "x", ["nobody"])]
+    calls = spark.createDataFrame(rows, "conv_id long, turn long, place int, call_id string, depends array<string>")
+    got = {(r["conv_id"], r["call_id"]): r["level"] for r in toolcalls.topological_levels(calls).collect()}
+    for g, needs in graphs.items():
+        real = {c: [x for x in d if x in needs] for c, d in needs.items()}
+        assert {c: got[g, c] for c in needs} == brute_levels(real), g
+    assert (got[6, None], got[6, "x"]) == (None, 0)
+
+
+def test_tool_calls_of_nothing_and_the_joins(spark):
+    turns = spark.createDataFrame([], "conv_id long, turn long, text string, level string, tool string")
+    out = toolcalls.link_tool_calls(toolcalls.read_calls(turns), toolcalls.read_results(turns), toolcalls.sample_schemas(spark))
+    assert out.collect() == []
+    plan = toolcalls.op5_tool_call_linking(spark, DATA)._jdf.queryExecution().executedPlan().toString()
+    assert "ShuffledHashJoin" in plan
+    assert "Python" not in plan
+
+
 # -- 6
 
 
@@ -368,12 +418,63 @@ def test_html_without_end_tags():
     assert seen("<body><div>one<script>var a='<p>no'</div><p>two") == ["one", "two"]
 
 
+LONG = "word " * 30
+
+
+@pytest.mark.parametrize(
+    ("page", "want"),
+    [
+        (f"<body class='page with-sidebar'><article><h1>Title</h1><p>{LONG}</p><p>Of.</p></article></body>", ["Title", LONG, "Of."]),
+        (f"<body><form id='aspnetForm'><article><h1>Title</h1><p>{LONG}</p></article></form></body>", ["Title", LONG]),
+        (f"<body><div class='search-layout'><article><p>{LONG}</p><p>Short one.</p></article></div></body>", [LONG, "Short one."]),
+        (f"<body><article><header><h1>The title</h1></header><p>{LONG}</p></article></body>", ["The title", LONG]),
+        (f"<body><div>Accept all and close</div><ul><li><a href=a>A</a><li><a href=b>B</a></ul><article><p>{LONG}</p></article><div>Copyright 2024 All rights reserved</div></body>", [LONG]),
+        (f"<body><article><p>{LONG}</p><a href='/x'><div>promo words here for you to buy now</div></a><p>{LONG}</p></article></body>", [LONG, LONG]),
+        (f"<body><article><p>{LONG}</p><p>All rights reserved.</p></article></body>", [LONG, "All rights reserved."]),
+        (f"<body><main><p>{LONG}</p><section class='comments'><article class='comment'><p>{LONG}</p></article></section></main></body>", [LONG]),
+    ],
+)
+def test_html_regions_do_not_swallow_the_article(page, want):
+    assert html.main_text(page, html.train_classifier()) == "\n".join(x.strip() for x in want)
+
+
+def test_html_tree_on_held_out_pages():
+    x, y = html.labelled_blocks(htmltable.held_out_pages())
+    kept = html.train_classifier().predict(x) >= 0.5
+    assert (kept & (y > 0)).sum() / kept.sum() > 0.99  # precision
+    assert (kept & (y > 0)).sum() / y.sum() > 0.985  # recall
+    full = (kept == y).mean()
+    for group in html.GROUPS:  # every group of features decides cases
+        blank, _ = html.labelled_blocks(htmltable.held_out_pages(), group)
+        assert ((html.train_classifier(without=group).predict(blank) >= 0.5) == y).mean() < full, group
+
+
+def test_html_deep_and_long_pages():
+    tree = html.train_classifier()
+    assert len(html.main_text("<div>x" * 20_000, tree).split("\n")) == 20_000
+    assert html.main_text("<body><article><p>" + "word " * 300_000, tree).count("word") == 300_000
+    assert html.main_text("<div>" * 30_000 + "</p>" * 30_000, tree) == ""
+
+
+def test_html_on_the_given_pages(spark):
+    """All that stands in the article, and nothing else."""
+    def plain_text(page):
+        body = re.search("<article>(.*?)</article>", page, re.S)[1]
+        parts = re.split(r"</?(?:p|h1)>", body)
+        return "\n".join(t for x in parts if (t := " ".join(unescape(re.sub("<[^>]*>", lambda m: " " if m[0] == "<br>" else "", x)).split())))
+
+    pages = {r["page_id"]: r["html"] for r in spark.read.parquet(f"{DATA}/pages.parquet").collect()}
+    for r in html.op7_html_extraction(spark, DATA).collect():
+        assert r["text"] == plain_text(pages[r["page_id"]]), r["page_id"]
+
+
 def test_html_table(spark):
+    none = spark.createDataFrame([], "page_id int, html string")
+    assert html.extract_main_text(none).collect() == []
     rows = spark.createDataFrame([(1, PAGE, "clash"), (2, None, ""), (1, PAGE, "")], "page_id int, html string, text string")
     got = html.extract_main_text(rows).collect()
     assert len(got) == 3
     assert {r["n_chars"] for r in got} == {0, len(html.main_text(PAGE, html.train_classifier()))}
-    assert html.op7_html_extraction(spark, DATA).where("n_chars = 0").count() < 20
 
 
 # -- 8
