@@ -2,21 +2,23 @@
 
 Two histograms describe a text: its characters by class, and its words over the language's most common words
 (plus one bucket for all others). A language's reference is, for each class, the median of its share over all of the
-language's documents (junk among them hardly moves it), and the word counts over all of them; a language with fewer
-than ``min_reference_words`` words, or no language at all, uses what all languages give together. The verdict is
-the Jensen-Shannon distance (square root of the divergence, base 2) of each histogram against a limit; texts with
-fewer than ``min_words`` words are too short for it and pass on the base rules alone. The limit of the words is the
-median of the language's own distances plus ``word_deviations`` times their median deviation from it, over all
-documents with ``min_words`` words. Short texts scatter more, so the limits are widened by ``slack_words`` and
-``word_slack_words`` divided by the number of words.
-
-Words counted as common have at most eight bytes, so that they are exact 64-bit keys. Nulls and empty texts have
-no words and fail the base rule. Rows stay as they are, repeated rows included; columns of the input that clash
-with the added ones are replaced.
+language's documents (junk among them hardly moves it), and the word counts over all of them. Languages with fewer
+than ``min_reference_words`` words or less than ``min_reference_share`` of all words, and documents without a language,
+use what all documents give together; so there are at most 1 / ``min_reference_share`` references, whatever stands in
+the language column. The verdict is the Jensen-Shannon distance (square root of the divergence, base 2) of each histogram
+against a limit; texts with fewer than ``min_words`` words are too short for it and pass on the base rules alone. The
+limit of the words is the median of the language's own distances plus ``word_deviations`` times their median deviation
+from it, over all documents with ``min_words`` words. Short texts scatter more, so the limits are widened by
+``slack_words`` and ``word_slack_words`` divided by the number of words.
+
+Words are told apart by 64-bit hashes of their bytes, whatever their length. Nulls and empty texts have no words and fail
+the base rule. Rows stay as they are, repeated rows included; columns of the input that clash with the added ones are
+replaced.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,6 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import textscan
+from .shared import durable
 
 ADDED = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "char_distance", "word_distance", "base_failed", "kept"]
 #: The symbols of the base rule.
@@ -55,56 +58,57 @@ def _class_counts(c: textscan.Chunk, data: np.ndarray) -> np.ndarray:
     return np.bincount(doc[real] * N_CLASSES + kind[real], minlength=c.n * N_CLASSES).reshape(c.n, N_CLASSES)
 
 
-def _short_words(c: textscan.Chunk) -> tuple[np.ndarray, np.ndarray]:
-    """Indexes of the words of at most eight bytes, and their bytes as one number."""
-    size = c.ends - c.starts
-    at = np.flatnonzero(size <= 8)
-    if not len(at):
-        return at, np.zeros(0, np.uint64)
-    loads = np.lib.stride_tricks.sliding_window_view(c.data, 8)[c.starts[at]]
-    return at, np.ascontiguousarray(loads).view(np.uint64).reshape(-1) & textscan._MASKS[size[at]]
+class _Counts:
+    """Sums of (key, n) for each language, folded as they grow and handed out when many languages are held."""
 
+    def __init__(self, kind: str):
+        self.kind, self.held = kind, {}
 
-def _statistics(text_col: str, lang_col: str):
-    """Per task: for each language how many documents have a class share (key = class and step), and short words."""
+    def add(self, lang: str, keys: np.ndarray, n: np.ndarray) -> None:
+        parts = self.held.setdefault(lang, [])
+        parts.append((keys, n))
+        if len(parts) > 16:
+            self.held[lang] = [self._folded(parts)]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        classes: dict[str | None, np.ndarray] = {}
-        words: dict[str | None, list] = {}
-        total: dict[str | None, int] = {}
+    @staticmethod
+    def _folded(parts: list) -> tuple[np.ndarray, np.ndarray]:
+        keys, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
+        keys, where = np.unique(keys, return_inverse=True)
+        return keys, np.bincount(where, weights=counts, minlength=len(keys)).astype(np.int64)
+
+    def out(self) -> Iterator[pa.RecordBatch]:
+        for lang, parts in self.held.items():
+            keys, n = self._folded(parts)
+            for i in range(0, len(keys), 100_000):
+                yield _rows(lang, self.kind, keys[i : i + 100_000].view(np.int64), n[i : i + 100_000])
+        self.held = {}
 
-        def fold(lang: str | None) -> None:
-            keys, counts = (np.concatenate(x) for x in zip(*words[lang], strict=True))
-            keys, where = np.unique(keys, return_inverse=True)
-            words[lang] = [(keys, np.bincount(where, weights=counts, minlength=len(keys)).astype(np.int64))]
 
+def _statistics(text_col: str, lang_col: str):
+    """Per task: for each language how many documents have a class share (key = class and step), and its words."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        classes, words, total = _Counts("class"), _Counts("word"), _Counts("total")
         for batch in batches:
-            langs = textscan.strings(batch, lang_col).to_pylist()
+            langs = _langs(batch, lang_col)
             for c in textscan.chunks(textscan.strings(batch, text_col), lower=False):
                 per_doc = _class_counts(c, c.data)
                 c.data = textscan.LOWER[c.data]
                 c.words(textscan.WORDS)
-                at, keys = _short_words(c)
-                doc = c.doc_of_word()
-                n_words = np.diff(c.first)
+                keys, doc, n_words = c.hashes(), c.doc_of_word(), np.diff(c.first)
                 names = np.array([langs[c.lo + d] or "" for d in range(c.n)], object)
                 for lang in set(names):
                     mine = names == lang
                     some = mine & (n_words > 0)
                     step = per_doc[some] * BINS // np.maximum(per_doc[some].sum(axis=1, keepdims=True), 1) + np.arange(N_CLASSES) * (BINS + 1)
-                    classes[lang] = classes.get(lang, 0) + np.bincount(step.reshape(-1), minlength=N_CLASSES * (BINS + 1))
-                    total[lang] = total.get(lang, 0) + int(n_words[mine].sum())
-                    words.setdefault(lang, []).append(np.unique(keys[mine[doc[at]]], return_counts=True))
-                    if len(words[lang]) > 16:
-                        fold(lang)
-        for lang, counts in classes.items():
-            fold(lang)
-            keys, n = words[lang][0]
-            steps = np.flatnonzero(counts)
-            yield _rows(lang, "class", steps, counts[steps])
-            yield _rows(lang, "total", np.zeros(1), np.array([total[lang]]))
-            for i in range(0, len(keys), 100_000):
-                yield _rows(lang, "word", keys[i : i + 100_000].view(np.int64), n[i : i + 100_000])
+                    classes.add(lang, *np.unique(step.reshape(-1), return_counts=True))
+                    words.add(lang, *np.unique(keys[mine[doc]], return_counts=True))
+                    total.add(lang, np.zeros(1, np.int64), np.array([int(n_words[mine].sum())]))
+                if len(total.held) > 256:
+                    for held in (classes, words, total):
+                        yield from held.out()
+        for held in (classes, words, total):
+            yield from held.out()
 
     return run
 
@@ -114,35 +118,32 @@ def _rows(lang: str, kind: str, keys: np.ndarray, n: np.ndarray) -> pa.RecordBat
     return pa.RecordBatch.from_arrays([pa.array([lang] * m, pa.string()), pa.array([kind] * m, pa.string()), pa.array(keys.astype(np.int64)), pa.array(n.astype(np.int64))], names=["lang", "kind", "key", "n"])
 
 
-def language_references(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", common_share: float = 0.002) -> DataFrame:
-    """(lang, kind, key, n): class shares, word totals and the common words of each language, over all rows.
+def language_references(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", common_share: float = 0.002, min_reference_words: int = 2000, min_reference_share: float = 0.001) -> DataFrame:
+    """(lang, kind, key, n): class shares, word totals and common words of each large language and, as "", of all rows.
 
     A word is common if it is at least ``common_share`` of its language's words; so there are at most 1 / common_share.
     """
     langs = F.col(lang_col) if lang_col in docs.columns else F.lit(None).cast("string").alias(lang_col)
     counts = docs.select(text_col, langs).mapInArrow(_statistics(text_col, lang_col), "lang string, kind string, key long, n long")
-    summed = counts.groupBy("lang", "kind", "key").agg(F.sum("n").alias("n"))
-    total = summed.where("kind = 'total'").select("lang", F.col("n").alias("__total"))
-    common = summed.where("kind = 'word'").join(F.broadcast(total), "lang").where(F.col("n") >= F.col("__total") * common_share)
-    return summed.where("kind <> 'word'").unionByName(common.drop("__total"))
+    summed = durable(counts.groupBy("lang", "kind", "key").agg(F.sum("n").alias("n")), "counts")
+    every = summed.groupBy("kind", "key").agg(F.sum("n").alias("n")).select(F.lit("").alias("lang"), "kind", "key", "n")
+    all_words = summed.where("kind = 'total'").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]
+    totals = summed.where("kind = 'total' and lang <> ''").where(F.col("n") >= max(min_reference_words, math.ceil(min_reference_share * all_words)))
+    large = totals.select("lang", F.col("n").alias("__total"))
+    own = summed.join(F.broadcast(large), "lang")  # at most 1 / min_reference_share languages
+    both = own.unionByName(every.withColumn("__total", F.lit(all_words).cast("long")))
+    return both.where((F.col("kind") != "word") | (F.col("n") >= F.col("__total") * common_share)).drop("__total")
 
 
 class References:
     """What the scan of documents needs: a few numbers for each language."""
 
-    def __init__(self, rows: list, min_reference_words: int):
+    def __init__(self, rows: list):
         by: dict[str, dict[str, dict[int, int]]] = {}
         for lang, kind, key, n in rows:
             by.setdefault(lang, {}).setdefault(kind, {})[key] = n
-        total = {k: sum(v.get("total", {}).values()) for k, v in by.items()}
-        merged: dict[str, dict[int, int]] = {}
-        for kinds in by.values():
-            for kind, table in kinds.items():
-                into = merged.setdefault(kind, {})
-                for key, n in table.items():
-                    into[key] = into.get(key, 0) + n
-        self.every = self._one(merged)
-        self.langs = {k: self._one(v) for k, v in by.items() if k and total[k] >= min_reference_words}
+        self.every = self._one(by.pop("", {}))
+        self.langs = {k: self._one(v) for k, v in by.items()}
 
     @staticmethod
     def _one(kinds: dict[str, dict[int, int]]):
@@ -152,9 +153,9 @@ class References:
         half = shares.sum(axis=1, keepdims=True) / 2
         classes = (np.cumsum(shares, axis=1) < np.maximum(half, 0.5)).sum(axis=1) * 1.0
         table = kinds.get("word", {})
-        keys = np.array(sorted(table), np.int64).view(np.uint64)
+        keys = np.array(list(table), np.int64).view(np.uint64)
         order = np.argsort(keys)
-        n = np.array([table[k] for k in sorted(table)], float)[order]
+        n = np.array(list(table.values()), float)[order]
         total = max(sum(kinds.get("total", {}).values()), n.sum(), 1.0)
         return classes / max(classes.sum(), 1.0), keys[order], np.append(n, total - n.sum()) / total
 
@@ -175,8 +176,7 @@ def _distances(c: textscan.Chunk, langs: list, known: References, classes: bool)
     per_doc = _class_counts(c, c.data) if classes else None
     c.data = textscan.LOWER[c.data]
     c.words(textscan.WORDS)
-    at, keys = _short_words(c)
-    doc, n_words = c.doc_of_word(), np.diff(c.first)
+    keys, doc, n_words = c.hashes(), c.doc_of_word(), np.diff(c.first)
     char_d, word_d = np.zeros(c.n), np.zeros(c.n)
     names = np.array([x if (x := langs[c.lo + d]) in known.langs else "" for d in range(c.n)], object)
     for name in set(names):
@@ -189,7 +189,7 @@ def _distances(c: textscan.Chunk, langs: list, known: References, classes: bool)
         if k:
             place = np.minimum(np.searchsorted(ref_keys, keys), k - 1)
             hit = ref_keys[place] == keys
-            counts[:, :k] = np.bincount(doc[at[hit]] * k + place[hit], minlength=c.n * k).reshape(c.n, k)
+            counts[:, :k] = np.bincount(doc[hit] * k + place[hit], minlength=c.n * k).reshape(c.n, k)
         counts[:, k] = n_words - counts.sum(axis=1)
         if classes:
             char_d[mine] = js_distance(per_doc[mine] / np.maximum(per_doc[mine].sum(axis=1, keepdims=True), 1), ref_class)
@@ -297,17 +297,18 @@ def _base(c: textscan.Chunk) -> list[np.ndarray]:
     return [np.diff(c.first), chars, symbols, lines, repeats]
 
 
-def judge_quality(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", references: DataFrame | None = None, common_share: float = 0.002, min_words: int = 20, min_reference_words: int = 2000, max_char_distance: float = 0.18, word_deviations: float = 2.5, slack_words: float = 2.0, word_slack_words: float = 4.0) -> DataFrame:
+def judge_quality(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", references: DataFrame | None = None, common_share: float = 0.002, min_words: int = 20, min_reference_words: int = 2000, max_char_distance: float = 0.18, word_deviations: float = 2.5, slack_words: float = 2.0, word_slack_words: float = 4.0, min_reference_share: float = 0.001) -> DataFrame:
     """Adds the base counts, both distances, base_failed and kept to every document.
 
     The references are the counts over all of ``docs`` unless given; what is collected and broadcast of them is at
-    most 1 / ``common_share`` words, 9 * 2001 shares and 2001 distances for each language, whatever the number of documents.
+    most 1 / ``common_share`` words, 9 * 2001 shares and 2001 distances for each of at most 1 / ``min_reference_share`` + 1
+    references, whatever the number of documents.
     """
     from pyspark.sql.pandas.types import to_arrow_schema
 
     keep = [c for c in docs.columns if c not in ADDED]
-    found = language_references(docs, text_col=text_col, lang_col=lang_col, common_share=common_share) if references is None else references
-    refs = docs.sparkSession.sparkContext.broadcast(References([tuple(r) for r in found.collect()], min_reference_words))
+    found = language_references(docs, text_col=text_col, lang_col=lang_col, common_share=common_share, min_reference_words=min_reference_words, min_reference_share=min_reference_share) if references is None else references
+    refs = docs.sparkSession.sparkContext.broadcast(References([tuple(r) for r in found.collect()]))
     langs = [lang_col] if lang_col in docs.columns else []
     steps = docs.select(text_col, *langs).mapInArrow(_spread(refs, text_col, lang_col, min_words), "lang string, kind string, key long, n long")
     limits = word_limits([tuple(r) for r in steps.groupBy("lang", "key").agg(F.sum("n")).collect()], word_deviations)

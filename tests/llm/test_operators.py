@@ -2,9 +2,11 @@
 
 import hashlib
 import json
+import math
 import random
 import re
 import zlib
+from collections import Counter
 from html import unescape
 
 import pytest
@@ -373,6 +375,61 @@ def test_quality_word_limit_decides_cases(spark):
     assert got.where("quality = 1").agg(F.avg(F.col("kept").cast("double"))).first()[0] > 0.995
 
 
+def plain_distances(rows):
+    """Both distances of each text, from plain counts: {id: (class distance, word distance)}."""
+    group = lambda x: 0 if "a" <= x <= "z" else 1 if "A" <= x <= "Z" else 2 if "0" <= x <= "9" else 3 if x in "\t\n\v\f\r " else 4 if x in ".,;:'\"-()" else 5 if x in "!?" else 6 if x in "#*$%&|<>" else 7 if ord(x) > 127 else 8
+    shares, words = {}, {}
+    for key, text in rows:
+        counts = [0] * 9
+        for x in text or "":
+            counts[group(x)] += 1
+        words[key] = Counter(WORD.findall((text or "").translate(LOWER)))
+        shares[key] = [c / max(1, sum(counts)) for c in counts]
+    real = [k for k in shares if words[k]]
+    every = sum(words.values(), Counter())
+    total = every.total()
+    medians = []
+    for j in range(9):
+        steps = sorted(int(round(shares[k][j] * sum(1 for _ in texts[k]), 0)) * quality.BINS // len(texts[k]) for texts in [dict(rows)] for k in real)
+        medians.append(steps[(len(steps) - 1) // 2])
+    medians = [m / max(1, sum(medians)) for m in medians]
+    common = sorted(w for w, n in every.items() if n >= total * 0.002)
+    reference = [every[w] / total for w in common]
+    reference.append(1 - sum(reference))
+
+    def distance(p, q):
+        part = lambda a, b: sum(x * math.log2(x / ((x + y) / 2)) for x, y in zip(a, b, strict=True) if x > 0)
+        return math.sqrt(min(1, max(0, (part(p, q) + part(q, p)) / 2)))
+
+    out = {}
+    for k in real:
+        own = [words[k][w] / words[k].total() for w in common]
+        out[k] = (distance(shares[k], medians), distance([*own, 1 - sum(own)], reference))
+    return out
+
+
+def test_quality_distances_equal_plain_ones(spark):
+    """Long words and words of other scripts count like any other."""
+    rng = random.Random(3)
+    vocabulary = ["extraordinarily", "неизвестный", "слово", "中文字符", "the", "of", *("w" * k + "x" for k in range(1, 20))]
+    rows = [(k, rng.choice([" ", ", "]).join(rng.choice(vocabulary[: rng.randint(3, len(vocabulary))]) for _ in range(rng.randint(1, 80)))) for k in range(40)]
+    rows += [(100, None), (101, "Only Once #1 extraordinarily")]
+    got = collected(quality.judge_quality(spark.createDataFrame(rows * 2, DDL).repartition(3)))
+    for key, (chars, words) in plain_distances(rows * 2).items():
+        assert got[key]["char_distance"] == pytest.approx(chars, abs=1e-6), key
+        assert got[key]["word_distance"] == pytest.approx(words, abs=1e-6), key
+
+
+def test_quality_with_many_languages(spark):
+    """A free-form language column: small languages share one reference, and what is collected stays small."""
+    rows = [(k, "some words of a small text here " * 4, f"lang-{k}") for k in range(600)] + [(1000 + k, "ein anderer text mit eigenen worten " * 60, "de") for k in range(30)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(2)
+    found = quality.language_references(docs, min_reference_share=0.1)
+    assert {r["lang"] for r in found.select("lang").distinct().collect()} == {"", "de"}
+    assert quality.judge_quality(docs).count() == 630
+    assert quality.judge_quality(docs.limit(0)).collect() == []
+
+
 def test_word_limits():
     got = quality.word_limits([("a", 100, 4), ("a", 110, 3), ("a", 90, 3), ("b", 7, 1)], 3.0)
     assert got["a"] == pytest.approx((100.5 + 3 * 10) / quality.BINS)
