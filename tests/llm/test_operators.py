@@ -613,6 +613,56 @@ def test_substring_dedup_equals_all_windows(spark, docs, window, phrase):
         assert g["kept_text"] == (rest if removed else None)
 
 
+def test_the_automaton_decides():
+    """No phrase, no removal; a wrong neighbour of a phrase stops the passage, whatever hashes say."""
+    words = [f"w{i}" for i in range(90)]
+    passage, other = " ".join(words[:70]).encode(), " ".join([*words[:30], "edit", *words[31:]]).encode()
+    tree = substring.Automaton([passage], 50, 8)
+    found = tree.covered(b"x y " + passage + b" z", lambda k: True)
+    assert found
+    assert set(found) == {(4, 4 + len(passage) + 1)}
+    assert tree.covered(passage, lambda k: False) == []
+    assert tree.covered(other, lambda k: True) == []
+    assert tree.covered(b" ".join(passage.split()[1:50]), lambda k: True) == []
+    assert substring.Automaton([], 50, 8).covered(passage, lambda k: True) == []
+    assert tree.covered(b"x" + passage, lambda k: True) == [(len("xw0") + 1, len(passage) + 2)]
+
+
+def test_words_go_only_where_the_automaton_finds_a_passage():
+    import pyarrow as pa
+
+    text = " ".join(f"v{i}" for i in range(60))
+    batch = lambda given: pa.RecordBatch.from_arrays([pa.array([9]), pa.array(["start " + text + " end"]), pa.array([given], pa.list_(pa.struct([("source", pa.int64()), ("passage", pa.string())])))], names=["id", "text", "given"])
+    run = substring._locate(50, 8, True)
+    removed = lambda given: next(iter(run(iter([batch(given)]))))["n_removed"][0].as_py()
+    assert removed([{"source": 3, "passage": text}]) == 60
+    assert removed([{"source": 9, "passage": text}]) == 0
+    assert removed(None) == 0
+
+
+@pytest.mark.parametrize("piece", [1, 5, 60])
+def test_substring_dedup_by_pieces(spark, piece):
+    """Passages cut into pieces, near-copies of near-copies, and a passage inside a document's own repetition."""
+    rng = random.Random(8)
+    shared = [f"s{i}" for i in range(130)]
+    rows = []
+    for k in range(40):
+        words = [f"r{rng.randrange(500)}" for _ in range(rng.randint(0, 60))]
+        part = list(shared[rng.randint(0, 60) : rng.randint(70, 130)]) * rng.choice([1, 1, 2])
+        if k % 3 == 0 and part:
+            part[rng.randrange(len(part))] = f"edit{k}"
+        rows.append((k * 3 % 41, " ".join(words[:20] + part + words[20:])))
+    got = collected(substring.repeated_words(spark.createDataFrame(rows, DDL).repartition(4), window=20, phrase=4, piece=piece))
+    first = {}
+    for key, text in sorted(rows):
+        words = text.split()
+        gone = [False] * len(words)
+        for i in range(len(words) - 19):
+            if first.setdefault(tuple(words[i : i + 20]), key) < key:
+                gone[i : i + 20] = [True] * 20
+        assert got[key]["n_removed"] == sum(gone), key
+
+
 def test_substring_dedup_of_odd_rows(spark, docs):
     assert substring.repeated_words(docs.where("doc_id < 0")).count() == 0
     text = " ".join(f"w{i}" for i in range(80))
