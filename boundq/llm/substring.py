@@ -276,7 +276,7 @@ def repeated_words(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     passages = durable(passages, "passages")
     where = durable(passages.select("source", "place", F.explode("phrases").alias("p")), "places")
     meets = durable(wanted.join(where, ["source", "p"]).select("id", "source", "place").distinct(), "meets")
-    given = meets.join(passages.select("source", "place", "passage"), ["source", "place"]).groupBy("id").agg(F.collect_set(F.struct("source", "passage")).alias("given"))
+    given = meets.join(passages.select("source", "place", "passage"), ["source", "place"]).groupBy("id").agg(F.collect_list(F.struct("source", "passage")).alias("given"))
     given = durable(given, "given")
     left = texts.join(copies, "id", "left_anti").join(given, "id", "left").select("id", text_col, "given")
     out = f"id {kind}, n_words long, n_removed long, sha binary" + ", rest string" * with_text
