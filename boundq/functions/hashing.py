@@ -20,7 +20,7 @@ def key_text(*cols: str | Column) -> Column:
     return F.concat_ws("|", *[(F.col(c) if isinstance(c, str) else c).cast("string") for c in cols])
 
 
-def uniform32(rid: Column, salt: str, mode: str = "md5") -> Column:
+def uniform32(rid: Column, salt: str, mode: str = "xxhash64") -> Column:
     """A hash in 0 .. 2**32 - 1 of the identity and the salt."""
     salted = F.concat(F.lit(f"{salt}|"), rid)
     if mode == "md5":
@@ -30,6 +30,16 @@ def uniform32(rid: Column, salt: str, mode: str = "md5") -> Column:
     return F.shiftrightunsigned(F.xxhash64(salted), 32)
 
 
+def replicate_hash(b: Column, rid: Column, salt: str, mode: str = "xxhash64") -> Column:
+    """A hash in 0 .. 2**32 - 1 for each row and replicate.
+
+    In the fast mode the text of the identity is hashed once for a row, and mixed with the replicate's number after that.
+    """
+    if mode == "md5":
+        return uniform32(F.concat_ws("|", b.cast("string"), rid), salt, mode)
+    return F.shiftrightunsigned(F.xxhash64(F.xxhash64(F.lit(salt), rid), b), 32)
+
+
 def uniform32_sql(rid: str, salt: str) -> str:
     return f"('0x' || substr(md5('{salt}|' || {rid}), 1, 8))::BIGINT"
 
@@ -61,7 +71,7 @@ def poisson_weight_sql(u: str, rate: float = 1.0) -> str:
     return "CASE " + " ".join(f"WHEN {u} < {c} THEN {k}" for k, c in enumerate(cuts)) + f" ELSE {len(cuts)} END"
 
 
-def normal(rid: Column, salt: str, mode: str = "md5") -> Column:
+def normal(rid: Column, salt: str, mode: str = "xxhash64") -> Column:
     """A standard normal value from two hashes."""
     u, v = ((uniform32(rid, f"{salt}.{k}", mode) + 0.5) / TWO32 for k in "ab")
     return F.sqrt(-2 * F.log(u)) * F.cos(2 * math.pi * v)

@@ -54,17 +54,20 @@ class Choice:
     gap: float = 0.0
 
 
-def choose_sets(frequency: dict[tuple[str, ...], float], stats: dict[tuple[str, ...], Stat], candidates: list[tuple[str, ...]], budget_rows: float, solver: str = "exact", most_nodes: int = 200_000) -> Choice:
+def choose_sets(frequency: dict[tuple[str, ...], float], stats: dict[tuple[str, ...], Stat], candidates: list[tuple[str, ...]], budget_rows: float, solver: str = "exact", most_nodes: int | None = None, uniform_rows: int = 0) -> Choice:
     """The family of candidates with the largest value within the budget.
 
     exact: branch and bound from the greedy solution, with the fractional knapsack over gains as bound (gains only
-    shrink as a family grows); greedy: by gain per row, or the best single set; enumerate: all families.
+    shrink as a family grows); greedy: by gain per row, or the best single set; enumerate: all families. ``most_nodes`` stops
+    the exact search early; ``gap`` then tells how much better the optimum may be. The empty set among the candidates is a
+    uniform sample of ``uniform_rows`` rows.
     """
     groups = {s: stats[s].groups for s in stats}
     past = sorted(frequency)
     worth = [frequency[q] * stats[q].sparse for q in past]
-    items = sorted({c for c in candidates if not c or stats[c].rows <= budget_rows})
-    rows = [stats[c].rows if c else 0 for c in items]
+    cost = lambda c: stats[c].rows if c else uniform_rows
+    items = sorted({c for c in candidates if cost(c) <= budget_rows})
+    rows = [cost(c) for c in items]
     cover = [[coverage(c, q, groups) for q in past] for c in items]
 
     def value(family: list[int]) -> float:
@@ -116,7 +119,7 @@ def choose_sets(frequency: dict[tuple[str, ...], float], stats: dict[tuple[str,
                     break
             if not gains or bound < value(family) - 1e-12:
                 return
-            if nodes > most_nodes:
+            if most_nodes is not None and nodes > most_nodes:
                 gap = max(gap, bound - value(family))
                 return
             i = gains[0][1]

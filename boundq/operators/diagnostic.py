@@ -9,29 +9,29 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import TWO32, poisson_weight, uniform32, z_of
-from .estimators import weighted
+from ..functions.hashing import TWO32, poisson_weight, replicate_hash, uniform32, z_of
+from .estimators import central, same_cell, weighted
 
 
-def true_interval(base: DataFrame, rid: Column, cell: list[str], kind: str, x: Column, n: int, base_rows: int, trials: int, alpha: float = 0.95, predicate: Column | None = None, salt: str = "trial", mode: str = "md5") -> DataFrame:
+def true_interval(base: DataFrame, rid: Column, cell: list[str], kind: str, x: Column, n: int, base_rows: int, trials: int, alpha: float = 0.95, predicate: Column | None = None, salt: str = "trial", mode: str = "xxhash64", p: float = 0.5, fn=None) -> DataFrame:
     """(cell, truth, half): from independent uniform samples of about n rows, all drawn in one scan."""
     rows = base if predicate is None else base.where(predicate)
     up = base_rows / n
     marked = rows.withColumn("__rid", rid)
-    drawn = marked.withColumn("__t", F.explode(F.sequence(F.lit(0), F.lit(trials - 1)))).where(uniform32(F.concat_ws("|", F.col("__t").cast("string"), F.col("__rid")), salt, mode) < int(TWO32 * n / base_rows))
-    trial = drawn.groupBy(*cell, "__t").agg(weighted(kind, x.cast("double"), F.lit(up)).alias("__e"))
-    truth = rows.groupBy(*cell).agg(weighted(kind, x.cast("double"), F.lit(1.0)).alias("truth"))
-    joined = trial.join(truth, cell) if cell else trial.crossJoin(F.broadcast(truth))
+    drawn = marked.withColumn("__t", F.explode(F.sequence(F.lit(0), F.lit(trials - 1)))).where(replicate_hash(F.col("__t"), F.col("__rid"), salt, mode) < int(TWO32 * n / base_rows))
+    trial = drawn.groupBy(*cell, "__t").agg(weighted(kind, x.cast("double"), F.lit(up), p, fn).alias("__e"))
+    truth = rows.groupBy(*cell).agg(weighted(kind, x.cast("double"), F.lit(1.0), p, fn).alias("truth"))
+    joined = trial.alias("t").join(truth.alias("u"), same_cell("t", "u", cell)).select("t.*", "u.truth") if cell else trial.crossJoin(F.broadcast(truth))
     gaps = F.sort_array(F.collect_list(F.abs(F.col("__e") - F.col("truth"))))
     return joined.groupBy(*cell).agg(F.max("truth").alias("truth"), F.element_at(gaps, F.greatest(F.lit(1), F.ceil(alpha * F.count("__e") - 1e-9)).cast("int")).alias("half"))
 
 
 def deviation(estimated: Column, true: Column, as_printed: bool = False) -> Column:
     """Relative deviation of a claimed width from the true one; positive: too wide (as_printed turns the sign)."""
-    return (true - estimated) / true if as_printed else (estimated - true) / true
+    return F.try_divide(true - estimated if as_printed else estimated - true, true)
 
 
 def classify(deviations: DataFrame, by: list[str], low: float = -0.2, high: float = 0.2, tolerance: float = 0.05) -> DataFrame:
@@ -54,7 +54,7 @@ def parts_of(sample: DataFrame, sizes: list[int], p: int) -> DataFrame:
     return marked.where(F.col("__part") < p)
 
 
-def part_estimates(sample: DataFrame, cell: list[str], kind: str, x: Column, sizes: list[int], p: int, base_rows: int, *, xi: str = "closed", b: int = 100, alpha: float = 0.95, spread: float | None = None, predicate: Column | None = None, mode: str = "md5") -> DataFrame:
+def part_estimates(sample: DataFrame, cell: list[str], kind: str, x: Column, sizes: list[int], p: int, base_rows: int, *, xi: str = "closed", b: int = 100, alpha: float = 0.95, spread: float | None = None, predicate: Column | None = None, mode: str = "xxhash64") -> DataFrame:
     """(cell, __size, __part, e, h): estimate and claimed half-width of every part; one scan for all sizes and parts.
 
     xi: closed (AVG, SUM, COUNT, VARIANCE), bootstrap, or hoeffding (with the range of x for AVG).
@@ -65,7 +65,8 @@ def part_estimates(sample: DataFrame, cell: list[str], kind: str, x: Column, siz
     z, xd = z_of(alpha), x.cast("double")
     up = F.lit(float(base_rows)) / F.col("__size")
     if xi == "bootstrap":
-        w = poisson_weight(uniform32(F.concat_ws("|", F.col("__b").cast("string"), F.col("__size").cast("string"), F.col("__rid")), "diag", mode)).cast("double")
+        key = F.concat_ws("|", F.col("__size").cast("string"), F.col("__rid")) if mode == "md5" else F.xxhash64("__size", "__rid")
+        w = poisson_weight(replicate_hash(F.col("__b"), key, "diag", mode)).cast("double")
         reps = rows.withColumn("__b", F.explode(F.sequence(F.lit(-1), F.lit(b - 1)))).withColumn("__w", F.when(F.col("__b") < 0, F.lit(1.0)).otherwise(w))
         each = reps.groupBy(*keys, "__b").agg(weighted(kind, xd, F.col("__w")).alias("__e"))
         scale = up if kind in ("sum", "count") else F.lit(1.0)
@@ -74,70 +75,81 @@ def part_estimates(sample: DataFrame, cell: list[str], kind: str, x: Column, siz
         with_centre = each.withColumn("e", F.max(F.when(F.col("__b") < 0, F.col("__e"))).over(centre)).where("__b >= 0 and __e is not null")
         gaps = F.sort_array(F.collect_list(F.abs(F.col("__e") - F.col("e"))))
         return with_centre.groupBy(*keys).agg(F.max("e").alias("e"), F.element_at(gaps, F.greatest(F.lit(1), F.ceil(alpha * F.count("__e") - 1e-9)).cast("int")).alias("h"))
-    m = rows.groupBy(*keys).agg(F.count(xd).cast("double").alias("m"), F.sum(xd).alias("s1"), F.sum(xd * xd).alias("s2"), F.var_pop(xd).alias("v"), F.kurtosis(xd).alias("k"))
-    n = F.col("__size").cast("double")
     if xi == "hoeffding":
-        e, h = F.col("s1") / F.col("m"), float(spread) * F.sqrt(math.log(2 / (1 - alpha)) / (2 * F.col("m")))
-    elif kind == "avg":
-        e, h = F.col("s1") / F.col("m"), z * F.sqrt(F.col("v") / F.col("m"))
-    elif kind == "sum":
-        e, h = F.col("s1") * up, z * base_rows * F.sqrt((F.col("s2") / n - F.pow(F.col("s1") / n, 2)) / n)
-    elif kind == "count":
-        share = F.col("m") / n
-        e, h = F.col("m") * up, z * base_rows * F.sqrt(share * (1 - share) / n)
-    elif kind == "var":
-        e, h = F.col("v"), z * F.sqrt((F.col("k") + 3 - 1) / F.col("m")) * F.col("v")
-    else:
+        m = rows.groupBy(*keys).agg(F.count(xd).cast("double").alias("m"), F.avg(xd).alias("e"))
+        return m.select(*keys, "e", (float(spread) * F.sqrt(F.try_divide(F.lit(math.log(2 / (1 - alpha))), 2 * F.col("m")))).alias("h"))
+    state = rows.groupBy(*keys).agg(central(x).alias("__x"))
+    e, h = part_bars(kind, lambda c: F.col(f"__x.{c}"), F.col("__size").cast("double"), base_rows, z)
+    return state.select(*keys, e.alias("e"), h.alias("h"))
+
+
+def part_bars(kind: str, state, n: Column, base_rows: int, z: float) -> tuple[Column, Column]:
+    """Estimate and half-width of a part of n rows from the fields of ``central``; SUM and COUNT are scaled to the base."""
+    m, mean, v, fourth = state("m"), state("mean"), state("c2"), state("c4")
+    some = lambda c: F.when(m > 0, c)
+    share = m / n
+    flat = F.coalesce(F.try_divide(fourth, v * v), F.lit(1.0))
+    out = {
+        "avg": (mean, z * F.sqrt(F.try_divide(v, m))),
+        "sum": (mean * share * base_rows, z * base_rows * F.sqrt((share * v + share * (1 - share) * mean * mean) / n)),
+        "count": (share * base_rows, z * base_rows * F.sqrt(share * (1 - share) / n)),
+        "var": (v, z * F.sqrt(F.try_divide(F.greatest(flat - 1, F.lit(0.0)), m)) * v),
+        "std": (F.sqrt(v), z * F.sqrt(F.try_divide(F.greatest(flat - 1, F.lit(0.0)), m)) * F.sqrt(v) / 2),
+    }
+    if kind not in out:
         raise ValueError(f"no closed form for {kind}")
-    return m.select(*keys, e.alias("e"), h.alias("h"))
+    e, h = out[kind]
+    return (some(e), some(h))
 
 
-def part_closed_forms(sample: DataFrame, cell: list[str], aggs: dict[str, tuple[str, Column]], sizes: list[int], p: int, base_rows: int, *, alpha: float = 0.95, predicate: Column | None = None) -> DataFrame:
-    """(cell, name, __size, __part, e, h) of several closed-form aggregates from one scan; every part of every size is there."""
-    rows = parts_of(sample, sizes, p)
-    rows = rows if predicate is None else rows.where(predicate)
-    z, n = z_of(alpha), F.col("__size").cast("double")
-    up, sums, out = F.lit(float(base_rows)) / F.col("__size"), [], []
-    for name, (kind, x) in aggs.items():
-        xd = x.cast("double")
-        sums.append(F.struct(F.count(xd).cast("double").alias("m"), F.sum(xd).alias("s1"), F.sum(xd * xd).alias("s2"), F.var_pop(xd).alias("v"), F.kurtosis(xd).alias("k")).alias(f"__x_{name}"))
-        m, s1, s2, v, k = (F.col(f"__x_{name}.{c}") for c in ("m", "s1", "s2", "v", "k"))
-        e, h = {
-            "avg": (s1 / m, z * F.sqrt(v / m)),
-            "sum": (s1 * up, z * base_rows * F.sqrt((s2 / n - F.pow(s1 / n, F.lit(2))) / n)),
-            "count": (m * up, z * base_rows * F.sqrt(m / n * (1 - m / n) / n)),
-            "var": (v, z * F.sqrt((k + 2) / m) * v),
-            "std": (F.sqrt(v), z * F.sqrt((k + 2) / m) * F.sqrt(v) / 2),
-        }[kind]
-        out.append(F.struct(F.lit(name).alias("name"), e.alias("e"), h.alias("h")))
-    return rows.groupBy(*cell, "__size", "__part").agg(*sums).select(*cell, "__size", "__part", F.inline(F.array(*out)))
-
-
-def verdicts(parts: DataFrame, centres: DataFrame, cell: list[str], p: int, *, alpha: float = 0.95, c1: float = 0.2, c2: float = 0.2, c3: float = 0.5, rho: float = 0.95) -> tuple[DataFrame, DataFrame]:
-    """(per size: cell, size, x, dev, spread, close) and (per cell: cell, ok, reason).
-
-    A part without a value counts as not close. A cell whose parts all give one value is accepted if all claim width 0.
+def judge(each: DataFrame, cell: list[str], p: int, *, alpha: float = 0.95, c1: float = 0.2, c2: float = 0.2, c3: float = 0.5, rho: float = 0.95, also: list[str] | None = None) -> DataFrame:
+    """(cell, profile, ok, reason) from (cell, __size, __part, e, h), where size 0 is the whole sample's estimate.
+
+    profile is an array of (size, x, dev, spread, close) by growing size. All parts of a cell (some hundred numbers) come
+    together in one array, so there is one shuffle and no join. ``also``: columns of the whole sample's row to keep, as __whole. A part without a value counts as not close. A cell whose
+    parts all give one value is accepted if all claim width 0. Without any part the verdict is null.
     """
-    keys = [*cell, "__size"]
-    joined = parts.join(centres.withColumnRenamed("est", "__t"), cell) if cell else parts.crossJoin(F.broadcast(centres.withColumnRenamed("est", "__t")))
-    place = F.greatest(F.lit(1), F.least(F.count("e"), F.lit(math.ceil(alpha * p - 1e-9)))).cast("int")
-    shown = joined.groupBy(*keys).agg(F.element_at(F.sort_array(F.collect_list(F.abs(F.col("e") - F.col("__t")))), place).alias("x"))
-    close = F.abs(F.col("h") - F.col("x")) <= c3 * F.col("x")
-    per = joined.join(shown, keys).groupBy(*keys).agg(F.max("x").alias("x"), F.avg("h").alias("mean_h"), F.coalesce(F.stddev_samp("h"), F.lit(0.0)).alias("sd_h"), (F.sum(F.coalesce(close, F.lit(False)).cast("double")) / p).alias("close"), F.max("h").alias("max_h"))
-    flat = F.col("x") == 0
-    sizes = per.select(*cell, F.col("__size").alias("size"), "x", F.when(flat, F.when(F.col("max_h") == 0, 0.0).otherwise(float("inf"))).otherwise(F.abs(F.col("mean_h") - F.col("x")) / F.col("x")).alias("dev"), F.when(flat, 0.0).otherwise(F.col("sd_h") / F.col("x")).alias("spread"), "close")
-    before = Window.partitionBy(*cell).orderBy("size") if cell else Window.orderBy("size")
-    fall = sizes.withColumns({"__d": F.lag("dev").over(before), "__s": F.lag("spread").over(before)})
-    good_dev = F.col("__d").isNull() | (F.col("dev") < F.col("__d")) | (F.col("dev") < c1)
-    good_spread = F.col("__s").isNull() | (F.col("spread") < F.col("__s")) | (F.col("spread") < c2)
-    last = F.max_by("close", "size") >= rho
-    reason = F.when(~F.bool_and(good_dev), "deviation").when(~F.bool_and(good_spread), "spread").when(~last, "final share").otherwise("")
-    done = fall.groupBy(*cell).agg((F.bool_and(good_dev) & F.bool_and(good_spread) & last).alias("ok"), reason.alias("reason"))
-    return sizes, done
-
-
-def diagnose(sample: DataFrame, cell: list[str], kind: str, x: Column, base_rows: int, sizes: list[int], p: int = 100, *, predicate: Column | None = None, alpha: float = 0.95, xi: str = "closed", b: int = 100, spread: float | None = None, mode: str = "md5", **limits) -> DataFrame:
-    """(cell, ok, reason) for a uniform sample with __rank, __rate and __rid."""
+    place = math.ceil(alpha * p - 1e-9)
+    held = each.groupBy(*cell).agg(F.max(F.when(F.col("__size") == 0, F.col("e"))).alias("__t"), F.collect_list(F.when((F.col("__size") > 0) & F.col("e").isNotNull(), F.struct("__size", "e", "h"))).alias("__parts"), *([F.max(F.when(F.col("__size") == 0, F.struct(*also))).alias("__whole")] if also else []))
+    sizes = F.array_sort(F.array_distinct(F.transform("__parts", lambda x: x["__size"])))
+
+    def of_size(s: Column) -> Column:
+        own = F.filter("__parts", lambda x: x["__size"] == s)
+        gaps = F.array_sort(F.transform(own, lambda x: F.abs(x["e"] - F.col("__t"))))
+        n = F.size(own)
+        total = F.aggregate(own, F.lit(0.0), lambda a, x: a + x["h"])
+        return F.struct(s.alias("size"), F.element_at(gaps, F.greatest(F.lit(1), F.least(n, F.lit(place)))).alias("x"), F.try_divide(total, n.cast("double")).alias("mean"), n.alias("n"), own.alias("own"))
+
+    def measured(r: Column) -> Column:
+        x, n, mean = r["x"], r["n"], r["mean"]
+        flat = x == 0
+        widest = F.array_max(F.transform(r["own"], lambda y: y["h"]))
+        squares = F.aggregate(r["own"], F.lit(0.0), lambda a, y: a + (y["h"] - mean) * (y["h"] - mean))
+        sd = F.when(n > 1, F.sqrt(F.try_divide(squares, (n - 1).cast("double")))).otherwise(0.0)
+        close = F.size(F.filter(r["own"], lambda y: F.abs(y["h"] - x) <= c3 * x)) / F.lit(p)
+        dev = F.when(flat, F.when(widest == 0, 0.0).otherwise(float("inf"))).otherwise(F.try_divide(F.abs(mean - x), x))
+        return F.struct(r["size"].alias("size"), x.alias("x"), dev.alias("dev"), F.when(flat, 0.0).otherwise(F.try_divide(sd, x)).alias("spread"), close.cast("double").alias("close"))
+
+    one = held.withColumn("__sized", F.transform(sizes, of_size)).withColumn("profile", F.transform("__sized", measured))
+    pairs = F.zip_with(F.slice("profile", 1, F.greatest(F.size("profile") - 1, F.lit(0))), F.slice("profile", 2, F.greatest(F.size("profile") - 1, F.lit(0))), lambda a, b: F.struct(((b["dev"] < a["dev"]) | (b["dev"] < c1)).alias("dev"), ((b["spread"] < a["spread"]) | (b["spread"] < c2)).alias("spread")))
+    one = one.withColumn("__pairs", pairs)
+    good_dev, good_spread = F.forall("__pairs", lambda x: x["dev"]), F.forall("__pairs", lambda x: x["spread"])
+    some = F.size("profile") > 0
+    last = F.coalesce(F.element_at("profile", -1)["close"] >= rho, F.lit(False))
+    reason = F.when(~some, "no part has a value").when(~good_dev, "deviation").when(~good_spread, "spread").when(~last, "final share").otherwise("")
+    return one.select(*cell, *(["__whole"] if also else []), "profile", F.when(some, good_dev & good_spread & last).alias("ok"), reason.alias("reason"))
+
+
+def verdicts(parts: DataFrame, centres: DataFrame, cell: list[str], p: int, **limits) -> tuple[DataFrame, DataFrame]:
+    """(per size: cell, size, x, dev, spread, close) and (per cell: cell, ok, reason)."""
+    whole = centres.select(*cell, F.lit(0).alias("__size"), F.lit(0).alias("__part"), F.col("est").cast("double").alias("e"), F.lit(None).cast("double").alias("h"))
+    each = parts.select(*cell, F.col("__size").cast("int").alias("__size"), "__part", "e", "h").unionByName(whole)
+    found = judge(each, cell, p, **limits)
+    return found.select(*cell, F.inline("profile")), found.select(*cell, "ok", "reason")
+
+
+def diagnose(sample: DataFrame, cell: list[str], kind: str, x: Column, base_rows: int, sizes: list[int], p: int = 100, *, predicate: Column | None = None, alpha: float = 0.95, xi: str = "closed", b: int = 100, spread: float | None = None, mode: str = "xxhash64", **limits) -> DataFrame:
+    """(cell, ok, reason) for a uniform sample with __rank, __rate and __rid; two scans, for one aggregate."""
     rows = sample if predicate is None else sample.where(predicate)
     centres = rows.groupBy(*cell).agg(weighted(kind, x.cast("double"), 1 / F.col("__rate")).alias("est"))
     parts = part_estimates(sample, cell, kind, x, sizes, p, base_rows, xi=xi, b=b, alpha=alpha, spread=spread, predicate=predicate, mode=mode)

@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import TWO32, uniform32
+from ..sources.shared import stored
 
 HIDDEN = ["__rate", "__n_stratum", "__k_stratum", "__rank", "__rid"]
 
@@ -73,7 +74,21 @@ def cap_for_rows(counts: DataFrame, n: int) -> DataFrame:
     return counts.crossJoin(F.broadcast(best)).groupBy("cap").agg(F.sum(F.least("cnt", "cap")).alias("rows"))
 
 
-def uniform_sample(df: DataFrame, rid: Column, *, fraction: float | None = None, rows: int | None = None, salt: str = "uniform", mode: str = "md5", base_rows: int | None = None) -> DataFrame:
+def cap_by_shares(counts: DataFrame, n: int) -> int:
+    """The cap as the share of each group in the largest sample size whose shares, cut to the group sizes, fit into n rows.
+
+    Halves the range of caps; each step is one aggregate over how often each size occurs.
+    """
+    sizes = stored(counts.groupBy("cnt").agg(F.count(F.lit(1)).alias("groups")), "sizes")
+    low, high = 0, sizes.agg(F.coalesce(F.max("cnt"), F.lit(0)).alias("m")).first()["m"]
+    while low < high:
+        cap = (low + high + 1) // 2
+        rows = sizes.agg(F.sum(F.least("cnt", F.lit(cap)) * F.col("groups")).alias("rows")).first()["rows"]
+        low, high = (cap, high) if rows <= n else (low, cap - 1)
+    return low
+
+
+def uniform_sample(df: DataFrame, rid: Column, *, fraction: float | None = None, rows: int | None = None, salt: str = "uniform", mode: str = "xxhash64", base_rows: int | None = None) -> DataFrame:
     """A uniform sample by fraction (each row for itself) or of exactly ``rows`` rows; without replacement."""
     marked = df.withColumn("__rid", rid).withColumn("__u", uniform32(F.col("__rid"), salt, mode))
     if rows is None:
@@ -100,14 +115,26 @@ def global_rank(df: DataFrame, parts: int = 256) -> DataFrame:
     return dealt.join(F.broadcast(before), "__part").withColumn("__rank", (F.col("__before") + place).cast("long")).drop("__part", "__before")
 
 
-def with_replacement(df: DataFrame, rid: Column, n: int, base_rows: int, salt: str = "draw") -> DataFrame:
+def numbered(df: DataFrame, *order: str, name: str = "__pos") -> DataFrame:
+    """Adds 0, 1, ... in the order of the columns, over all rows, without bringing them together.
+
+    Rows are dealt to ranges of the order and stored; a row's number is that within its range plus the rows of the ranges before.
+    """
+    dealt = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__range", F.spark_partition_id()).withColumn("__at", F.monotonically_increasing_id())
+    dealt = stored(dealt, "ranges")
+    counts = dealt.groupBy("__range").agg(F.count(F.lit(1)).alias("__c"), F.min("__at").alias("__from"))
+    before = counts.select("__range", "__from", (F.sum("__c").over(Window.orderBy("__range")) - F.col("__c")).alias("__before"))
+    return dealt.join(F.broadcast(before), "__range").withColumn(name, F.col("__before") + F.col("__at") - F.col("__from")).drop("__range", "__at", "__from", "__before")
+
+
+def with_replacement(df: DataFrame, rid: Column, n: int, base_rows: int, salt: str = "draw", mode: str = "xxhash64") -> DataFrame:
     """n independent draws from the rows in identity order: (draw, row...)."""
-    numbered = df.withColumn("__rid", rid).withColumn("__pos", F.row_number().over(Window.orderBy("__rid")) - 1)
-    draws = df.sparkSession.range(n).select(F.col("id").alias("draw"), (uniform32(F.col("id").cast("string"), salt) % base_rows).alias("__pos"))
-    return draws.join(numbered, "__pos")
+    placed = numbered(df.withColumn("__rid", rid), "__rid")
+    draws = df.sparkSession.range(n).select(F.col("id").alias("draw"), (uniform32(F.col("id").cast("string"), salt, mode) % base_rows).alias("__pos"))
+    return draws.join(placed, "__pos")
 
 
-def stratified_sample(df: DataFrame, phi: list[str], k: int, rid: Column, *, salt: str = "strata", mode: str = "md5", counts: DataFrame | None = None, prune: bool = False) -> DataFrame:
+def stratified_sample(df: DataFrame, phi: list[str], k: int, rid: Column, *, salt: str = "strata", mode: str = "xxhash64", counts: DataFrame | None = None, prune: bool = False) -> DataFrame:
     """min(k, stratum size) rows of every stratum, without replacement.
 
     prune=True first drops, by the stratum sizes, rows whose hash is too large to be among the best k (their number
@@ -194,19 +221,19 @@ def blocks_needed(stored: DataFrame, predicate: Column, level: int) -> DataFrame
     return some.groupBy(F.col("_metadata.file_path").alias("file")).agg(F.count(F.lit(1)).alias("rows"))
 
 
-def chunked(df: DataFrame, m: int, rid: Column, salt: str = "chunk", mode: str = "md5") -> DataFrame:
+def chunked(df: DataFrame, m: int, rid: Column, salt: str = "chunk", mode: str = "xxhash64") -> DataFrame:
     """Adds __chunk: m disjoint random parts; any of them together are a random sample."""
     return df.withColumn("__chunk", F.floor(uniform32(rid, salt, mode) * m / TWO32).cast("int"))
 
 
-def merge_samples(a: DataFrame, b: DataFrame, phi: list[str], k: int, salt: str = "strata", mode: str = "md5") -> DataFrame:
+def merge_samples(a: DataFrame, b: DataFrame, phi: list[str], k: int, salt: str = "strata", mode: str = "xxhash64") -> DataFrame:
     """The stratified sample of a union of disjoint tables, from the samples of the two alone."""
     sizes = a.select(*phi, "__n_stratum").distinct().unionByName(b.select(*phi, "__n_stratum").distinct()).groupBy(*phi).agg(F.sum("__n_stratum").alias("cnt"))
     rows = a.unionByName(b).drop("__rate", "__n_stratum", "__k_stratum", "__rank").withColumnRenamed("__rid", "__key")
     return stratified_sample(rows, phi, k, F.col("__key"), salt=salt, mode=mode, counts=sizes).drop("__key")
 
 
-def universe_sample(df: DataFrame, key: Column, fraction: float, salt: str = "universe", mode: str = "md5") -> DataFrame:
+def universe_sample(df: DataFrame, key: Column, fraction: float, salt: str = "universe", mode: str = "xxhash64") -> DataFrame:
     """Rows whose join key hashes below the fraction: samples of two tables on one key join like the tables do.
 
     Two samples drawn row by row would lose most joined pairs; with one key hash a pair is kept whole or not at all, so
@@ -216,6 +243,6 @@ def universe_sample(df: DataFrame, key: Column, fraction: float, salt: str = "un
     return df.where(kept).withColumn("__rate", F.lit(float(fraction)))
 
 
-def block_sample(df: DataFrame, block: Column, fraction: float, salt: str = "block", mode: str = "md5") -> DataFrame:
+def block_sample(df: DataFrame, block: Column, fraction: float, salt: str = "block", mode: str = "xxhash64") -> DataFrame:
     """Whole blocks at random: cheap to read, but rows of a block are alike, so errors are larger than bars for single rows tell."""
     return universe_sample(df, block, fraction, salt, mode)

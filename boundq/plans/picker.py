@@ -41,7 +41,7 @@ def error_profile(query: Query, sample: StoredSample, level: int, error: float,
     x = F.expr(agg.expr).cast("double")
     small = sample.level(level).where(query.condition)
     cells = small.groupBy(*query.groups).agg(F.avg(x).alias("mean"), F.stddev_samp(x).alias("sd"), F.count(x).alias("m"))
-    rel = z_of(alpha) * F.col("sd") / (F.sqrt("m") * F.abs("mean"))
+    rel = F.try_divide(z_of(alpha) * F.col("sd"), F.sqrt("m") * F.abs("mean"))
     return cells.select(*query.groups, F.col("mean").alias("est"), rel.alias("rel"), F.ceil(F.col("m") * F.pow(rel / error, 2)).cast("long").alias("rows_needed"))
 
 

@@ -52,8 +52,9 @@ def qcs_stability(log: DataFrame, steps: int = 10) -> DataFrame:
 
 def join_dim_cdf(log: DataFrame, sizes: DataFrame) -> DataFrame:
     """(rows, share): share of joins whose dimension has at most so many rows. sizes: (dim, rows)."""
-    joined = log.select(F.explode("joins").alias("dim")).join(F.broadcast(sizes), "dim")
-    return joined.select("rows", F.cume_dist().over(Window.orderBy("rows")).alias("share")).distinct()
+    joins = log.select(F.explode("joins").alias("dim")).groupBy("dim").agg(F.count(F.lit(1)).alias("n"))
+    per = joins.join(F.broadcast(sizes), "dim").groupBy("rows").agg(F.sum("n").alias("n"))  # one row for each size of a dimension
+    return per.select("rows", (F.sum("n").over(Window.orderBy("rows")) / F.sum("n").over(Window.partitionBy())).alias("share"))
 
 
 def score_workload_model(log: DataFrame, split: int, model: str) -> DataFrame:
@@ -77,8 +78,11 @@ def agg_mix(log: DataFrame) -> DataFrame:
     return counts.crossJoin(F.broadcast(total)).select("agg", (F.col("n") / F.col("__all")).alias("share"), (~F.col("agg").isin("count", "sum", "avg", "var", "std", "quantile")).alias("needs_bootstrap"))
 
 
-def candidate_sets(freq: list[tuple[str, int]], max_cols: int = 3, mode: str = "seen") -> list[tuple[str, ...]]:
-    """Column sets worth a sample: those of the log, or all their subsets, of at most max_cols columns."""
+def candidate_sets(freq: list[tuple[str, int]], max_cols: int = 3, mode: str = "seen", max_groups: int | None = None, groups: dict[tuple[str, ...], int] | None = None) -> list[tuple[str, ...]]:
+    """Column sets worth a sample: those of the log, or all their subsets, of at most max_cols columns.
+
+    Sets with more than ``max_groups`` values go; ``groups`` has the number of values of each set (unknown ones stay).
+    """
     out: set[tuple[str, ...]] = set()
     for key, _ in freq:
         cols = tuple(sorted(c for c in key.split(",") if c))
@@ -87,24 +91,34 @@ def candidate_sets(freq: list[tuple[str, int]], max_cols: int = 3, mode: str = "
                 out.add(cols)
         else:
             out |= {s for n in range(1, min(max_cols, len(cols)) + 1) for s in combinations(cols, n)}
+    if max_groups is not None:
+        out = {s for s in out if (groups or {}).get(s, 0) <= max_groups}
     return sorted(out, key=lambda s: (len(s), s))
 
 
-def generated_log(spark: SparkSession, n: int, n_sets: int, seed: int = 1) -> DataFrame:
-    """A deterministic log: column sets by a Zipf law, constants, joins and aggregates by hashes."""
-    columns = ["l_partkey", "l_suppkey", "l_quantity", "l_discount", "l_shipdate", "l_returnflag", "l_linestatus", "o_custkey", "o_orderpriority", "p_brand"]
-    pick = lambda salt, m: F.pmod(F.conv(F.substring(F.md5(F.concat(F.lit(f"{salt}-{seed}-"), F.col("seq").cast("string"))), 1, 8), 16, 10).cast("long"), F.lit(m))
+LOG_COLUMNS = ["l_partkey", "l_suppkey", "l_quantity", "l_discount", "l_shipdate", "l_returnflag", "l_linestatus", "o_custkey", "o_orderpriority", "p_brand"]
+LOG_AGGS = ["min", "count", "count", "avg", "sum", "udf", "max", "avg"]
+
+
+def log_sets(n_sets: int) -> tuple[list[list[str]], list[int]]:
+    """The column sets of a generated log, and their shares by a Zipf law as cuts of 0 .. 999,999."""
     weights = [1.0 / (r + 1) for r in range(n_sets)]
     total, cuts, run = sum(weights), [], 0.0
     for w in weights:
         run += w
         cuts.append(int(run / total * 1_000_000))
+    sets = [sorted({LOG_COLUMNS[(r * 3 + k * (r // 10 + 1)) % len(LOG_COLUMNS)] for k in range(1 + r % 4)}) for r in range(n_sets)]
+    return sets, cuts
+
+
+def generated_log(spark: SparkSession, n: int, n_sets: int, seed: int = 1) -> DataFrame:
+    """A deterministic log: column sets by a Zipf law, constants, joins and aggregates by hashes."""
+    pick = lambda salt, m: F.pmod(F.conv(F.substring(F.md5(F.concat(F.lit(f"{salt}-{seed}-"), F.col("seq").cast("string"))), 1, 8), 16, 10).cast("long"), F.lit(m))
+    sets, cuts = log_sets(n_sets)
     rank = F.lit(n_sets - 1)
     for i in range(n_sets - 2, -1, -1):
         rank = F.when(F.col("__u") < cuts[i], F.lit(i)).otherwise(rank)
-    sets = [sorted({columns[(r * 3 + k * (r // 10 + 1)) % len(columns)] for k in range(1 + r % 4)}) for r in range(n_sets)]
     all_sets = F.array(*[F.array(*[F.lit(c) for c in s]) for s in sets])
     log = spark.range(1, n + 1).select(F.col("id").alias("qid"), F.col("id").alias("seq")).withColumn("__u", pick("set", 1_000_000)).withColumn("__r", rank)
-    aggs = ["min", "count", "count", "avg", "sum", "udf", "max", "avg"]
     dims = ["orders", "part", "supplier", "nation"]
-    return log.select("qid", "seq", F.lit("lineitem").alias("tbl"), F.get(all_sets, F.col("__r")).alias("qcs"), F.concat_ws("=", F.element_at(F.get(all_sets, F.col("__r")), 1), pick("value", 20).cast("string")).alias("preds"), F.slice(F.array(*[F.lit(d) for d in dims]), 1, pick("join", 3).cast("int")).alias("joins"), F.get(F.array(*[F.lit(a) for a in aggs]), pick("agg", 8).cast("int")).alias("agg"))
+    return log.select("qid", "seq", F.lit("lineitem").alias("tbl"), F.get(all_sets, F.col("__r")).alias("qcs"), F.concat_ws("=", F.element_at(F.get(all_sets, F.col("__r")), 1), pick("value", 20).cast("string")).alias("preds"), F.slice(F.array(*[F.lit(d) for d in dims]), 1, pick("join", 3).cast("int")).alias("joins"), F.get(F.array(*[F.lit(a) for a in LOG_AGGS]), pick("agg", 8).cast("int")).alias("agg"))

@@ -16,9 +16,10 @@ from ..plans import sqlfront, workload
 from ..plans.engine import Engine
 from ..plans.spec import Agg, Query
 from ..sources.catalog import Catalog
+from ..sources.shared import stored
 from ..sources.tables import row_id, row_id_sql, table, with_strata_sql
 from ..streaming import progressive as streams
-from . import errors, samples
+from . import errors, replay, samples
 from .errors import Z, base, rounded, sample, sample_sql
 
 QUERIES: dict = {}
@@ -55,19 +56,27 @@ def base_exact(spark, d) -> DataFrame:
     return rounded(Engine(Catalog(spark), d).exact(q), est=4)
 
 
+@query("SELECT event_type, round(avg(value), 4) AS est FROM events WHERE value > 10 GROUP BY 1")
+def base_exact_cached(spark, d) -> DataFrame:
+    """The exact answer from a base table in memory, which is let go of afterwards."""
+    engine = Engine(Catalog(spark), d)
+    with engine.cached("events"):
+        return stored(rounded(engine.exact(Query("events").where("value > 10", "value").group_by("event_type").agg(Agg("avg", "value", "est"))), est=4), "exact")
+
+
 _EU = uniform32_sql(EID, "uniform")
 
 
 @query(f"WITH t AS (SELECT count(*) AS n FROM events), s AS (SELECT * FROM events WHERE {_EU} < {TWO32 // 2}) SELECT event_type, round(count(*) * 2.0::DOUBLE, 4) AS est FROM s GROUP BY 1")
 def base_uniform50(spark, d) -> DataFrame:
-    half = strata.uniform_sample(base(spark, d), row_id("events"), fraction=0.5)
+    half = replay.uniform_sample(base(spark, d), row_id("events"), fraction=0.5)
     return rounded(estimators.point_estimates(half, ["event_type"], {"est": ("count", F.col("value"))}), est=4)
 
 
 @query()
 def base_union_columns(spark, d) -> DataFrame:
     """Rows and rates of one sample over the groupings of two columns."""
-    out = baselines.union_columns_sample(base(spark, d), ["event_type", "vband"], 2000, row_id("events"))
+    out = replay.union_columns_sample(base(spark, d), ["event_type", "vband"], 2000, row_id("events"))
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(1 / F.col("__rate")), 2).alias("est"))
 
 
@@ -83,20 +92,20 @@ _R = {c: f"least(1.0, 50.0 / count(*) OVER (PARTITION BY {c}))" for c in ("user_
 
 @query(f"WITH r AS (SELECT *, {_R['user_id']} AS r1, {_R['vband']} AS r2 FROM {E_SQL}), k AS (SELECT *, 1 - (1 - r1) * (1 - r2) AS rate FROM r WHERE {uniform32_sql(EID, 'small-user_id')} < r1::DOUBLE * {TWO32} OR {uniform32_sql(EID, 'small-vband')} < r2::DOUBLE * {TWO32}) SELECT event_type, count(*) AS rows, round(sum(1 / rate::DOUBLE), 2) AS est FROM k GROUP BY 1")
 def base_small_group_union(spark, d) -> DataFrame:
-    out = baselines.independent_union(base(spark, d), ["user_id", "vband"], 50, row_id("events"))
+    out = replay.independent_union(base(spark, d), ["user_id", "vband"], 50, row_id("events"))
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(1 / F.col("__rate")), 2).alias("est"))
 
 
 @query(f"WITH r AS (SELECT *, (CASE WHEN event_type = 'error' THEN '1' ELSE '0' END) || (CASE WHEN value > 100 THEN '1' ELSE '0' END) AS region FROM events), k AS (SELECT region, value, count(*) OVER (PARTITION BY region) AS n, row_number() OVER (PARTITION BY region ORDER BY {uniform32_sql(EID, 'region')}, {EID}) AS rank FROM r QUALIFY rank <= 200) SELECT region, count(*) AS rows, round(sum(value * n / least(n, 200)), 2) AS est FROM k GROUP BY 1")
 def base_workload_regions(spark, d) -> DataFrame:
-    out = baselines.workload_region_sample(base(spark, d), [F.col("event_type") == "error", F.col("value") > 100], 200, row_id("events"))
+    out = replay.workload_region_sample(base(spark, d), [F.col("event_type") == "error", F.col("value") > 100], 200, row_id("events"))
     return out.groupBy("region").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(F.col("value") / F.col("__rate")), 2).alias("est"))
 
 
 @query(f"WITH r AS (SELECT *, least(1.0, 0.05 * least(1 + (event_type = 'error')::INT * 3 + (value > 100)::INT, 8))::DOUBLE AS rate FROM events) SELECT event_type, count(*) AS rows, round(sum(1 / rate), 2) AS est FROM r WHERE {uniform32_sql(EID, 'impression')} < rate * {TWO32} GROUP BY 1")
 def base_impressions(spark, d) -> DataFrame:
     hits = (F.col("event_type") == "error").cast("int") * 3 + (F.col("value") > 100).cast("int")
-    out = baselines.impression_sample(base(spark, d), hits, 0.05, row_id("events"))
+    out = replay.impression_sample(base(spark, d), hits, 0.05, row_id("events"))
     return out.groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(1 / F.col("__rate")), 2).alias("est"))
 
 
@@ -109,7 +118,7 @@ def base_slice(spark, d) -> DataFrame:
 
 @query(f"SELECT event_type, round(sum(value) / 0.1, 3) AS est FROM events WHERE {uniform32_sql(EID, 'fly')} < {int(0.1 * TWO32)} GROUP BY 1")
 def base_on_the_fly(spark, d) -> DataFrame:
-    rows = strata.uniform_sample(base(spark, d), row_id("events"), fraction=0.1, salt="fly")
+    rows = replay.uniform_sample(base(spark, d), row_id("events"), fraction=0.1, salt="fly")
     return rounded(estimators.point_estimates(rows, ["event_type"], {"est": ("sum", F.col("value"))}), est=3)
 
 
@@ -124,10 +133,20 @@ def base_synopsis_sketches(spark, d) -> DataFrame:
     return base(spark, d).groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5, 1000).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("hll_users"), F.size(F.histogram_numeric("value", F.lit(8))).alias("bins"))
 
 
-@query("WITH h AS (SELECT floor(value / 25)::BIGINT AS pos, count(*)::DOUBLE AS v FROM events WHERE value < 200 GROUP BY 1), a AS (SELECT pos >> 1 AS pos, sum(CASE WHEN pos % 2 = 0 THEN v ELSE 0 END) AS a, sum(CASE WHEN pos % 2 = 1 THEN v ELSE 0 END) AS b FROM h GROUP BY 1), h2 AS (SELECT pos, (a + b) / 2 AS v FROM a), a2 AS (SELECT pos >> 1 AS pos, sum(CASE WHEN pos % 2 = 0 THEN v ELSE 0 END) AS a, sum(CASE WHEN pos % 2 = 1 THEN v ELSE 0 END) AS b FROM h2 GROUP BY 1) SELECT 2 AS level, pos, (a - b) / 2 AS coefficient FROM a UNION ALL SELECT 1, pos, (a - b) / 2 FROM a2 UNION ALL SELECT 0, pos, (a + b) / 2 FROM a2")
+def _haar_sql(levels: int = 5) -> str:
+    ctes, parts, now = ["h0 AS (SELECT floor(value / 25)::BIGINT AS pos, count(*)::DOUBLE AS v FROM events GROUP BY 1)"], [], "h0"
+    for k in range(levels, 0, -1):
+        ctes.append(f"p{k} AS (SELECT pos >> 1 AS pos, sum(CASE WHEN pos % 2 = 0 THEN v ELSE 0 END) AS a, sum(CASE WHEN pos % 2 = 1 THEN v ELSE 0 END) AS b FROM {now} GROUP BY 1), h{k} AS (SELECT pos, (a + b) / 2 AS v FROM p{k})")
+        parts.append(f"SELECT {k} AS level, pos, (a - b) / 2 AS coefficient FROM p{k}")
+        now = f"h{k}"
+    return f"WITH {', '.join(ctes)} {' UNION ALL '.join(parts)} UNION ALL SELECT 0, pos, v FROM {now}"
+
+
+@query(_haar_sql())
 def base_synopsis_wavelet(spark, d) -> DataFrame:
-    counts = base(spark, d).where("value < 200").groupBy(F.col("vband").alias("pos")).agg(F.count(F.lit(1)).alias("v"))
-    return baselines.haar(counts, levels=2)
+    """Five levels over all bands; 32 positions make one average, bands beyond them more."""
+    counts = base(spark, d).groupBy(F.col("vband").alias("pos")).agg(F.count(F.lit(1)).alias("v"))
+    return baselines.haar(counts, levels=5)
 
 
 @query()
@@ -137,7 +156,7 @@ def base_grow_until(spark, d) -> DataFrame:
     for n in strata.ladder(4000, 500):
         part = rows.where(F.col("__rank") <= n)
         centre = part.agg(F.avg("value").alias("est"))
-        got = resample.centred_interval(resample.replicates(part, [], "avg", F.col("value"), 60), centre, []).first()
+        got = resample.centred_interval(replay.replicates(part, [], "avg", F.col("value"), 60), centre, []).first()
         out.append((n, got["half"] / got["est"]))
         if out[-1][1] < 0.04:
             break
@@ -218,7 +237,7 @@ def stream_late(spark, d) -> DataFrame:
 @query(f"WITH k AS (SELECT event_id, user_id, row_number() OVER (PARTITION BY user_id ORDER BY {uniform32_sql(EID, 'strata')}, {EID}) AS rank, count(*) OVER (PARTITION BY user_id) AS n_stratum FROM events QUALIFY rank <= 10) SELECT event_id, user_id, rank, n_stratum FROM k")
 def stream_sample_maintenance(spark, d) -> DataFrame:
     """The sample after three batches is that of all rows."""
-    out = streams.maintain_sample(streams.as_stream(spark, table(spark, d, "events"), files=3), ["user_id"], 10, row_id("events"))
+    out = streams.maintain_sample(streams.as_stream(spark, table(spark, d, "events"), files=3), ["user_id"], 10, row_id("events"), mode=replay.MODE)
     return out.select("event_id", "user_id", F.col("__rank").cast("long").alias("rank"), F.col("__n_stratum").alias("n_stratum"))
 
 
@@ -234,37 +253,13 @@ def w01_full_versus_sample(spark, d) -> DataFrame:
     """AVG in a date range by supplier: rows read and error, full scan against a stratified sample."""
     where = F.col("shipyear").between(1994, 1996)
     lines = base(spark, d, "lineitem")
-    kept = strata.stratified_sample(lines, ["l_suppkey", "shipyear"], 40, row_id("lineitem"))
+    kept = replay.stratified_sample(lines, ["l_suppkey", "shipyear"], 40, row_id("lineitem"))
     exact = lines.where(where).groupBy("l_suppkey").agg(F.avg("l_extendedprice").alias("est"))
     got = estimators.point_estimates(kept, ["l_suppkey"], {"est": ("avg", F.col("l_extendedprice"))}, where)
     size = kept.agg(F.count(F.lit(1)).alias("rows_read")).crossJoin(lines.agg(F.count(F.lit(1)).alias("rows_base")))
     return rounded(error_of(got, exact, ["l_suppkey"]), mean_error=8, max_error=8).crossJoin(size)
 
 
-_TPCH = [(("l_returnflag", "l_linestatus", "l_shipdate"), 5), (("l_discount", "l_quantity", "l_shipdate"), 4), (("l_partkey", "l_quantity"), 3), (("l_shipdate", "l_suppkey"), 4), (("l_orderkey",), 3), (("l_partkey", "l_shipdate", "l_suppkey"), 3)]
-
-
-@query("SELECT * FROM (VALUES ('l_returnflag,l_linestatus,l_shipdate', 5), ('l_discount,l_quantity,l_shipdate', 4), ('l_partkey,l_quantity', 3), ('l_shipdate,l_suppkey', 4), ('l_orderkey', 3), ('l_partkey,l_shipdate,l_suppkey', 3)) t(qcs, templates)")
-def w02_query_templates(spark, d) -> DataFrame:
-    return spark.createDataFrame([(",".join(q), n) for q, n in _TPCH], "qcs string, templates int")
-
-
-_W3 = [["event_type"], ["user_id"], ["event_type", "day"], ["vband"], ["event_type", "user_id"]]
-
-
-@query("SELECT 'event_type' AS qcs, count(*) AS cells, round(max(a), 4) AS most FROM (SELECT avg(value) AS a FROM events GROUP BY event_type) UNION ALL SELECT 'user_id', count(*), round(max(a), 4) FROM (SELECT avg(value) AS a FROM events GROUP BY user_id) UNION ALL SELECT 'event_type,day', count(*), round(max(a), 4) FROM (SELECT avg(value) AS a FROM events GROUP BY event_type, strftime(ts, '%Y-%m-%d')) UNION ALL SELECT 'vband', count(*), round(max(a), 4) FROM (SELECT avg(value) AS a FROM events GROUP BY floor(value / 25)) UNION ALL SELECT 'event_type,user_id', count(*), round(max(a), 4) FROM (SELECT avg(value) AS a FROM events GROUP BY event_type, user_id)")
-def w03_session_queries(spark, d) -> DataFrame:
-    events = base(spark, d)
-    out = [events.groupBy(*c).agg(F.avg("value").alias("a")).agg(F.lit(",".join(c)).alias("qcs"), F.count(F.lit(1)).alias("cells"), F.round(F.max("a"), 4).alias("most")) for c in _W3]
-    return reduce(DataFrame.unionByName, out)
-
-
-@query()
-def w04_optimiser_log(spark, d) -> DataFrame:
-    """200 queries over 42 column sets, and their frequencies."""
-    return workload.qcs_frequencies(workload.generated_log(spark, 200, 42)).select("qcs_key", "n")
-
-
 @query()
 def w05_budgets(spark, d) -> DataFrame:
     return samples.budget_sweep(spark, d)
@@ -285,183 +280,30 @@ def w06_error_by_sample_type(spark, d) -> DataFrame:
     """Error at equal rows of uniform, one-column and multi-column samples, for queries on rare pairs of columns: multi-column wins."""
     events = base(spark, d)
     exact = events.groupBy("event_type", "vband").agg(F.avg("value").alias("est"))
-    multi = strata.stratified_sample(events, ["event_type", "vband"], 20, row_id("events"))
+    multi = replay.stratified_sample(events, ["event_type", "vband"], 20, row_id("events"))
     n = multi.count()
     single_cap = strata.cap_for_rows(strata.group_counts(events, ["event_type"]), n).first()["cap"]
-    single = strata.stratified_sample(events, ["event_type"], single_cap, row_id("events"))
-    uniform = strata.uniform_sample(events, row_id("events"), rows=n)
+    single = replay.stratified_sample(events, ["event_type"], single_cap, row_id("events"))
+    uniform = replay.uniform_sample(events, row_id("events"), rows=n)
     out = [error_of(estimators.point_estimates(s, ["event_type", "vband"], {"est": ("avg", F.col("value"))}), exact, ["event_type", "vband"]).withColumn("sample", F.lit(name)) for name, s in (("uniform", uniform), ("one column", single), ("multi-column", multi))]
     return rounded(reduce(DataFrame.unionByName, out), mean_error=8, max_error=8).withColumn("rows", F.lit(n).cast("long"))
 
 
-@query()
-def w07_convergence(spark, d) -> DataFrame:
-    """Largest error of AVG for one user in five event types against rows read: random order and stratified order."""
-    events = base(spark, d)
-    mine = F.col("user_id") == 8
-    exact = events.where(mine).groupBy("event_type").agg(F.avg("value").alias("est"))
-    strat = strata.stratified_sample(events, ["user_id", "event_type"], 64, row_id("events"), mode="xxhash64")
-    uniform = strata.uniform_sample(events, row_id("events"), rows=8000, mode="xxhash64")
-    out = []
-    for k in (4, 8, 16):
-        part = strata.prefix(strat, k).where(mine)
-        read = part.count()
-        out.append(error_of(estimators.point_estimates(part, ["event_type"], {"est": ("avg", F.col("value"))}), exact, ["event_type"]).withColumns({"order": F.lit("stratified"), "rows_read": F.lit(read)}))
-    for n in (1000, 4000, 8000):
-        part = uniform.where(F.col("__rank") <= n)
-        out.append(error_of(estimators.point_estimates(part.where(mine), ["event_type"], {"est": ("avg", F.col("value"))}), exact, ["event_type"]).withColumns({"order": F.lit("random"), "rows_read": F.lit(n)}))
-    return reduce(DataFrame.unionByName, out)
-
-
-@query()
-def w08_partial_samples(spark, d) -> DataFrame:
-    """Selectivity of a rare cell in three samples that cover only part of its columns."""
-    catalog = Catalog(spark)
-    for phi in (["shipmonth", "l_returnflag"], ["shipmonth", "l_suppkey"], ["shipmonth", "l_linestatus"]):
-        catalog.add_stratified(d, "lineitem", phi, 16, mode="xxhash64")
-    q = Query("lineitem").where("l_suppkey = 3 AND l_partkey < 400", "l_suppkey", "l_partkey").agg(Agg("avg", "l_extendedprice", "mean"))
-    from ..plans.picker import probe
-
-    return probe(q, list(catalog.samples.values()), 16)
-
-
 @query("SELECT * FROM (VALUES ('New York', 142.0::DOUBLE), ('Cambridge', 22.0::DOUBLE)) v(city, total)")
 def w09_tiny_sessions(spark, d) -> DataFrame:
     return errors.bias_correction_tiny(spark, d)
 
 
-@query("SELECT * FROM (VALUES (0.5::DOUBLE, 500), (1.0, 500), (2.0, 1000), (4.0, 2000)) t(seconds, level)")
-def w10_time_bounds(spark, d) -> DataFrame:
-    """Seconds asked and level chosen, by a made-up clock of 0.2 s and 1 ms a row."""
-    out = []
-    for seconds in (0.5, 1.0, 2.0, 4.0):
-        ticks = iter([0.0, 0.0, 0.0, 1.2, 0.0, 2.2])
-        engine = Engine(errors._engine(spark, d).catalog, d, clock=lambda t=ticks: next(t))
-        q = Query("events").where("value > 10", "value").group_by("user_id").agg(Agg("avg", "value", "mean")).within_time(seconds)
-        engine.catalog.samples = {k: s for k, s in engine.catalog.samples.items() if not s.phi}
-        out.append((seconds, engine.run_bounded(q)[1]["level"]))
-    return spark.createDataFrame(out, "seconds double, level int")
-
-
-@query()
-def w11_error_bounds(spark, d) -> DataFrame:
-    """Error asked, claimed and true for bounds from 2 to 32 percent."""
-    engine, out = errors._engine(spark, d), []
-    q = Query("events").group_by("event_type").agg(Agg("avg", "value", "mean"))
-    exact = engine.exact(q).withColumnRenamed("mean", "est")
-    for bound in (0.02, 0.04, 0.08, 0.16, 0.32):
-        got, how = engine.run_bounded(q.within_error(bound))
-        worst = got.agg(F.max("rel")).first()[0]
-        true = error_of(got.select("event_type", "est"), exact, ["event_type"]).first()
-        out.append((bound, float(worst), float(true["max_error"]), how["level"] or 0))
-    return spark.createDataFrame(out, "bound double, claimed double, true_error double, level int")
-
-
-@query("SELECT 'selective' AS suite, round(avg(value), 4) AS est, count(*) AS rows FROM events WHERE user_id = 8 AND event_type = 'error' UNION ALL SELECT 'bulk', round(avg(value), 4), count(*) FROM events WHERE value >= 0")
-def w12_selective_and_bulk(spark, d) -> DataFrame:
-    events = base(spark, d)
-    one = lambda name, cond: events.where(cond).agg(F.lit(name).alias("suite"), F.round(F.avg("value"), 4).alias("est"), F.count(F.lit(1)).alias("rows"))
-    return one("selective", "user_id = 8 AND event_type = 'error'").unionByName(one("bulk", "value >= 0"))
-
-
-@query()
-def w13_trace_analysis(spark, d) -> DataFrame:
-    """Coverage and stability of two generated logs."""
-    out = []
-    for name, n, sets in (("first", 2000, 40), ("second", 5000, 90)):
-        log = workload.generated_log(spark, n, sets)
-        cover = workload.qcs_coverage_cdf(log).where(F.col("share_of_sets") >= 0.2).agg(F.min("share_of_queries").alias("top_20_percent"))
-        seen = workload.qcs_stability(log).where("step = 4").select(F.col("share_of_sets").alias("sets_after_40_percent"))
-        out.append(cover.crossJoin(seen).withColumn("log", F.lit(name)))
-    return out[0].unionByName(out[1])
-
-
-@query()
-def w14_estimation_accuracy(spark, d) -> DataFrame:
-    """Verdict on bars of each aggregate: averages are correct, extremes are not."""
-    events, n, trials = base(spark, d), table(spark, d, "events").count(), 40
-    rows = sample(spark, d, 2000)
-    out = []
-    for kind in ("avg", "sum", "count", "min", "max"):
-        truth = diagnostic.true_interval(events, row_id("events"), [], kind, F.col("value"), 2000, n, trials, predicate=F.col("value") > 10, mode="xxhash64")
-        kept = rows.where("value > 10")
-        centre = kept.agg(estimators.weighted(kind, F.col("value").cast("double"), 1 / F.col("__rate")).alias("est"))
-        bars = [resample.centred_interval(resample.replicates(kept, [], kind, F.col("value"), 60, size="normalised", sample_rows=2000, salt=f"boot{j}"), centre, []).select("half") for j in range(3)]
-        joined = reduce(DataFrame.unionByName, bars).crossJoin(truth.select(F.col("half").alias("true_half")))
-        out.append(joined.agg(F.lit(kind).alias("kind"), F.round(F.avg(diagnostic.deviation(F.col("half"), F.col("true_half"))), 4).alias("mean_delta")))
-    return reduce(DataFrame.unionByName, out)
-
-
-@query()
-def w15_aggregate_mix(spark, d) -> DataFrame:
-    return workload.agg_mix(workload.generated_log(spark, 2000, 40))
-
-
-@query()
-def w16_diagnostic_study(spark, d) -> DataFrame:
-    return errors.diagnose_bootstrap(spark, d)
-
-
-@query()
-def w17_closed_form_set(spark, d) -> DataFrame:
-    """Every closed-form aggregate with its bars."""
-    engine = errors._engine(spark, d)
-    q = Query("events").group_by("event_type").agg(*[Agg(k, "value", k) for k in ("avg", "count", "sum", "std", "var")])
-    found = next(s for s in engine.catalog.samples.values() if not s.phi)
-    return engine.answer(q, found).select("event_type", "name", "est", "half", "rel")
-
-
-@query()
-def w18_bootstrap_set(spark, d) -> DataFrame:
-    """Ratio of sums, average of per-user sums, largest daily count, a trimmed mean: bars by bootstrap."""
-    rows, b = sample(spark, d, 2000), 40
-    reps = resample.attach_weights(rows, b)
-    w = F.col("__w") / F.col("__rate")
-    plain = rows.withColumns({"__b": F.lit(-1), "__w": F.lit(1.0)}).select(*reps.columns)
-    every = plain.unionByName(reps)
-    ratio = every.groupBy("__b").agg((F.sum(w * F.col("value") * (F.col("event_type") == "error").cast("double")) / F.sum(w * F.col("value"))).alias("est"))
-    nested = every.groupBy("__b", "user_id").agg(F.sum(w * F.col("value")).alias("x")).groupBy("__b").agg(F.avg("x").alias("est"))
-    daily = every.groupBy("__b", "day").agg(F.sum(w).alias("x")).groupBy("__b").agg(F.max("x").alias("est"))
-
-    @F.pandas_udf(T.DoubleType())
-    def trimmed(values: pd.Series, weights: pd.Series) -> float:
-        repeated = values.repeat(weights.round().clip(lower=0).astype(int)).sort_values()
-        cut = len(repeated) // 10
-        return float(repeated.iloc[cut : len(repeated) - cut].mean()) if len(repeated) else float("nan")
-
-    trim = every.groupBy("__b").agg(trimmed(F.col("value"), F.col("__w")).alias("est"))
-    out = []
-    for name, each in (("ratio", ratio), ("per user", nested), ("daily maximum", daily), ("trimmed mean", trim)):
-        got = resample.centred_interval(each.where("__b >= 0"), each.where("__b < 0").select("est"), [])
-        out.append(got.withColumn("name", F.lit(name)))
-    return reduce(DataFrame.unionByName, out)
-
-
 @query("SELECT * FROM (VALUES ('naive', 21), ('consolidated', 1)) t(plan, scans)")
 def w19_scans(spark, d) -> DataFrame:
     """Scans in the plans of 20 resamples and the plain answer: one each, or one for all."""
-    rows = strata.uniform_sample(base(spark, d), row_id("events"), fraction=0.2, mode="xxhash64")
-    naive = resample.naive_replicates(rows, [], "avg", F.col("value"), 20, mode="xxhash64").unionByName(rows.agg(F.avg("value").alias("est")).withColumn("__b", F.lit(-1)))
-    one = resample.replicates(rows, [], "avg", F.col("value"), 20, mode="xxhash64", shrink=False)
+    rows = replay.uniform_sample(base(spark, d), row_id("events"), fraction=0.2, mode="xxhash64")
+    naive = replay.naive_replicates(rows, [], "avg", F.col("value"), 20, mode="xxhash64").unionByName(rows.agg(F.avg("value").alias("est")).withColumn("__b", F.lit(-1)))
+    one = replay.replicates(rows, [], "avg", F.col("value"), 20, mode="xxhash64", shrink=False)
     scans = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("Relation [")
     return spark.createDataFrame([("naive", scans(naive)), ("consolidated", scans(one))], "plan string, scans int")
 
 
-@query()
-def w20_parallelism_and_cache(spark, d) -> DataFrame:
-    """Seconds of one bootstrap answer by partitions and by cached input."""
-    rows, out = sample(spark, d, 4000), []
-    for cached in (False, True):
-        kept = rows.persist() if cached else rows
-        for parts in (1, 4, 16):
-            began = time.perf_counter()
-            resample.replicates(kept.coalesce(parts), [], "avg", F.col("value"), 40).write.format("noop").mode("overwrite").save()
-            out.append((cached, parts, time.perf_counter() - began))
-        if cached:
-            kept.unpersist()
-    return spark.createDataFrame(out, "cached boolean, partitions int, seconds double")
-
-
 @query("WITH p AS (SELECT CAST(len(regexp_extract_all(html, '<a ')) AS DOUBLE) AS links FROM pages) SELECT 'page links' AS name, round(avg(links), 6) AS est FROM p UNION ALL SELECT 'chars ' || lang, round(avg(n_chars), 6) FROM documents GROUP BY lang UNION ALL SELECT 'turns', round(avg(n), 6) FROM (SELECT count(*) AS n FROM conversations GROUP BY conv_id)")
 def w21_pages_and_tables(spark, d) -> DataFrame:
     @F.pandas_udf(T.DoubleType())
@@ -486,58 +328,12 @@ def w23_single_column_storage(spark, d) -> DataFrame:
     return reduce(DataFrame.unionByName, out)
 
 
-@query()
-def w24_intro_query(spark, d) -> DataFrame:
-    """COUNT of all errors (not by user), within 10 % and then within a time."""
-    engine = errors._engine(spark, d)
-    q = Query("events").where("event_type = 'error'", "event_type").agg(Agg("count", "value", "n"))
-    by_error = engine.run_bounded(q.within_error(0.1))[0].select("name", "est", "half", F.lit("error").alias("bound"))
-    return by_error.unionByName(engine.run_bounded(q.within_time(2.0))[0].select("name", "est", "half", F.lit("time").alias("bound")))
-
-
-@query("SELECT l_returnflag, 'mean' AS name FROM lineitem GROUP BY 1 UNION ALL SELECT l_returnflag, 'top' FROM lineitem GROUP BY 1")
-def trusted_or_exact_cells(spark, d) -> DataFrame:
-    """Cells of a checked answer: bars of MAX are not trusted, so its cells are exact."""
-    n = table(spark, d, "lineitem").count()
-    catalog = Catalog(spark)
-    found = catalog.add_uniform(d, "lineitem", n // 4, mode="xxhash64")
-    q = Query("lineitem").group_by("l_returnflag").agg(Agg("avg", "l_extendedprice", "mean"), Agg("max", "l_extendedprice", "top"))
-    out = Engine(catalog, d).trusted_or_exact(q, found, errors.part_sizes(n // 4, 40), 40, b=30)
-    return out.select("l_returnflag", "name")
-
-
-@query()
-def overheads(spark, d) -> DataFrame:
-    """Seconds of the plain query on the sample, of error bars besides, and of diagnostics besides; one pass and naive."""
-    n = table(spark, d, "lineitem").count()
-    catalog = Catalog(spark)
-    found = catalog.add_uniform(d, "lineitem", n // 2, mode="xxhash64")
-    q = Query("lineitem").where("l_quantity < 40", "l_quantity").group_by("l_returnflag").agg(Agg("avg", "l_extendedprice", "mean"))
-    engine, x = Engine(catalog, d), F.col("l_extendedprice")
-    kept = found.rows.where(q.condition)
-
-    def took(df: DataFrame) -> float:
-        began = time.perf_counter()
-        df.write.format("noop").mode("overwrite").save()
-        return time.perf_counter() - began
-
-    plain = lambda: kept.groupBy("l_returnflag").agg(F.avg(x).alias("est"))
-    took(plain())
-    query_s = took(plain())
-    bars_s = took(engine.answer(q, found))
-    checked_s = took(engine.checked(q, found, errors.part_sizes(n // 2, 50), 50))
-    naive_s = took(resample.naive_replicates(kept, ["l_returnflag"], "avg", x, 20, mode="xxhash64"))
-    boot_s = took(resample.replicates(kept, ["l_returnflag"], "avg", x, 20, mode="xxhash64", shrink=False))
-    rows = [("one pass, closed form", query_s, max(0.0, bars_s - query_s), max(0.0, checked_s - bars_s)), ("one pass, bootstrap of 20", query_s, max(0.0, boot_s - query_s), 0.0), ("naive, bootstrap of 20", query_s, max(0.0, naive_s - query_s), 0.0)]
-    return spark.createDataFrame(rows, "plan string, query_s double, error_s double, diagnostics_s double")
-
-
 @query()
 def redundant_tasks(spark, d) -> DataFrame:
     """Eleven chunk jobs, of which the first ten to end give the answer."""
     from ..operators import parallel
 
-    chunked = strata.chunked(base(spark, d), 11, row_id("events"))
+    chunked = replay.chunked(base(spark, d), 11, row_id("events"))
     done, late = parallel.first_chunks(spark, lambda i: parallel.average_state(chunked.where(F.col("__chunk") == i), F.col("value")), 10)
     mean, sd, n = parallel.merged_average(done)
     return spark.createDataFrame([(len(done), len(late), mean, Z * sd / n**0.5, n)], "chunks int, cancelled int, est double, half double, n long")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import DataFrame
@@ -9,10 +10,11 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import TWO32, poisson_weight, poisson_weight_sql, uniform32, uniform32_sql, z_of
 from ..operators import diagnostic, estimators, resample, strata
-from ..plans.engine import Engine, weight_anchor
+from ..plans.engine import Engine
 from ..plans.spec import Agg, Query
 from ..sources.catalog import Catalog
 from ..sources.tables import row_id, row_id_sql, table, with_strata, with_strata_sql
+from . import replay
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
@@ -35,7 +37,7 @@ def base(spark, d, name: str = "events") -> DataFrame:
 
 def sample(spark, d, rows: int = N, name: str = "events") -> DataFrame:
     """A uniform sample with hidden columns."""
-    return strata.uniform_sample(base(spark, d, name), row_id(name), rows=rows)
+    return replay.uniform_sample(base(spark, d, name), row_id(name), rows=rows)
 
 
 def sample_sql(rows: int = N, name: str = "events") -> str:
@@ -91,8 +93,7 @@ def est_std(spark, d) -> DataFrame:
 
 @query(f"WITH {S} SELECT event_type, round(quantile_cont(value, 0.9), 4) AS est FROM s GROUP BY 1")
 def est_quantile(spark, d) -> DataFrame:
-    rows = sample(spark, d).withColumn("__rate", F.lit(1.0))
-    return rounded(rows.groupBy("event_type").agg(estimators.weighted("quantile", F.col("value"), F.lit(1.0), 0.9).alias("est")), est=4)
+    return rounded(estimators.quantile_interval(sample(spark, d), ["event_type"], F.col("value"), 0.9).select("event_type", "est"), est=4)
 
 
 @query(f"WITH {S} SELECT event_type, min(value) AS lo, max(value) AS hi FROM s GROUP BY 1")
@@ -174,7 +175,7 @@ _STRATA = f"s AS (SELECT *, event_id::VARCHAR AS rid, row_number() OVER (PARTITI
 
 
 def stratified(spark, d, k: int = 20) -> DataFrame:
-    return strata.stratified_sample(base(spark, d), ["user_id"], k, row_id("events"))
+    return replay.stratified_sample(base(spark, d), ["user_id"], k, row_id("events"))
 
 
 @query(f"WITH {_STRATA}, p AS (SELECT user_id, count(*)::DOUBLE AS m, sum(value) AS s1, sum(value**2) AS s2, max(tx) AS tx, least(20, max(tx)) AS nx FROM s WHERE event_type = 'error' GROUP BY 1) SELECT round(sum(tx / nx * s1), 2) AS est, round({Z} * sqrt(sum(tx**2 * (1 - nx / tx) * greatest(s2 - s1**2 / nx, 0) / greatest(nx - 1, 1) / nx)), 3) AS half, sum(m)::BIGINT AS m FROM p")
@@ -183,11 +184,14 @@ def cf_stratified(spark, d) -> DataFrame:
     return rounded(out, est=2, half=3)
 
 
-@query(f"WITH m AS (SELECT avg(value) AS a, stddev_pop(value) AS sd, max(value) - min(value) AS r FROM events), e AS (SELECT unnest([0.02, 0.05, 0.1, 0.2]) AS e) SELECT e::DOUBLE AS error, CAST(ceil(({Z} * sd / (e * a))**2) AS BIGINT) AS closed, CAST(ceil(ln(2 / 0.05) / 2 * (r / (e * a))**2) AS BIGINT) AS hoeffding FROM m, e")
+@query(lambda: f"WITH {S}, {_weights_sql()}, be AS (SELECT b, sum(value * w0) / sum(w0) AS e FROM q GROUP BY b), bh AS (SELECT {Z} * stddev_samp(e) AS h FROM be), m AS (SELECT avg(value) AS a, stddev_pop(value) AS sd, max(value) - min(value) AS r FROM events), e AS (SELECT unnest([0.02, 0.05, 0.1, 0.2]) AS e) SELECT e::DOUBLE AS error, CAST(ceil(({Z} * sd / (e * a))**2) AS BIGINT) AS closed, CAST(ceil(ln(2 / 0.05) / 2 * (r / (e * a))**2) AS BIGINT) AS hoeffding, CAST(ceil({N} * (h / (e * a))**2) AS BIGINT) AS bootstrap FROM m, e, bh")
 def sizes_by_technique(spark, d) -> DataFrame:
     """Rows that each technique asks for, by relative error: the tail bound asks for orders of magnitude more."""
     m = base(spark, d).agg(F.avg("value").alias("a"), F.stddev_pop("value").alias("sd"), (F.max("value") - F.min("value")).alias("r")).first()
-    return spark.createDataFrame([(e, estimators.rows_for_error(m["a"], m["sd"], e), estimators.hoeffding_rows(m["a"], m["r"], e)) for e in (0.02, 0.05, 0.1, 0.2)], "error double, closed long, hoeffding long")
+    rows = sample(spark, d)
+    boot = resample.centred_interval(replay.replicates(rows, [], "avg", F.col("value"), B, shrink=False), rows.agg(F.avg("value").alias("est")), [], form="sigma").first()["half"]
+    boot_rows = lambda e: math.ceil(N * (boot / (e * m["a"])) ** 2)  # noqa: E731  (by the law of the square root)
+    return spark.createDataFrame([(e, estimators.rows_for_error(m["a"], m["sd"], e), estimators.hoeffding_rows(m["a"], m["r"], e), boot_rows(e)) for e in (0.02, 0.05, 0.1, 0.2)], "error double, closed long, hoeffding long, bootstrap long")
 
 
 @query(f"WITH m AS (SELECT avg(l_extendedprice) AS a, stddev_pop(l_extendedprice) AS sd FROM lineitem) SELECT CAST(ceil(({Z} * sd / (0.05 * a))**2) AS BIGINT) AS rows FROM m")
@@ -219,20 +223,20 @@ def _weights_sql(where: str = "TRUE", salt: str = "boot", b: int = B) -> str:
 
 @query(f"WITH {sample_sql(300)}, w AS (SELECT {poisson_weight_sql(uniform32_sql('event_id::VARCHAR', 'p'))} AS w FROM events) SELECT w::INT AS w, count(*) AS n FROM w GROUP BY 1")
 def poisson_weights(spark, d) -> DataFrame:
-    w = poisson_weight(uniform32(F.col("event_id").cast("string"), "p"))
+    w = poisson_weight(uniform32(F.col("event_id").cast("string"), "p", replay.MODE))
     return base(spark, d).select(w.alias("w")).groupBy("w").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query(f"WITH w AS (SELECT {poisson_weight_sql(uniform32_sql('event_id::VARCHAR', 'p'), 2.5)} AS w FROM events) SELECT w::INT AS w, count(*) AS n FROM w GROUP BY 1")
 def poisson_weights_rate(spark, d) -> DataFrame:
     """Weights of another rate."""
-    w = poisson_weight(uniform32(F.col("event_id").cast("string"), "p"), 2.5)
+    w = poisson_weight(uniform32(F.col("event_id").cast("string"), "p", replay.MODE), 2.5)
     return base(spark, d).select(w.alias("w")).groupBy("w").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query(f"WITH {S}, {_weights_sql()} SELECT b::INT AS b, sum(w0)::BIGINT AS size FROM r GROUP BY 1")
 def resample_sizes(spark, d) -> DataFrame:
-    return resample.resample_sizes(sample(spark, d), B).select(F.col("__b").alias("b"), "size")
+    return replay.resample_sizes(sample(spark, d), B).select(F.col("__b").alias("b"), "size")
 
 
 def _half_sql(b: str = f"{B}") -> str:
@@ -250,7 +254,7 @@ def _boot_sql(rep: str, point: str, where: str = "TRUE", digits: int = 4, keys:
 def _boot(spark, d, kind: str, where: str = "TRUE", digits: int = 4, cell: list[str] | None = None, rows: DataFrame | None = None, **options) -> DataFrame:
     cell = ["event_type"] if cell is None else cell
     kept = (sample(spark, d) if rows is None else rows).where(where)
-    reps = resample.replicates(kept, cell, kind, F.col("value"), B, **options)
+    reps = replay.replicates(kept, cell, kind, F.col("value"), B, **options)
     centre = kept.groupBy(*cell).agg(estimators.weighted(kind, F.col("value").cast("double"), 1 / F.col("__rate")).alias("est"))
     return rounded(resample.centred_interval(reps, centre, cell).select(*cell, "est", "half"), est=digits, half=digits)
 
@@ -286,7 +290,7 @@ def boot_count(spark, d) -> DataFrame:
     return _boot(spark, d, "count", "value > 10", size="normalised", sample_rows=N)
 
 
-@query(_boot_sql("min(CASE WHEN w > 0 THEN value END)", "min(value)"))
+@query(_boot_sql("min(CASE WHEN w0 > 0 THEN value END)", "min(value)"))
 def boot_min_max(spark, d) -> DataFrame:
     return _boot(spark, d, "min")
 
@@ -309,7 +313,7 @@ def boot_stratified(spark, d) -> DataFrame:
 def boot_nested(spark, d) -> DataFrame:
     """AVG over users of SUM(value): weights stand at the base, replicates are carried through both levels."""
     rows = sample(spark, d)
-    inner = resample.attach_weights(rows, B).groupBy("__b", "user_id").agg(F.sum(F.col("value") * F.col("__w") / F.col("__rate")).alias("x"))
+    inner = replay.attach_weights(rows, B).groupBy("__b", "user_id").agg(F.sum(F.col("value") * F.col("__w") / F.col("__rate")).alias("x"))
     reps = inner.groupBy("__b").agg(F.avg("x").alias("est"))
     centre = rows.groupBy("user_id").agg(F.sum(F.col("value") / F.col("__rate")).alias("x")).agg(F.avg("x").alias("est"))
     return rounded(resample.centred_interval(reps, centre, []).select("est", "half"), est=3, half=3)
@@ -322,14 +326,14 @@ _EXACT = f"n AS (SELECT *, row_number() OVER (ORDER BY rid) - 1 AS pos FROM s),
 def boot_exact(spark, d) -> DataFrame:
     """Resamples of exactly n rows with replacement: the baseline for small n."""
     rows = sample(spark, d, 500)
-    reps = resample.exact_resamples(rows, B, 500).groupBy("__b").agg((F.sum(F.col("value") * F.col("__w")) / F.sum("__w")).alias("est"))
+    reps = replay.exact_resamples(rows, B, 500).groupBy("__b").agg((F.sum(F.col("value") * F.col("__w")) / F.sum("__w")).alias("est"))
     return rounded(resample.centred_interval(reps, rows.agg(F.avg("value").alias("est")), []).select("est", "half"), est=4, half=4)
 
 
 @query(f"WITH {S}, {_weights_sql()}, e AS (SELECT event_type, b, sum(value * w) / sum(w) AS e FROM q GROUP BY 1, 2), c AS (SELECT event_type, avg(value) AS est FROM s GROUP BY 1) SELECT event_type, round({_half_sql()}, 4) AS by_order, round({Z} * stddev_samp(e), 4) AS by_sigma, round((quantile_cont(e, 0.975) - quantile_cont(e, 0.025)) / 2, 4) AS by_percentile FROM e JOIN c USING (event_type) GROUP BY event_type")
 def centred_interval(spark, d) -> DataFrame:
     rows = sample(spark, d)
-    reps = resample.replicates(rows, ["event_type"], "avg", F.col("value"), B)
+    reps = replay.replicates(rows, ["event_type"], "avg", F.col("value"), B)
     centre = rows.groupBy("event_type").agg(F.avg("value").alias("est"))
     parts = [resample.centred_interval(reps, centre, ["event_type"], form=f).select("event_type", F.round("half", 4).alias(f"by_{f}")) for f in ("order", "sigma", "percentile")]
     return reduce(lambda a, b: a.join(b, "event_type"), parts)
@@ -347,7 +351,7 @@ def auto_b(spark, d) -> DataFrame:
 def naive_bootstrap(spark, d) -> DataFrame:
     """One subquery per resample; the same weights as the single scan without shrinking."""
     rows = sample(spark, d)
-    reps = resample.naive_replicates(rows, ["event_type"], "avg", F.col("value"), B)
+    reps = replay.naive_replicates(rows, ["event_type"], "avg", F.col("value"), B)
     centre = rows.groupBy("event_type").agg(F.avg("value").alias("est"))
     return rounded(resample.centred_interval(reps, centre, ["event_type"]).select("event_type", "est", "half"), est=4, half=4)
 
@@ -362,7 +366,7 @@ def consolidated_bootstrap(spark, d) -> DataFrame:
 def columns_bootstrap(spark, d) -> DataFrame:
     """The same answer with one aggregate per replicate."""
     rows = sample(spark, d)
-    reps = resample.replicates_columns(rows, ["event_type"], "avg", F.col("value"), B)
+    reps = replay.replicates_columns(rows, ["event_type"], "avg", F.col("value"), B)
     centre = rows.groupBy("event_type").agg(F.avg("value").alias("est"))
     return rounded(resample.centred_interval(reps, centre, ["event_type"]).select("event_type", "est", "half"), est=4, half=4)
 
@@ -379,7 +383,7 @@ def arrow_bootstrap(spark, d) -> DataFrame:
 def late_weights(spark, d) -> DataFrame:
     """Weights after the filter: only surviving rows are multiplied."""
     rows = sample(spark, d).where("event_type = 'error' AND value > 50")
-    return resample.attach_weights(rows, B, shrink=False).groupBy(F.col("__b").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("__w"), 2).alias("w"))
+    return replay.attach_weights(rows, B, shrink=False).groupBy(F.col("__b").alias("b")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("__w"), 2).alias("w"))
 
 
 # -- truth, classes, diagnostics
@@ -395,16 +399,16 @@ def _truth_sql(agg: str, trials: int = _TRIALS, n: int = N) -> str:
 @query(f"WITH {_truth_sql('avg(value)')} SELECT event_type, round(truth, 4) AS truth, round(half, 4) AS half FROM ti")
 def true_interval(spark, d) -> DataFrame:
     events = base(spark, d)
-    return rounded(diagnostic.true_interval(events, row_id("events"), ["event_type"], "avg", F.col("value"), N, events.count(), _TRIALS), truth=4, half=4)
+    return rounded(replay.true_interval(events, row_id("events"), ["event_type"], "avg", F.col("value"), N, events.count(), _TRIALS), truth=4, half=4)
 
 
 def _trial_bars(spark, d, kind: str, trials: int = _TRIALS) -> DataFrame:
     """(event_type, trial, est, half, truth, true_half): normal bars for AVG or MAX-like plug-ins on independent samples."""
     events = base(spark, d)
     n = events.count()
-    drawn = events.withColumn("__rid", row_id("events")).withColumn("t", F.explode(F.sequence(F.lit(0), F.lit(trials - 1)))).where(uniform32(F.concat_ws("|", F.col("t").cast("string"), F.col("__rid")), "trial") < int(TWO32 * N / n))
+    drawn = events.withColumn("__rid", row_id("events")).withColumn("t", F.explode(F.sequence(F.lit(0), F.lit(trials - 1)))).where(uniform32(F.concat_ws("|", F.col("t").cast("string"), F.col("__rid")), "trial", replay.MODE) < int(TWO32 * N / n))
     bars = drawn.groupBy("event_type", "t").agg(F.avg("value").alias("est"), (Z * F.stddev_samp("value") / F.sqrt(F.count("value"))).alias("half"))
-    truth = diagnostic.true_interval(events, row_id("events"), ["event_type"], kind, F.col("value"), N, n, trials)
+    truth = replay.true_interval(events, row_id("events"), ["event_type"], kind, F.col("value"), N, n, trials)
     return bars.join(truth.withColumnRenamed("half", "true_half"), "event_type")
 
 
@@ -451,7 +455,8 @@ def diagnose_closed_form(spark, d) -> DataFrame:
 
 def part_sizes(n: int, p: int) -> list[int]:
     """Three part sizes, doubling, of which the largest gives p parts of n rows."""
-    return [max(2, n // (4 * p)), max(3, n // (2 * p)), max(4, n // p)]
+    least = max(2, n // (4 * p))
+    return [least, 2 * least, 4 * least]
 
 
 @query()
@@ -505,26 +510,16 @@ def diagnostic_confusion(spark, d) -> DataFrame:
 # -- bounded answers
 
 
-def _engine(spark, d) -> Engine:
+def _engine(spark, d, clock=None) -> Engine:
     catalog = Catalog(spark)
-    catalog.add_uniform(d, "events", 4000, smallest=500)
-    catalog.add_stratified(d, "events", ["event_type"], 400)
-    return Engine(catalog, d)
+    catalog.add_uniform(d, "events", 4000, mode=replay.MODE, smallest=500)
+    catalog.add_stratified(d, "events", ["event_type"], 400, mode=replay.MODE)
+    return Engine(catalog, d, mode=replay.MODE, **({"clock": clock} if clock else {}))
 
 
 _Q = Query("events").where("value > 10", "value").group_by("event_type").agg(Agg("avg", "value", "mean"))
 
 
-@query()
-def one_pass_answer(spark, d) -> DataFrame:
-    """Answers, intervals and verdicts of a grouped average, sum and count."""
-    n = table(spark, d, "lineitem").count()
-    catalog = Catalog(spark)
-    found = catalog.add_uniform(d, "lineitem", n // 2, mode="xxhash64")
-    q = Query("lineitem").where("l_quantity < 40", "l_quantity").group_by("l_returnflag").agg(Agg("avg", "l_extendedprice", "mean"), Agg("sum", "l_extendedprice", "total"), Agg("count", "l_extendedprice", "n"))
-    return Engine(catalog, d).checked(q, found, part_sizes(n // 2, 50), 50, rho=0.9)
-
-
 @query()
 def bounded_error_query(spark, d) -> DataFrame:
     return _engine(spark, d).run_bounded(_Q.within_error(0.1))[0]
@@ -544,8 +539,8 @@ def fallback_exact(spark, d) -> DataFrame:
 
 @query()
 def step_up(spark, d) -> DataFrame:
-    """Levels tried for a 5 % bound, and their worst relative error."""
-    _, how = _engine(spark, d).run_bounded(_Q.within_error(0.05))
+    """Levels tried for a 6 % bound, and their worst relative error."""
+    _, how = _engine(spark, d).run_bounded(_Q.within_error(0.06))
     return spark.createDataFrame([(int(a), float(b)) for a, b in how["steps"]], "level int, rel double")
 
 
@@ -571,38 +566,10 @@ def error_profile(spark, d) -> DataFrame:
     return profile(_Q, found, 500, 0.05).select("event_type", F.round("est", 5).alias("est"), F.round("rel", 6).alias("rel"))
 
 
-@query("SELECT * FROM (VALUES (1000::BIGINT, 3.0::DOUBLE), (2000, 5.0), (4000, 9.0)) t(rows, seconds)")
-def latency_rows_profile(spark, d) -> DataFrame:
-    """A line through timed levels; the clock is made up: 1 second and 2 milliseconds a row."""
-    from ..plans.picker import latency_profile
-
-    ticks = iter([0.0, 2.0, 0.0, 3.0, 0.0, 5.0])
-    model = latency_profile(lambda level: level, [500, 1000, 2000], clock=lambda: next(ticks))
-    return spark.createDataFrame([(n, round(model.seconds(n), 6)) for n in (1000, 2000, 4000)], "rows long, seconds double")
-
-
-@query()
-def elp_choice(spark, d) -> DataFrame:
-    """Rows that each sample needs for 4 % on a rare cell, and the cheapest."""
-    from ..plans.picker import error_profile as profile
-
-    q = Query("events").where("user_id = 8", "user_id").agg(Agg("avg", "value", "mean"))
-    out = []
-    for s in _engine(spark, d).catalog.samples.values():
-        r = profile(q, s, s.cap, 0.04).first()
-        out.append((s.sample_id, None if r is None else r["rows_needed"], None if r is None or r["rel"] is None else round(r["rel"], 6)))
-    return spark.createDataFrame(out, "sample_id string, rows_needed long, rel double")
-
-
-@query("SELECT * FROM (VALUES (1, 'scan events'), (2, 'filter (value > 10)')) t(place, operator)")
-def weight_anchor_plan(spark, d) -> DataFrame:
-    return spark.createDataFrame(list(enumerate(weight_anchor(_Q), 1)), "place int, operator string")
-
-
 @query(f"WITH {S} SELECT round(avg(value), 6) AS est, count(*) AS n FROM s WHERE CAST(floor({uniform32_sql('event_id::VARCHAR', 'chunk')} * 11 / {TWO32}) AS INT) < 10")
 def redundant_chunks(spark, d) -> DataFrame:
     """One chunk in eleven may be left out: the first ten to end are a random sample of their own."""
-    parts = strata.chunked(sample(spark, d).drop("__rank"), 11, row_id("events"))
+    parts = replay.chunked(sample(spark, d).drop("__rank"), 11, row_id("events"))
     return parts.where(F.col("__chunk") < 10).agg(F.round(F.avg("value"), 6).alias("est"), F.count(F.lit(1)).alias("n"))
 
 
@@ -628,3 +595,6 @@ def topk_estimates(spark, d) -> DataFrame:
     order = Window.orderBy(F.desc("est"), "user_id")
     ranked = first.withColumns({"place": F.row_number().over(order).cast("long"), "__below": F.lead(F.col("est") + F.col("half")).over(order)})
     return ranked.where("place <= 5").select("place", "user_id", F.round("est", 2).alias("est"), (F.col("est") - F.col("half") <= F.col("__below")).alias("maybe_swapped"))
+
+
+ORACLE.update({k: q() for k, q in ORACLE.items() if callable(q)})  # those that are written with pieces from further below

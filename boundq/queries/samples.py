@@ -10,6 +10,7 @@ from ..operators import chooser, strata
 from ..plans import workload
 from ..sources.shared import scratch
 from ..sources.tables import row_id, row_id_sql, table, with_strata, with_strata_sql
+from . import replay
 
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
@@ -38,14 +39,12 @@ _LOG_SQL = f"""log AS (SELECT o_orderkey AS qid, row_number() OVER (ORDER BY o_o
 
 
 def order_log(spark, d) -> DataFrame:
-    from pyspark.sql import Window
-
-    orders = table(spark, d, "orders")
+    orders = strata.numbered(table(spark, d, "orders"), "o_orderkey")
     place = F.least(F.lit(6), F.floor(F.log(1 + F.col("o_custkey") % 400) * 1.2)).cast("int")
     sets = F.array(*[F.array(*[F.lit(c) for c in s.split(",")]) for s in _SETS])
     aggs = F.array(*[F.lit(a) for a in ("min", "count", "avg", "sum", "udf", "max", "count", "min")])
     dims = F.array(F.lit("customer"), F.lit("nation"))
-    return orders.select(F.col("o_orderkey").alias("qid"), F.row_number().over(Window.orderBy("o_orderkey")).alias("seq"), F.lit("orders").alias("tbl"), F.get(sets, place).alias("qcs"), F.concat("o_orderstatus", F.lit("="), (F.col("o_custkey") % 20).cast("string")).alias("preds"), F.slice(dims, 1, (F.col("o_custkey") % 3).cast("int")).alias("joins"), F.get(aggs, (F.col("o_custkey") % 8).cast("int")).alias("agg"))
+    return orders.select(F.col("o_orderkey").alias("qid"), (F.col("__pos") + 1).alias("seq"), F.lit("orders").alias("tbl"), F.get(sets, place).alias("qcs"), F.concat("o_orderstatus", F.lit("="), (F.col("o_custkey") % 20).cast("string")).alias("preds"), F.slice(dims, 1, (F.col("o_custkey") % 3).cast("int")).alias("joins"), F.get(aggs, (F.col("o_custkey") % 8).cast("int")).alias("agg"))
 
 
 @query(f"WITH {_LOG_SQL} SELECT qid, qcs_key FROM log")
@@ -139,9 +138,9 @@ def cap_for_budget(spark, d) -> DataFrame:
 
 @query(f"WITH c AS (SELECT vband, count(*) AS cnt FROM {E_SQL} GROUP BY 1), g AS (SELECT count(*) AS g FROM c), n AS (SELECT max(n) AS n FROM range(0, 60000) t(n), g WHERE (SELECT sum(least(cnt, floor(n / g))) FROM c) <= 2500) SELECT CAST(floor(n / g) AS BIGINT) AS cap FROM n, g")
 def cap_as_printed(spark, d) -> DataFrame:
-    """The largest equal share per group, whose floor is the same cap."""
+    """The largest equal share per group, whose floor is the same cap; found by halving instead of from prefix sums."""
     counts = strata.group_counts(base(spark, d, "events"), ["vband"])
-    return strata.cap_for_rows(counts, 2500).select("cap")
+    return spark.createDataFrame([(strata.cap_by_shares(counts, 2500),)], "cap long")
 
 
 _LU = uniform32_sql(row_id_sql("lineitem"), "uniform")
@@ -149,20 +148,20 @@ _LU = uniform32_sql(row_id_sql("lineitem"), "uniform")
 
 @query(f"SELECT l_orderkey, l_partkey, l_suppkey, l_linenumber, l_extendedprice, 0.02::DOUBLE AS rate FROM lineitem WHERE {_LU} < {int(0.02 * TWO32)}")
 def uniform_fraction(spark, d) -> DataFrame:
-    out = strata.uniform_sample(table(spark, d, "lineitem"), row_id("lineitem"), fraction=0.02)
+    out = replay.uniform_sample(table(spark, d, "lineitem"), row_id("lineitem"), fraction=0.02)
     return out.select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice", F.col("__rate").alias("rate"))
 
 
 @query(f"SELECT l_orderkey, l_partkey, l_suppkey, l_linenumber, row_number() OVER (ORDER BY {_LU}, {row_id_sql('lineitem')}) AS rank, round(2000 / (SELECT count(*) FROM lineitem), 10) AS rate FROM lineitem QUALIFY rank <= 2000")
 def uniform_exact_n(spark, d) -> DataFrame:
-    out = strata.uniform_sample(table(spark, d, "lineitem"), row_id("lineitem"), rows=2000)
+    out = replay.uniform_sample(table(spark, d, "lineitem"), row_id("lineitem"), rows=2000)
     return out.select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", F.col("__rank").cast("long").alias("rank"), F.round("__rate", 10).alias("rate"))
 
 
 @query(f"WITH n AS (SELECT *, row_number() OVER (ORDER BY event_id::VARCHAR) - 1 AS pos FROM events), g AS (SELECT i AS draw, {uniform32_sql('i::VARCHAR', 'draw')} % (SELECT count(*) FROM events) AS pos FROM range(0, 500) t(i)) SELECT draw, event_id FROM g JOIN n USING (pos)")
 def with_replacement(spark, d) -> DataFrame:
     events = table(spark, d, "events")
-    return strata.with_replacement(events, row_id("events"), 500, events.count()).select("draw", "event_id")
+    return replay.with_replacement(events, row_id("events"), 500, events.count()).select("draw", "event_id")
 
 
 _SU = uniform32_sql(row_id_sql("lineitem"), "strata")
@@ -170,7 +169,7 @@ _STRAT = f"SELECT l_orderkey, l_partkey, l_suppkey, l_linenumber, row_number() O
 
 
 def _strat(spark, d, k: int, **options) -> DataFrame:
-    return strata.stratified_sample(base(spark, d, "lineitem"), ["l_suppkey", "shipyear"], k, row_id("lineitem"), **options)
+    return replay.stratified_sample(base(spark, d, "lineitem"), ["l_suppkey", "shipyear"], k, row_id("lineitem"), **options)
 
 
 _KEYS = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber"]
@@ -237,14 +236,14 @@ def size_ladder(spark, d) -> DataFrame:
 def sample_merge(spark, d) -> DataFrame:
     """The sample of the whole from the samples of its even and odd orders."""
     rows = base(spark, d, "lineitem")
-    half = lambda m: strata.stratified_sample(rows.where(F.col("l_orderkey") % 2 == m), ["l_suppkey", "shipyear"], 20, row_id("lineitem"))
-    out = strata.merge_samples(half(0), half(1), ["l_suppkey", "shipyear"], 20)
+    half = lambda m: replay.stratified_sample(rows.where(F.col("l_orderkey") % 2 == m), ["l_suppkey", "shipyear"], 20, row_id("lineitem"))
+    out = replay.merge_samples(half(0), half(1), ["l_suppkey", "shipyear"], 20)
     return out.select(*_KEYS, F.col("__rank").cast("long").alias("rank"), F.col("__n_stratum").alias("n_stratum"))
 
 
 @query(f"SELECT CAST(floor({uniform32_sql(row_id_sql('lineitem'), 'chunk')} * 8 / {TWO32}) AS INTEGER) AS chunk, count(*) AS n FROM lineitem GROUP BY 1")
 def chunked_random(spark, d) -> DataFrame:
-    return strata.chunked(table(spark, d, "lineitem"), 8, row_id("lineitem")).groupBy(F.col("__chunk").alias("chunk")).agg(F.count(F.lit(1)).alias("n"))
+    return replay.chunked(table(spark, d, "lineitem"), 8, row_id("lineitem")).groupBy(F.col("__chunk").alias("chunk")).agg(F.count(F.lit(1)).alias("n"))
 
 
 @query("WITH g AS (SELECT 1e6 / pow(r, 1.5) AS s FROM range(1, 10001) t(r)), k AS (SELECT unnest([10, 100, 1000]) AS cap) SELECT cap, round(sum(least(s, cap)) / sum(s), 8) AS share FROM g, k GROUP BY cap")
@@ -299,6 +298,35 @@ def choose_enumerated(spark, d) -> DataFrame:
     return _choice(spark, d, "enumerate")
 
 
+def _uniform_choice_sql() -> str:
+    """The same with the empty set among the candidates: a uniform sample of 2000 rows, coverage one value in so many."""
+    plain = _choice_sql(0.3)
+    bit = len(CANDIDATES)
+    for q in FREQUENCY:
+        key = f"(SELECT sparse FROM s WHERE phi = '{','.join(q)}') * greatest(0.0, "
+        plain = plain.replace(key, f"{key}((m >> {bit}) & 1) / (SELECT groups FROM s WHERE phi = '{','.join(q)}')::DOUBLE, ")
+    plain = plain.replace(f"range(0, {1 << bit})", f"range(0, {1 << (bit + 1)})").replace(" AS r FROM range", f" + ((m >> {bit}) & 1) * 2000 AS r FROM range")
+    return plain.replace("SELECT s.* FROM s, best WHERE", "SELECT '' AS phi, 2000 AS rows, 1 AS groups, 0 AS sparse FROM best WHERE (m >> %d) & 1 = 1 UNION ALL SELECT s.* FROM s, best WHERE" % bit)
+
+
+@query(_uniform_choice_sql())
+def choose_with_uniform(spark, d) -> DataFrame:
+    """A uniform sample competes with the stratified ones, as the sample on the empty column set."""
+    rows = base(spark, d, "lineitem")
+    stats = chooser.stats_many(rows, CANDIDATES, 100, 100)
+    got = chooser.choose_sets(FREQUENCY, stats, [(), *CANDIDATES], 0.3 * rows.count(), uniform_rows=2000)
+    return spark.createDataFrame([(",".join(c), stats[c].rows, stats[c].groups, stats[c].sparse) if c else ("", 2000, 1, 0) for c in got.chosen], "phi string, rows long, groups long, sparse long")
+
+
+@query(f"WITH s AS ({_stat_sql(CANDIDATES)}) SELECT phi AS candidate FROM s WHERE groups <= 300")
+def candidate_sets_by_groups(spark, d) -> DataFrame:
+    """Candidates without those that have very many values."""
+    stats = chooser.stats_many(base(spark, d, "lineitem"), CANDIDATES, 100, 100)
+    kept = workload.candidate_sets([(",".join(c), 1) for c in CANDIDATES], max_groups=300, groups={tuple(sorted(c)): s.groups for c, s in stats.items()})
+    names = {tuple(sorted(c)): ",".join(c) for c in CANDIDATES}
+    return spark.createDataFrame([(names[c],) for c in kept], "candidate string")
+
+
 @query()
 def choose_greedy(spark, d) -> DataFrame:
     return _choice(spark, d, "greedy")
@@ -314,7 +342,16 @@ def choose_three_columns(spark, d) -> DataFrame:
     return _choice(spark, d, "exact", budget=1.0)
 
 
-@query()
+def _sweep_sql() -> str:
+    one = _choice_sql(1.0)
+    head, tail = one[: one.index(", best AS")], one[one.index("best AS") :]
+    member = tail[tail.index(" WHERE (phi") :].replace("& 1", "& 1")
+    bests = ", ".join(f"b{k} AS (SELECT m, v FROM f WHERE r <= {x} * (SELECT count(*) FROM lineitem) ORDER BY round(v, 9) DESC, r LIMIT 1)" for k, x in enumerate((0.5, 1.0, 2.0)))
+    parts = [f"SELECT {x}::DOUBLE AS budget, count(*)::INT AS sets, sum(rows)::BIGINT AS rows, round(any_value(v), 6)::DOUBLE AS value FROM s, b{k}{member}" for k, x in enumerate((0.5, 1.0, 2.0))]
+    return f"{head}, {bests} " + " UNION ALL ".join(parts)
+
+
+@query(_sweep_sql())
 def budget_sweep(spark, d) -> DataFrame:
     """(budget, sets, rows, value): choices at budgets of 50, 100 and 200 % of the base."""
     rows = base(spark, d, "lineitem")
@@ -357,15 +394,15 @@ _UNI = uniform32_sql("k::VARCHAR", "universe")
 @query(f"WITH o AS (SELECT *, o_orderkey AS k FROM orders), l AS (SELECT *, l_orderkey AS k FROM lineitem) SELECT o_orderpriority, count(*) AS rows, round(sum(l_extendedprice) / 0.2, 2) AS est FROM (SELECT * FROM o WHERE {_UNI} < {int(0.2 * TWO32)}) o JOIN (SELECT * FROM l WHERE {_UNI} < {int(0.2 * TWO32)}) l ON l.k = o.k GROUP BY 1")
 def join_universe_samples(spark, d) -> DataFrame:
     """Two large tables sampled on their common key."""
-    orders = strata.universe_sample(table(spark, d, "orders"), F.col("o_orderkey"), 0.2).drop("__rate")
-    lines = strata.universe_sample(table(spark, d, "lineitem"), F.col("l_orderkey"), 0.2)
+    orders = replay.universe_sample(table(spark, d, "orders"), F.col("o_orderkey"), 0.2).drop("__rate")
+    lines = replay.universe_sample(table(spark, d, "lineitem"), F.col("l_orderkey"), 0.2)
     joined = lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
     return joined.groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(F.col("l_extendedprice") / F.col("__rate")), 2).alias("est"))
 
 
 @query(f"WITH e AS (SELECT *, event_id // 100 AS k FROM events) SELECT event_type, count(*) AS rows, round(count(*) / 0.1::DOUBLE, 4) AS est FROM e WHERE {uniform32_sql('k::VARCHAR', 'block')} < {int(0.1 * TWO32)} GROUP BY 1")
 def block_sample(spark, d) -> DataFrame:
-    rows = strata.block_sample(table(spark, d, "events"), F.floor(F.col("event_id") / 100).cast("long"), 0.1)
+    rows = replay.block_sample(table(spark, d, "events"), F.floor(F.col("event_id") / 100).cast("long"), 0.1)
     return rows.groupBy("event_type").agg(F.count(F.lit(1)).alias("rows"), F.round(F.sum(1 / F.col("__rate")), 4).alias("est"))
 
 

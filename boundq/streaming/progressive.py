@@ -48,7 +48,7 @@ def windowed(stream: DataFrame, kind: str = "tumbling", late: str = "10 minutes"
     return marked.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("total"))
 
 
-def maintain_sample(stream: DataFrame, phi: list[str], k: int, rid: Column, step: Callable[[int, DataFrame], None] | None = None, mode: str = "md5") -> DataFrame:
+def maintain_sample(stream: DataFrame, phi: list[str], k: int, rid: Column, step: Callable[[int, DataFrame], None] | None = None, mode: str = "xxhash64") -> DataFrame:
     """Keeps a stratified sample up to date, batch by batch: the sample of a union needs only the two samples.
 
     Each batch writes a new version beside the old one, so a batch that is run again gives the same result.

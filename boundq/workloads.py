@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from .queries import comparisons, errors, relational, samples
+from .queries import bounds, comparisons, errors, relational, samples, studies
 
-_MODULES = (relational, samples, errors, comparisons)
+_MODULES = (relational, samples, errors, bounds, comparisons, studies)
 
 
 def queries() -> dict:

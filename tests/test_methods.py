@@ -255,4 +255,4 @@ def test_diagnosed_parts_grow_with_the_sample(spark, monkeypatch):
     monkeypatch.setattr(errors.diagnostic, "diagnose", lambda rows, groups, kind, value, n, sizes, p, **_: seen.append((n, sizes[-1] * p)) or spark.createDataFrame([(True, "")], "ok boolean, reason string"))
     errors.diagnose_bootstrap(spark, "/root/testdata/sf0.1")
     assert len(seen) == 4
-    assert all(2 * n // 3 - 100 < used <= 2 * n // 3 for n, used in seen)
+    assert all(2 * n // 3 - 400 < used <= 2 * n // 3 for n, used in seen)
