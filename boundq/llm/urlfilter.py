@@ -8,8 +8,9 @@ A store holds the sorted 64-bit xxhash digests of all rule hosts and of all rule
 one block of memory, which a Python worker maps once. The suffixes of all hosts of a batch are hashed and found by
 one vectorised binary search; for hosts with rules, the path prefixes of the lengths that such rules have are probed
 likewise; every hit is confirmed by comparing the full strings, so colliding digests do no harm. The scan is narrow.
-The store is broadcast in blocks of at most ``max_block_bytes`` of rules, each with a scan of its own; the best rule so
-far travels with the rows, so results do not depend on the block size.
+The store is broadcast only where the rules, counted first, have at most ``max_block_bytes``. More rules than that are
+joined instead, by digest and confirmed string: distinct hosts find the lengths of the rules of their suffixes, distinct
+(host, path) pairs look up their prefixes of these lengths, and nothing of the rules comes to the driver or to every task.
 
 A null URL and one without :// have an empty host and path and fit no rule. Repeated rows are judged alike. Columns
 of the input that clash with the added ones (host, path, rule, verdict) are replaced.
@@ -26,8 +27,10 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import textscan
+from .shared import durable
 
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -149,34 +152,29 @@ def _scan(block, schema: pa.Schema):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store = _mapped(block.value)
         for batch in batches:
-            col = {n: i for i, n in enumerate(batch.schema.names)}
-            hosts = textscan.strings(batch, "host").to_pylist()
-            before = [batch.column(col[n]).to_pylist() for n in ("rule", "verdict")]
-            rules, verdicts = [], []
-            for h, found, old, old_verdict in zip(hosts, store.match(hosts, textscan.strings(batch, "path").to_pylist()), *before, strict=True):
-                new, better = (None, None), False
-                if found:
-                    rank = lambda r: (len(r), len(r.split("/", 1)[0]))
-                    new = (found[0], "block" if found[1] else "allow")
-                    better = old is None or rank(found[0]) > rank(old) or found[0] == old and found[1]
-                rules.append(new[0] if better else old)
-                verdicts.append(new[1] if better else old_verdict)
-            new = {"rule": pa.array(rules, pa.string()), "verdict": pa.array(verdicts, pa.string())}
-            yield pa.RecordBatch.from_arrays([new.get(f.name, batch.column(i)).cast(f.type) for i, f in enumerate(schema)], schema=schema)
+            found = store.match(textscan.strings(batch, "host").to_pylist(), textscan.strings(batch, "path").to_pylist())
+            new = [pa.array([f and f[0] for f in found], pa.string()), pa.array([f and ("block" if f[1] else "allow") for f in found], pa.string())]
+            yield pa.RecordBatch.from_arrays([c.cast(f.type) for c, f in zip([*batch.columns, *new], schema, strict=True)], schema=schema)
 
     return run
 
 
-def _blocks(rules: Iterable, max_block_bytes: int) -> Iterator[list]:
-    block, size = [], 0
-    for rule, verdict in rules:
-        block.append((rule, verdict))
-        size += len(rule) + 32
-        if size >= max_block_bytes:
-            yield block
-            block, size = [], 0
-    if block:
-        yield block
+def _joined(named: DataFrame, rules: DataFrame) -> DataFrame:
+    """Adds rule and verdict by joins on digests, each confirmed by the string."""
+    strings = rules.groupBy("rule").agg(F.max((F.col("verdict") == "block").cast("int")).alias("blocked"))
+    strings = durable(strings.withColumns({"rule_host": F.substring_index("rule", "/", 1), "digest": F.xxhash64("rule")}), "rules")
+    lengths = durable(strings.select("rule_host", (F.char_length("rule") - F.char_length("rule_host")).alias("n")).distinct(), "lengths")
+    labels = F.split("host", "[.]")
+    tails = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
+    hosts = named.where("host <> ''").select("host").distinct().select("host", F.explode(tails).alias("rule_host"))
+    near = durable(hosts.join(lengths, "rule_host"), "hosts")
+    pairs = named.select("host", "path").distinct()
+    wanted = pairs.join(near, "host").where(F.char_length("path") >= F.col("n"))
+    wanted = wanted.select("host", "path", F.concat("rule_host", F.substring(F.col("path"), F.lit(1), F.col("n"))).alias("rule")).withColumn("digest", F.xxhash64("rule"))
+    hits = wanted.join(strings, ["digest", "rule"])
+    best = hits.groupBy("host", "path").agg(F.max(F.struct(F.char_length("rule").alias("n"), F.char_length("rule_host").alias("h"), "rule", "blocked")).alias("__best"))
+    out = named.join(durable(best, "best"), ["host", "path"], "left")
+    return out.select(*named.columns, F.col("__best.rule").alias("rule"), F.when(F.col("__best.blocked") == 1, "block").when(F.col("__best").isNotNull(), "allow").alias("verdict"))
 
 
 def filter_urls(pages: DataFrame, rules: DataFrame | list[tuple[str, str]], *, url_col: str = "url", default: str = "allow", max_block_bytes: int = 64 << 20) -> DataFrame:
@@ -185,9 +183,19 @@ def filter_urls(pages: DataFrame, rules: DataFrame | list[tuple[str, str]], *, u
 
     spark = pages.sparkSession
     named = with_host_and_path(pages.select(*[c for c in pages.columns if c not in ("host", "path", "rule", "verdict")]), url_col)
-    out = named.withColumn("rule", F.lit(None).cast("string")).withColumn("verdict", F.lit(None).cast("string"))
-    for block in _blocks(rules.toLocalIterator() if isinstance(rules, DataFrame) else rules, max_block_bytes):
-        out = out.mapInArrow(_scan(spark.sparkContext.broadcast(RuleStore.pack(block)), to_arrow_schema(out.schema)), out.schema)
+    if isinstance(rules, DataFrame):
+        rules = rules.toDF("rule", "verdict")
+        size = rules.agg(F.coalesce(F.sum(F.octet_length("rule") + 32), F.lit(0)).alias("n")).first()["n"]
+        few = [tuple(r) for r in rules.collect()] if size <= max_block_bytes else None
+    else:
+        size = sum(len(r.encode()) + 32 for r, _ in rules)
+        few = rules if size <= max_block_bytes else None
+    if few is None:
+        table = rules if isinstance(rules, DataFrame) else spark.createDataFrame(rules, "rule string, verdict string")
+        out = _joined(named, table)
+    else:
+        schema = T.StructType([*named.schema.fields, T.StructField("rule", T.StringType()), T.StructField("verdict", T.StringType())])
+        out = named.mapInArrow(_scan(spark.sparkContext.broadcast(RuleStore.pack(few)), to_arrow_schema(schema)), schema)
     return out.withColumn("verdict", F.coalesce("verdict", F.lit(default)))
 
 

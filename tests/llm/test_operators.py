@@ -81,6 +81,22 @@ def test_url_rules_equal_sql(same_rows):
     same_rows(urlfilter.op1_url_filter, urlfilter.OP1_SQL)
 
 
+@pytest.mark.parametrize("as_table", [False, True])
+def test_url_rules_by_joins_equal_those_by_search(spark, as_table):
+    """Rules beyond the size that is broadcast: the same rows; also without rules and without pages."""
+    rng = random.Random(4)
+    label = lambda: rng.choice("abc")
+    rules = [(".".join(label() for _ in range(rng.randint(1, 3))) + rng.choice(["", "/", "/a", "/a/b", "/ü/"]), rng.choice(["allow", "block"])) for _ in range(40)]
+    rows = spark.createDataFrame([(i, f"http://{'.'.join(label() for _ in range(rng.randint(1, 4)))}{rng.choice(['', '/', '/a', '/a/b/c', '/ü/x'])}") for i in range(300)] + [(900, None), (901, "")], "page_id int, url string").withColumn("rule", F.lit(1))
+    given = spark.createDataFrame(rules, "r string, v string") if as_table else rules
+    one, other = (collected(urlfilter.filter_urls(rows, given, max_block_bytes=n), "page_id") for n in (1 << 20, 1))
+    assert one == other
+    assert len({r["rule"] for r in one.values()}) > 10
+    nothing = spark.createDataFrame([], "r string, v string")
+    assert {r["verdict"] for r in urlfilter.filter_urls(rows, nothing).collect()} == {"allow"}
+    assert urlfilter.filter_urls(rows.limit(0), given).collect() == []
+
+
 def test_url_rules_on_odd_urls(spark):
     urls = [None, "", "no scheme", "http://", "HTTP://A.Example.COM/DE/x", "http://a.example.com/de/x?q=/fr/", "x://net/", "x://www.net", "x://www.net/?a", "x://planet/", "x://b.org/fr/1#x", "x://org/fr"]
     rows = spark.createDataFrame([(i, u, "clash") for i, u in enumerate(urls)], "page_id int, url string, host string")
