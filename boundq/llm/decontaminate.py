@@ -4,7 +4,8 @@ The n-grams of the benchmark's texts, normalised to lower-case words, form a has
 document is scanned once with all windows of its words, hits are verified word by word, and spans or whole
 documents are removed. The scan is narrow: no shuffle. What is broadcast has a checked size: a benchmark of more
 than ``max_block_bytes`` is taken in blocks of that size, each with a scan of its own, and the hit spans of
-earlier blocks travel with the rows, so results are the same for any block size.
+earlier blocks travel with the rows, so results are the same for any block size. Blocks are chained, so a benchmark of
+many blocks holds as many workers and broadcasts per task: it is meant for benchmarks of up to some ten blocks.
 
 Nulls and empty texts have no words and no hits. An item of fewer words than a window is one window of its own
 length; an item without words is never found. Equal items are all reported. Columns of the input that clash with
@@ -13,7 +14,6 @@ the added ones (``n_words``, ``n_hit``, ``n_items``, ``items``, ``spans``) are r
 
 from __future__ import annotations
 
-import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -76,7 +76,18 @@ def _blocks(benchmark: DataFrame, id_col: str, text_col: str, max_block_bytes: i
         yield block
 
 
-def _scanner(index: Broadcast, text_col: str, keep: list[str], schema: pa.Schema):
+def _without(raw: bytes, c: textscan.Chunk, d: int, spans: list[dict]) -> str:
+    """The d-th text of the chunk without the words of the spans, and without what stands between two of a span's words."""
+    base, first, parts, last = int(c.offs[d]), int(c.first[d]), [], 0
+    for s in spans:
+        parts.append(raw[last : int(c.starts[first + s["start"]]) - base])
+        last = int(c.ends[first + s["end"] - 1]) - base
+    return b"".join([*parts, raw[last:]]).decode()
+
+
+def _scanner(index: Broadcast, text_col: str, keep: list[str], schema: pa.Schema, drop_above: float | None = None):
+    """Adds words, items and spans; with ``drop_above`` instead cuts the spans from the texts and drops documents with a larger share of hit words."""
+
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ngrams = index.value
         for batch in batches:
@@ -84,7 +95,9 @@ def _scanner(index: Broadcast, text_col: str, keep: list[str], schema: pa.Schema
             before = batch.column(col["__spans"]).to_pylist() if "__spans" in col else None
             seen = batch.column(col["__items"]).to_pylist() if "__items" in col else None
             n_words, spans, items = [], [], []
-            for c in textscan.chunks(textscan.strings(batch, text_col), lower=True):
+            texts = textscan.strings(batch, text_col)
+            rest, left = texts.to_pylist() if drop_above is not None else [], []
+            for c in textscan.chunks(texts, lower=True):
                 c.words(textscan.WORDS)
                 n_words.append(np.diff(c.first))
                 cover = np.zeros(len(c.starts) + 1, np.int32)
@@ -105,6 +118,14 @@ def _scanner(index: Broadcast, text_col: str, keep: list[str], schema: pa.Schema
                     spans.append([{"start": int(s), "end": int(e)} for s, e in zip(edge[::2], edge[1::2], strict=True)])
                     old = seen[c.lo + d] if seen else []
                     items.append(sorted(set(old) | {ngrams.items[k] for k in own.get(d, ())}))
+                    if drop_above is not None:
+                        left.append(int(hits.sum()) <= (b - a) * drop_above)
+                        if left[-1] and spans[-1]:
+                            rest[c.lo + d] = _without(rest[c.lo + d].encode(), c, d, spans[-1])
+            if drop_above is not None:
+                cols = [pa.array(rest, f.type) if f.name == text_col else batch.column(col[f.name]).cast(f.type) for f in schema]
+                yield pa.RecordBatch.from_arrays(cols, schema=schema).filter(pa.array(left, pa.bool_()))
+                continue
             cols = [batch.column(col[n]) for n in keep]
             cols.append(pa.array(np.concatenate(n_words) if n_words else [], pa.int64()))
             cols += [pa.array(items, pa.list_(pa.string())), pa.array(spans, schema.field("__spans").type)]
@@ -113,66 +134,45 @@ def _scanner(index: Broadcast, text_col: str, keep: list[str], schema: pa.Schema
     return scan
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text", width: int = 10, max_block_bytes: int = 8 << 20) -> DataFrame:
-    """Adds n_words, n_hit (words inside occurrences), n_items, items (sorted ids as strings) and spans (word ranges)."""
+def _scanned(docs: DataFrame, benchmark: DataFrame, keep: list[str], text_col: str, item_id_col: str, item_text_col: str, width: int, max_block_bytes: int, drop_above: float | None = None) -> DataFrame:
+    """One scan for each block of the benchmark; the last one cuts if ``drop_above`` is given."""
     from pyspark.sql.pandas.types import to_arrow_schema
 
-    spark = docs.sparkSession
-    keep = [c for c in docs.columns if c not in ADDED]
     out = docs.select(*keep)
-    fields = list(out.schema.fields)
-    schema = T.StructType([*fields, T.StructField("__n_words", T.LongType()), T.StructField("__items", T.ArrayType(T.StringType())), T.StructField("__spans", _SPANS)])
-    arrow = to_arrow_schema(schema)
+    plain = out.schema
+    schema = T.StructType([*plain.fields, T.StructField("__n_words", T.LongType()), T.StructField("__items", T.ArrayType(T.StringType())), T.StructField("__spans", _SPANS)])
     blocks = _blocks(benchmark, item_id_col, item_text_col, max_block_bytes)
-    for block in itertools.chain([next(blocks, [])], blocks):  # an empty benchmark is one empty block
-        out = out.mapInArrow(_scanner(spark.sparkContext.broadcast(NgramIndex(block, width)), text_col, keep, arrow), schema)
-    n_hit = F.aggregate("__spans", F.lit(0).cast("long"), lambda a, s: a + s["end"] - s["start"])
-    return out.select(*keep, F.col("__n_words").alias("n_words"), n_hit.alias("n_hit"), F.size("__items").cast("long").alias("n_items"), F.col("__items").alias("items"), F.col("__spans").alias("spans"))
+    block = next(blocks, [])  # an empty benchmark is one empty block
+    while block is not None:
+        after = next(blocks, None)
+        cut = drop_above if after is None else None
+        to = plain if cut is not None else schema
+        index = docs.sparkSession.sparkContext.broadcast(NgramIndex(block, width))
+        out, block = out.mapInArrow(_scanner(index, text_col, keep, to_arrow_schema(to), cut), to), after
+    return out
 
 
-def _cut(text_col: str, schema: pa.Schema):
-    """Drops the words of ``spans`` from the text, with what stands between two dropped words."""
-    at = schema.names.index(text_col)
-
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            texts = textscan.strings(batch, text_col)
-            spans = batch.column(batch.schema.get_field_index("spans")).to_pylist()
-            out = texts.to_pylist()
-            for c in textscan.chunks(texts, lower=True):
-                c.words(textscan.WORDS)
-                for d in range(c.n):
-                    if spans[c.lo + d]:
-                        raw, base, first = (out[c.lo + d] or "").encode(), int(c.offs[d]), int(c.first[d])
-                        parts, last = [], 0
-                        for s in spans[c.lo + d]:
-                            parts.append(raw[last : int(c.starts[first + s["start"]]) - base])
-                            last = int(c.ends[first + s["end"] - 1]) - base
-                        out[c.lo + d] = b"".join([*parts, raw[last:]]).decode()
-            cols = [batch.column(i) for i in range(len(schema))]
-            cols[at] = pa.array(out, schema.field(at).type)
-            yield pa.RecordBatch.from_arrays(cols, schema=schema)
-
-    return cut
+def find_contamination(docs: DataFrame, benchmark: DataFrame, *, text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text", width: int = 10, max_block_bytes: int = 8 << 20) -> DataFrame:
+    """Adds n_words, n_hit (words inside occurrences), n_items, items (sorted ids as strings) and spans (word ranges)."""
+    keep = [c for c in docs.columns if c not in ADDED]
+    out = _scanned(docs, benchmark, keep, text_col, item_id_col, item_text_col, width, max_block_bytes)
+    n_hit = F.aggregate("__spans", F.lit(0).cast("long"), lambda a, s: a + s["end"] - s["start"])
+    return out.select(*keep, F.col("__n_words").alias("n_words"), n_hit.alias("n_hit"), F.size("__items").cast("long").alias("n_items"), F.col("__items").alias("items"), F.col("__spans").alias("spans"))
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, *, remove: str = "spans", drop_above: float = 0.5, **options) -> DataFrame:
+def decontaminate(docs: DataFrame, benchmark: DataFrame, *, remove: str = "spans", drop_above: float = 0.5, text_col: str = "text", item_id_col: str = "item_id", item_text_col: str = "text", width: int = 10, max_block_bytes: int = 8 << 20) -> DataFrame:
     """Documents without benchmark passages, in the columns of ``docs``.
 
-    remove="spans" cuts the hit words and drops a document only when more than ``drop_above`` of its words are
-    hit; remove="documents" drops every document with a hit.
+    remove="spans" cuts the hit words, in the scan that finds them, and drops a document only when more than ``drop_above``
+    of its words are hit; remove="documents" drops every document with a hit.
     """
-    from pyspark.sql.pandas.types import to_arrow_schema
-
-    text_col = options.get("text_col", "text")
-    found = find_contamination(docs, benchmark, **options)
-    if remove == "documents":
-        return found.where("n_hit = 0").select(*[c for c in docs.columns if c not in ADDED])
-    if remove != "spans":
+    if remove not in ("spans", "documents"):
         raise ValueError(f"remove: spans or documents, not {remove!r}")
-    kept = found.where(F.col("n_hit") <= F.col("n_words") * drop_above)
-    arrow = to_arrow_schema(kept.schema)
-    return kept.mapInArrow(_cut(text_col, arrow), kept.schema).select(*[c for c in docs.columns if c not in ADDED])
+    keep = [c for c in docs.columns if c not in ADDED]
+    if remove == "documents":
+        found = find_contamination(docs, benchmark, text_col=text_col, item_id_col=item_id_col, item_text_col=item_text_col, width=width, max_block_bytes=max_block_bytes)
+        return found.where("n_hit = 0").select(*keep)
+    return _scanned(docs, benchmark, keep, text_col, item_id_col, item_text_col, width, max_block_bytes, drop_above)
 
 
 def op4_decontamination(spark, sf_dir: str) -> DataFrame:
