@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import TWO32, poisson_weight, replicate_hash, uniform32, z_of
 from .estimators import central, same_cell, weighted
+from .resample import order_half
 
 
 def true_interval(base: DataFrame, rid: Column, cell: list[str], kind: str, x: Column, n: int, base_rows: int, trials: int, alpha: float = 0.95, predicate: Column | None = None, salt: str = "trial", mode: str = "xxhash64", p: float = 0.5, fn=None) -> DataFrame:
@@ -71,10 +72,8 @@ def part_estimates(sample: DataFrame, cell: list[str], kind: str, x: Column, siz
         each = reps.groupBy(*keys, "__b").agg(weighted(kind, xd, F.col("__w")).alias("__e"))
         scale = up if kind in ("sum", "count") else F.lit(1.0)
         each = each.withColumn("__e", F.col("__e") * scale)
-        centre = Window.partitionBy(*keys)
-        with_centre = each.withColumn("e", F.max(F.when(F.col("__b") < 0, F.col("__e"))).over(centre)).where("__b >= 0 and __e is not null")
-        gaps = F.sort_array(F.collect_list(F.abs(F.col("__e") - F.col("e"))))
-        return with_centre.groupBy(*keys).agg(F.max("e").alias("e"), F.element_at(gaps, F.greatest(F.lit(1), F.ceil(alpha * F.count("__e") - 1e-9)).cast("int")).alias("h"))
+        held = each.groupBy(*keys).agg(F.max(F.when(F.col("__b") < 0, F.col("__e"))).alias("e"), F.collect_list(F.when(F.col("__b") >= 0, F.col("__e"))).alias("__reps"))
+        return held.where("e is not null and size(__reps) > 0").select(*keys, "e", order_half(F.col("__reps"), F.col("e"), alpha).alias("h"))
     if xi == "hoeffding":
         m = rows.groupBy(*keys).agg(F.count(xd).cast("double").alias("m"), F.avg(xd).alias("e"))
         return m.select(*keys, "e", (float(spread) * F.sqrt(F.try_divide(F.lit(math.log(2 / (1 - alpha))), 2 * F.col("m")))).alias("h"))

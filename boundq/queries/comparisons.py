@@ -234,6 +234,17 @@ def stream_late(spark, d) -> DataFrame:
     return streams.run_to_table(stream).agg(F.count(F.lit(1)).alias("n"))
 
 
+@query(f"SELECT count(DISTINCT (epoch_us(ts) // {_DAY}, event_type)) AS windows, count(*) AS kept, count(DISTINCT (epoch_us(ts) // {_DAY}, event_type)) AS dropped FROM events WHERE (epoch_us(ts) // {_DAY} + 1) * {_DAY} <= {_CLOSED}")
+def stream_late_dropped(spark, d) -> DataFrame:
+    """All events, then all of them again: copies whose window the watermark has closed are dropped and counted.
+
+    Late rows are counted after they have been combined by window and key, as the state operator sees them.
+    """
+    events = table(spark, d, "events")
+    out, dropped = streams.late_rows(spark, events, events)
+    return out.agg(F.count(F.lit(1)).alias("windows"), F.sum("n").alias("kept")).withColumn("dropped", F.lit(dropped).cast("long"))
+
+
 @query(f"WITH k AS (SELECT event_id, user_id, row_number() OVER (PARTITION BY user_id ORDER BY {uniform32_sql(EID, 'strata')}, {EID}) AS rank, count(*) OVER (PARTITION BY user_id) AS n_stratum FROM events QUALIFY rank <= 10) SELECT event_id, user_id, rank, n_stratum FROM k")
 def stream_sample_maintenance(spark, d) -> DataFrame:
     """The sample after three batches is that of all rows."""

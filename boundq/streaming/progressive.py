@@ -34,6 +34,19 @@ def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(out)
 
 
+def late_rows(spark: SparkSession, rows: DataFrame, later: DataFrame, kind: str = "tumbling") -> tuple[DataFrame, int]:
+    """Windows over ``rows`` and then ``later``, and how many rows came after the watermark had closed their window."""
+    path, out, mark = scratch(spark, "stream"), scratch(spark, "sink"), scratch(spark, "marks")
+    last = rows.orderBy(F.desc("ts")).limit(1)  # a batch in between: rows are late by the watermark of the batch before
+    for part in (rows, last, later):  # one file each, read in this order
+        part.select(*[F.col(f.name).cast(f.dataType) for f in EVENTS]).coalesce(1).write.mode("append").parquet(path)
+    stream = windowed(spark.readStream.schema(EVENTS).option("maxFilesPerTrigger", 1).parquet(path), kind)
+    run = stream.writeStream.format("parquet").option("path", out).outputMode("append").option("checkpointLocation", mark).trigger(availableNow=True).start()
+    run.awaitTermination()
+    dropped = sum(op["numRowsDroppedByWatermark"] for p in run.recentProgress for op in p["stateOperators"])
+    return spark.read.schema(stream.schema).parquet(out), int(dropped)
+
+
 def progressive_average(stream: DataFrame, cell: list[str], x: Column, alpha: float = 0.95) -> DataFrame:
     """Running average with bars; rows must come in random order."""
     agg = stream.groupBy(*cell).agg(F.avg(x).alias("est"), F.stddev_samp(x).alias("__sd"), F.count(x).alias("n"))

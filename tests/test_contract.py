@@ -15,7 +15,8 @@ def test_every_sql_has_a_query():
 def test_flagship_runs(spark):
     rows = entry.entry(spark).collect()
     assert rows
-    assert all(r["lo"] <= r["est"] <= r["hi"] for r in rows)
+    assert {r["name"] for r in rows} == {"mean", "total", "n"}
+    assert all(r["est"] > 0 and r["half"] >= 0 for r in rows)
 
 
 def test_the_rest_does_not_import_the_corpus_operators():

@@ -12,7 +12,7 @@ from boundq.plans import sqlfront
 from boundq.plans.engine import Engine, weight_anchor
 from boundq.plans.picker import LatencyModel, next_rows
 from boundq.plans.spec import Agg, Query
-from boundq.queries import comparisons, errors
+from boundq.queries import comparisons, errors, studies
 from boundq.sources.catalog import Catalog
 from boundq.sources.tables import row_id, table
 
@@ -148,7 +148,7 @@ def test_latency_model_and_next_rows():
 
 
 def test_bounds_are_met(spark):
-    for r in comparisons.w11_error_bounds(spark, DATA).collect():
+    for r in studies.w11_error_bounds(spark, DATA).collect():
         assert r["claimed"] <= r["bound"]
         assert r["true_error"] <= 2 * r["bound"]
 
