@@ -37,7 +37,16 @@ def replicate_hash(b: Column, rid: Column, salt: str, mode: str = "xxhash64") ->
     """
     if mode == "md5":
         return uniform32(F.concat_ws("|", b.cast("string"), rid), salt, mode)
-    return F.shiftrightunsigned(F.xxhash64(F.xxhash64(F.lit(salt), rid), b), 32)
+    return mixed_hash(row_hash(rid, salt), b)
+
+
+def row_hash(rid: Column, salt: str) -> Column:
+    return F.xxhash64(F.lit(salt), rid)
+
+
+def mixed_hash(h: Column, b: Column) -> Column:
+    """0 .. 2**32 - 1 from a row's hash and the replicate's number."""
+    return F.shiftrightunsigned(F.xxhash64(h, b), 32)
 
 
 def uniform32_sql(rid: str, salt: str) -> str:

@@ -16,7 +16,7 @@ import math
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import z_of
@@ -57,12 +57,18 @@ def answer_and_verdict(sample: DataFrame, cell: list[str], aggs: dict[str, tuple
         states += [(F.min if a[0] == "min" else F.max)(F.when(F.col("__w0") > 0, value(n))).alias(f"__x_{n}") for n, a in boot.items()]
         states += [F.count(F.when(itself, value(n))).alias(f"__m_{n}") for n in boot]
         small = rows.groupBy(*cell, "__part", "__b").agg(*states)
+        if closed:  # power sums of all parts are taken around one mean of the cell, and then just add up
+            over = Window.partitionBy(*cell) if cell else Window.partitionBy()
+            m = {n: F.col(f"__x_{n}.m") for n in closed}
+            small = small.withColumns({f"__c_{n}": F.coalesce(F.try_divide(F.sum(m[n] * F.col(f"__x_{n}.mean")).over(over), F.sum(m[n]).over(over)), F.lit(0.0)) for n in closed})
+            small = small.withColumns({f"__p_{n}_{k}": power for n in closed for k, power in enumerate(power_sums(lambda c, n=n: F.col(f"__x_{n}.{c}"), F.col(f"__c_{n}")))})
         spread = small.withColumn("__size", F.explode(F.array(F.lit(0), *[F.lit(s) for s in sizes])))
         part = F.when(F.col("__size") == 0, F.lit(0)).otherwise(F.floor(F.col("__part") / (F.col("__size") / step)).cast("int"))
         spread = spread.withColumn("__part", part).where((F.col("__size") == 0) | (F.col("__part") < p))
         keys = [*cell, "__size", "__part"]
-        centre = spread.groupBy(*keys, "__b").agg(*[_gathered(n) for n in closed], *[(F.min if a[0] == "min" else F.max)(f"__x_{n}").alias(f"__e_{n}") for n, a in boot.items()], *[F.sum(f"__m_{n}").alias(f"__m_{n}") for n in boot])
-        each = centre.select(*keys, "__b", *[_rolled(n).alias(f"__x_{n}") for n in closed], *[F.col(f"{x}_{n}") for n in boot for x in ("__e", "__m")])
+        sums = [F.sum(f"__p_{n}_{k}").alias(f"__p_{n}_{k}") for n in closed for k in range(5)] + [F.max(f"__c_{n}").alias(f"__c_{n}") for n in closed]
+        centre = spread.groupBy(*keys, "__b").agg(*sums, *[(F.min if a[0] == "min" else F.max)(f"__x_{n}").alias(f"__e_{n}") for n, a in boot.items()], *[F.sum(f"__m_{n}").alias(f"__m_{n}") for n in boot])
+        each = centre.select(*keys, "__b", *[_moments(n).alias(f"__x_{n}") for n in closed], *[F.col(f"{x}_{n}") for n in boot for x in ("__e", "__m")])
     else:
         spread = rows.withColumn("__size", F.explode(F.array(F.lit(0), *[F.lit(s) for s in sizes])))
         part = F.when(F.col("__size") == 0, F.lit(0)).otherwise(F.floor((F.col("__rank") - 1) / F.col("__size")).cast("int"))
@@ -104,19 +110,12 @@ def answer_and_verdict(sample: DataFrame, cell: list[str], aggs: dict[str, tuple
     return judged.select(*named, F.col("__whole.e").alias("est"), F.col("__whole.h").alias("half"), F.col("__whole.m").alias("m"), F.col("__whole.method").alias("method"), F.col("__whole.used").alias("replicates_used"), "ok", few.alias("reason"), "profile")
 
 
-def _gathered(name: str) -> Column:
-    """The states of the smallest parts of one part; at most as many as it has."""
-    return F.collect_list(F.when(F.col(f"__x_{name}.m") > 0, F.col(f"__x_{name}"))).alias(f"__x_{name}")
-
-
-def _rolled(name: str) -> Column:
-    """One state from an array of them: powers are taken around the common mean."""
-    states = F.col(f"__x_{name}")
-    m = F.aggregate(states, F.lit(0.0), lambda a, s: a + s["m"])
-    mean = F.aggregate(states, F.lit(0.0), lambda a, s: a + s["m"] * s["mean"])
-    mean = F.try_divide(mean, m)
-    power = lambda k: F.try_divide(F.aggregate(states, F.lit(0.0), lambda a, s: a + power_sums(lambda c: s[c], mean)[k]), m)
-    return F.struct(m.alias("m"), mean.alias("mean"), power(2).alias("c2"), power(3).alias("c3"), power(4).alias("c4"))
+def _moments(name: str) -> Column:
+    """The fields of ``central`` from power sums around a centre."""
+    m, s1, s2, s3, s4 = (F.col(f"__p_{name}_{k}") for k in range(5))
+    a1, a2, a3, a4 = (F.try_divide(s, m) for s in (s1, s2, s3, s4))
+    c2 = F.greatest(a2 - a1 * a1, F.lit(0.0))
+    return F.struct(m.alias("m"), (F.col(f"__c_{name}") + a1).alias("mean"), c2.alias("c2"), (a3 - 3 * a1 * a2 + 2 * a1 * a1 * a1).alias("c3"), (a4 - 4 * a1 * a3 + 6 * a1 * a1 * a2 - 3 * a1 * a1 * a1 * a1).alias("c4"))
 
 
 def _applied(fn):

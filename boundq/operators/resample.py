@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import normal, poisson_weight, replicate_hash, uniform32, z_of
+from ..functions.hashing import mixed_hash, normal, poisson_weight, replicate_hash, row_hash, uniform32, z_of
 from ..sources.shared import stored
 from .estimators import same_cell, weighted
 from .strata import numbered
@@ -29,10 +29,13 @@ def attach_weights(rows: DataFrame, b: int, *, salt: str = "boot", rate: float =
 
     __w0 is the plain resample weight. first=-1 adds the rows themselves as replicate -1, with weight 1.
     """
-    reps = rows.withColumn("__b", F.explode(F.sequence(F.lit(first), F.lit(b - 1))))
-    u = replicate_hash(F.col("__b"), F.col("__rid"), salt, mode)
-    raw = F.when(F.col("__b") < 0, 1.0).otherwise(poisson_weight(u, rate).cast("double") / rate)
-    reps = reps.withColumn("__w0", raw)
+    replicate = F.explode(F.sequence(F.lit(first), F.lit(b - 1)))
+    if mode == "md5":
+        reps = rows.withColumn("__b", replicate).withColumn("__u", replicate_hash(F.col("__b"), F.col("__rid"), salt, mode))
+    else:  # the text is hashed once for a row, before rows are multiplied
+        reps = rows.withColumn("__h", row_hash(F.col("__rid"), salt)).withColumn("__b", replicate).withColumn("__u", mixed_hash(F.col("__h"), F.col("__b"))).drop("__h")
+    raw = F.when(F.col("__b") < 0, 1.0).otherwise(poisson_weight(F.col("__u"), rate).cast("double") / rate)
+    reps = reps.withColumn("__w0", raw).drop("__u")
     if not shrink:
         return reps.withColumn("__w", F.col("__w0"))
     f = F.col("__rate")
