@@ -225,6 +225,41 @@ def test_toxicity_learns_the_same_from_any_partitions(spark):
     assert learnt[0] == learnt[1] == learnt[2]
 
 
+def test_toxicity_scores_equal_plain_ones(spark):
+    """Every entry at every place by plain search (folding turns l into i), exception phrases left out, the heaviest of a place counted."""
+    rng = random.Random(6)
+    weights = {" viie ": 3.0, " viii": 2.6, " grub": 4.0, " grubby ": 5.5, " bad word": 2.7}
+    lexicon = toxicity.Lexicon(weights, frozenset({"not viie", "viie weather"}), (-2.0, 1.1, 0.7))
+    vocabulary = ["vile", "villa", "grub", "grubby", "not", "weather", "bad", "word", "words", "fine", "v1le", "grüb", "VILE"]
+    texts = ["", None, "vile", *(" ".join(rng.choice(vocabulary) for _ in range(rng.randint(1, 30))) for _ in range(60)), "vile " * 50_000]
+
+    def plain(text):
+        best = {}
+        for folded, least in ((toxicity.fold(text or ""), 0.0), (toxicity.fold(text or "").translate(toxicity._ACCENTS), toxicity.STRONG)):
+            words = folded.split()
+            starts, at = {}, 0
+            for i, w in enumerate(words):
+                starts[at] = i
+                at += len(w) + 1
+            for entry, weight in weights.items():
+                if weight < least:
+                    continue
+                for at, i in starts.items():
+                    near = {" ".join(words[max(i - 1, 0) : i + 1]), " ".join(words[i : i + 2])}
+                    if folded.startswith(entry, at) and not near & lexicon.exceptions:
+                        best[at] = max(best.get(at, 0.0), weight)
+        raw = sum(best.values())
+        z = -2.0 + 1.1 * math.log1p(raw) + 0.7 * math.log1p(100 * raw / (toxicity.fold(text or "").count(" ") + 20))
+        return 1 / (1 + math.exp(-z))
+
+    rows = spark.createDataFrame(list(enumerate(texts)), DDL).withColumn("score", F.lit("clash"))
+    got = collected(toxicity.score_toxicity(rows, lexicon))
+    for i, text in enumerate(texts[:-1]):
+        assert got[i]["score"] == pytest.approx(plain(text)), text
+    assert got[len(texts) - 1]["score"] > got[0]["score"]
+    assert toxicity.score_toxicity(rows.limit(0), lexicon).collect() == []
+
+
 def test_toxicity_without_labels(spark, docs):
     none = spark.createDataFrame([], "doc_id long, toxic int")
     lexicon = toxicity.learn(toxicity.labelled_rows(docs, none, id_col="doc_id", text_col="text", label_col="toxic", max_labelled=10))
@@ -679,6 +714,21 @@ def test_substring_dedup_by_pieces(spark, piece):
         assert got[key]["n_removed"] == sum(gone), key
 
 
+def test_very_long_texts(spark):
+    """One document is larger than all others together."""
+    rng = random.Random(5)
+    long = " ".join(f"w{rng.randrange(10**6)}" for _ in range(120_000))
+    rows = spark.createDataFrame([(1, long), (2, long + " end"), (3, "a few words"), (4, " ".join(long.split()[500:620]))], DDL)
+    removed = {r["doc_id"]: r["n_removed"] for r in substring.repeated_words(rows).collect()}
+    assert removed == {1: 0, 2: 120_000, 3: 0, 4: 120}
+    linked = {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(rows).collect()}
+    assert linked == {1: 1, 2: 1, 3: 3, 4: 4}
+    bench = spark.createDataFrame([("x", " ".join(long.split()[70_000:70_020]))], "item_id string, text string")
+    assert {r["doc_id"]: r["n_hit"] for r in decontaminate.find_contamination(rows, bench).collect()} == {1: 20, 2: 20, 3: 0, 4: 0}
+    judged = {r["doc_id"]: r["n_words"] for r in quality.judge_quality(rows).collect()}
+    assert judged == {1: 120_000, 2: 120_001, 3: 3, 4: 120}
+
+
 def test_substring_dedup_of_odd_rows(spark, docs):
     assert substring.repeated_words(docs.where("doc_id < 0")).count() == 0
     text = " ".join(f"w{i}" for i in range(80))
@@ -713,6 +763,14 @@ def test_license_scan_equals_search(spark, docs):
     assert 0 < got[803]["score"] < 1 == got[800]["score"]
 
 
+def test_license_scan_of_nothing_and_of_repeated_rows(spark):
+    text = "word " * 100_000 + "under the MIT license"
+    rows = spark.createDataFrame([(1, text), (1, text), (2, None), (3, "")], DDL)
+    got = sorted(tuple(r) for r in licenses.scan_licenses(rows).select("doc_id", "n_words", "n_base", "first_word", "labels").collect())
+    assert got == [(1, 100_004, 1, 100_000, "mit")] * 2 + [(2, 0, 0, None, ""), (3, 0, 0, None, "")]
+    assert licenses.scan_licenses(rows.limit(0)).collect() == []
+
+
 def test_license_scan_is_native(spark):
     plan = licenses.op10_license_scan(spark, DATA)._jdf.queryExecution().executedPlan().toString()
     assert not re.search("Python|Arrow|Pandas", plan)
