@@ -73,7 +73,7 @@ def base_uniform50(spark, d) -> DataFrame:
     return rounded(estimators.point_estimates(half, ["event_type"], {"est": ("count", F.col("value"))}), est=4)
 
 
-@query()
+@query(f"WITH f AS (SELECT event_type, vband, count(*)::DOUBLE AS t FROM {E_SQL} GROUP BY 1, 2), a AS (SELECT *, sum(t) OVER () AS g0, sum(t) OVER (PARTITION BY event_type) AS g1, sum(t) OVER (PARTITION BY vband) AS g2, (SELECT count(DISTINCT event_type) FROM f) AS n1, (SELECT count(DISTINCT vband) FROM f) AS n2, (SELECT count(*) FROM f) AS n3 FROM f), w AS (SELECT *, greatest(2000 * t / g0, 2000 / n1 * t / g1, 2000 / n2 * t / g2, 2000 / n3 * t / t) AS most FROM a), k AS (SELECT event_type, vband, t, least(t, greatest(1, floor(most * 2000 / sum(most) OVER ()))) AS k FROM w), r AS (SELECT event_type, vband, row_number() OVER (PARTITION BY event_type, vband ORDER BY {uniform32_sql(EID, 'union')}, {EID}) AS rank FROM {E_SQL}) SELECT event_type, count(*) AS rows, round(sum(t / k), 2) AS est FROM r JOIN k USING (event_type, vband) WHERE rank <= k GROUP BY 1")
 def base_union_columns(spark, d) -> DataFrame:
     """Rows and rates of one sample over the groupings of two columns."""
     out = replay.union_columns_sample(base(spark, d), ["event_type", "vband"], 2000, row_id("events"))
