@@ -3,6 +3,7 @@
 import duckdb
 import pytest
 from conftest import rows_of
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 
@@ -19,8 +20,18 @@ def rows_at(spark, name, data):
     return rows_of(got.columns, [tuple(r) for r in got.collect()]), rows_of(names, found.fetchall())
 
 
-@pytest.mark.parametrize("sf", ["0.001", "0.1"])
-@pytest.mark.parametrize("name", ["stratum_expectation"])
+@pytest.mark.parametrize(("name", "sf"), [("stratum_expectation", "0.001"), ("stratum_expectation", "0.1"), ("elp_profiles", "0.1")])
 def test_equal_at_other_sizes(spark, name, sf):
     got, want = rows_at(spark, name, f"/root/testdata/sf{sf}")
     assert got == want
+
+
+def test_choice_by_profiles_of_few_rows(spark, tmp_path):
+    """One row in 300 is selected: the smallest levels hold a few rows, or none."""
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem"):
+        (tmp_path / f"{t}.parquet").symlink_to(f"/root/testdata/sf0.001/{t}.parquet")
+    events = spark.read.parquet("/root/testdata/sf0.1/events.parquet")
+    events.withColumn("user_id", F.when(F.col("user_id") < 30, F.col("user_id") + F.when(F.col("event_id") % 6 > 0, 10_000).otherwise(0)).otherwise(F.col("user_id"))).coalesce(1).write.parquet(str(tmp_path / "events"))
+    (tmp_path / "events.parquet").symlink_to(next((tmp_path / "events").glob("part-*.parquet")))
+    got, want = rows_at(spark, "elp_choice", str(tmp_path))
+    assert got == want
