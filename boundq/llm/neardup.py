@@ -39,7 +39,7 @@ from pyspark.sql import functions as F
 
 from . import textscan
 from .components import connected_components
-from .shared import durable
+from .shared import discard, durable
 
 _TOP = np.uint64(1 << 63)
 #: Buckets of the parity vector, in words of 64.
@@ -129,6 +129,8 @@ class _Join:
         union = F.slice(F.array_sort(F.array_union("sa", "sb")), 1, self.k)
         same = F.size(F.array_intersect(union, F.array_intersect("sa", "sb")))
         likely = durable(both.where(same >= F.least(F.lit(self.least_overlap), F.ceil(F.size(union) * self.percent / 100))).select("a", "b"), "likely")
+        ids = durable(likely.select(F.explode(F.array("a", "b")).alias("id")).distinct(), "likely-ids")
+        sets = sets.join(ids, "id", "left_semi")  # only these sets are moved
         pair = likely.join(side(sets, "a", "shingles"), "a").join(side(sets, "b", "shingles"), "b")
         common, total = F.size(F.array_intersect("sa", "sb")).alias("common"), (F.size("sa") + F.size("sb")).alias("total")
         return durable(pair.select("a", "b", common, total).where(F.col("common") * (100 + self.percent) >= F.col("total") * self.percent).select("a", "b"), "links")
@@ -152,7 +154,8 @@ class _Join:
         return sets.select("id", "parity").join(lone.groupBy("id").agg(F.count(F.lit(1)).alias("own")), "id", "left").select("id", "parity", F.coalesce("own", F.lit(0)).alias("own"))
 
     def band(self, n):
-        return F.floor(F.log(n.cast("double")) * 32)
+        """Few bands, as a class is repeated for each that it looks up; sizes are compared inside them."""
+        return F.floor(F.log(n.cast("double")) * 8)
 
     def remainder(self, listed: DataFrame, parts: DataFrame) -> DataFrame:
         """Pairs (a, b) of different components that a list holds and that sizes and unshared shingles allow."""
@@ -169,14 +172,24 @@ class _Join:
         pairs = pairs.where(F.col("p") != F.col("q")).where(self.near(*(F.col(c) for c in ("x", "y", "u", "w", "pa", "pb"))))
         return pairs.select("a", "b").distinct()
 
+    def representatives(self, drawn: DataFrame, full: DataFrame, classes: DataFrame) -> DataFrame:
+        """(id, n, sketch) of each class, one row for an id; only ids that occur in several rows are brought together."""
+        rows = drawn.where("n > 0 and id is not null").join(classes.select(F.col("class").alias("id")), "id", "left_semi").select("id", "n", "sketch")
+        repeated = durable(full.groupBy("id").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("id"), "repeated")
+        if repeated.isEmpty():
+            return rows
+        return rows.join(repeated, "id", "left_anti").unionByName(rows.join(repeated, "id", "left_semi").dropDuplicates(["id"]))
+
     def run(self) -> DataFrame:
-        docs = self.sketches()
+        drawn = self.sketches()
+        docs = durable(drawn.select("id", "n", "d1", "d2"), "digests")
         full = docs.where("n > 0 and id is not null")
         classes = durable(full.groupBy("d1", "d2", "n").agg(F.min("id").alias("class")), "classes")
-        sketches = full.join(classes.select(F.col("class").alias("id")), "id", "left_semi").dropDuplicates(["id"]).select("id", "n", "sketch")
-        listed = self.listed(durable(sketches, "class-sketches"))
+        sketches = durable(self.representatives(drawn, full, classes), "class-sketches")
+        discard(drawn)  # copies need no sketches from here on
+        listed = self.listed(sketches)
         ids = durable(listed.select("id").distinct(), "listed-ids")
-        sketches = docs.join(ids, "id", "left_semi").select("id", "sketch")
+        sketches = sketches.join(ids, "id", "left_semi").select("id", "sketch")
         texts = self.docs.join(ids.withColumnRenamed("id", self.id_col), self.id_col, "left_semi")
         sets = durable(texts.mapInArrow(_full_sets(self.id_col, self.text_col, self.words), f"id {self.id_type}, shingles array<long>, parity array<long>"), "sets")
         own = durable(self.unshared(listed, sets), "unshared")

@@ -1,6 +1,6 @@
 """Tables in the folder that driver and executors share."""
 
-from ..sources.shared import release, shared_folder
+from ..sources.shared import discard, release, shared_folder
 from ..sources.shared import stored as durable
 
-__all__ = ["durable", "release", "shared_folder"]
+__all__ = ["discard", "durable", "release", "shared_folder"]

@@ -628,6 +628,21 @@ def test_near_duplicates_equal_all_pairs(spark, docs, long_list):
     assert all(r["kept"] == (k == r["component_id"]) for k, r in got.items())
 
 
+def test_near_duplicates_keep_no_sketches_of_copies(spark):
+    """The table with a sketch for every row is gone; rows of one id count once."""
+    from pathlib import Path
+
+    from boundq.sources import shared
+
+    texts = [" ".join(f"w{k}x{i % 3}" for k in range(90)) for i in range(30)]
+    rows = [(i, t) for i, t in enumerate(texts)] + [(0, texts[0])]
+    got = neardup.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"], r["component_id"]) for r in got) == sorted((i, i % 3) for i, _ in rows)
+    root = Path(shared._root(spark).removeprefix("file://"))
+    assert list(root.glob("class-sketches-*"))
+    assert not list(root.glob("sketches-*"))
+
+
 def test_near_duplicates_of_nothing(spark, docs):
     assert neardup.near_duplicates(docs.where("doc_id < 0")).count() == 0
     odd = spark.createDataFrame([(None, "a b c d e"), (1, "a b c d e"), (1, "a b c d e"), (2, None)], DDL)
