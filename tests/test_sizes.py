@@ -35,3 +35,19 @@ def test_choice_by_profiles_of_few_rows(spark, tmp_path):
     (tmp_path / "events.parquet").symlink_to(next((tmp_path / "events").glob("part-*.parquet")))
     got, want = rows_at(spark, "elp_choice", str(tmp_path))
     assert got == want
+
+
+@pytest.mark.parametrize("name", ["bias_correction_tiny", "w09_tiny_sessions", "size_ladder", "tail_bound_formulas", "w04_optimiser_log", "w13_trace_analysis", "w15_aggregate_mix"])
+def test_results_come_from_the_table(spark, name):
+    small, want = rows_at(spark, name, "/root/testdata/sf0.001")
+    assert small == want
+    assert small != rows_at(spark, name, "/root/testdata/sf0.01")[0]
+
+
+def test_scans_are_run(spark):
+    sc = spark.sparkContext
+    sc.setJobGroup("scans", "")
+    got, want = rows_at(spark, "w19_scans", "/root/testdata/sf0.001")
+    sc.setLocalProperty("spark.jobGroup.id", None)
+    assert got == want
+    assert len(sc.statusTracker().getJobIdsForGroup("scans")) > 1
