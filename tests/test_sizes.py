@@ -51,3 +51,20 @@ def test_scans_are_run(spark):
     sc.setLocalProperty("spark.jobGroup.id", None)
     assert got == want
     assert len(sc.statusTracker().getJobIdsForGroup("scans")) > 1
+
+
+def measured(data):
+    """{flag: (estimate, verdict)} of the averages: the SQL of one_pass_answer measures them on the same sample and parts."""
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{data}/lineitem.parquet'")
+    return {flag: (est, trusted) for flag, est, trusted in con.execute(f"SELECT l_returnflag, est, trusted FROM ({entry.oracle_sql()['one_pass_answer']}) WHERE name = 'mean'").fetchall()}
+
+
+@pytest.mark.parametrize("sf", ["0.001", "0.1"])
+def test_mixed_verdicts_are_measured(spark, sf):
+    data = f"/root/testdata/sf{sf}"
+    want = measured(data)
+    assert {trusted for _, trusted in want.values()} == {True, False}
+    got = {r["l_returnflag"]: r for r in entry.queries()["one_pass_mixed"](spark, data).where("name = 'mean'").collect()}
+    assert {flag: r["trusted"] for flag, r in got.items()} == {flag: trusted for flag, (_, trusted) in want.items()}
+    assert all(abs(got[flag]["est"] - est) < 0.006 for flag, (est, _) in want.items())
