@@ -68,3 +68,13 @@ def test_mixed_verdicts_are_measured(spark, sf):
     got = {r["l_returnflag"]: r for r in entry.queries()["one_pass_mixed"](spark, data).where("name = 'mean'").collect()}
     assert {flag: r["trusted"] for flag, r in got.items()} == {flag: trusted for flag, (_, trusted) in want.items()}
     assert all(abs(got[flag]["est"] - est) < 0.006 for flag, (est, _) in want.items())
+
+
+@pytest.mark.parametrize("sf", ["0.001", "0.1"])
+def test_averages_are_exact_where_rejected(spark, sf):
+    data = f"/root/testdata/sf{sf}"
+    exact = {flag: est for flag, est in duckdb.sql(f"SELECT l_returnflag, avg(l_extendedprice) FROM '{data}/lineitem.parquet' WHERE l_quantity < 40 GROUP BY 1").fetchall()}
+    got = {r["l_returnflag"]: r for r in entry.queries()["trusted_or_exact_cells"](spark, data).where("name = 'mean'").collect()}
+    want = measured(data)
+    assert {flag: r["method"] for flag, r in got.items()} == {flag: "closed form" if trusted else "exact" for flag, (_, trusted) in want.items()}
+    assert all(abs(got[flag]["est"] - (est if trusted else exact[flag])) < 0.006 for flag, (est, trusted) in want.items())
